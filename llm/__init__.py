@@ -1,0 +1 @@
+"""Training-data operators; nothing outside this package imports it."""

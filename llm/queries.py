@@ -1,0 +1,25 @@
+"""The operators' queries with production parameters, and the SQL of those that have one."""
+
+from __future__ import annotations
+
+import importlib
+from collections.abc import Callable
+
+from pyspark.sql import DataFrame, SparkSession
+
+#: Query name -> module that has query(spark, sf_dir), and SQL where the operator has one.
+MODULES = {
+    "op3_simhash_near_dedup": "simhash",
+}
+
+
+def _module(name: str):
+    return importlib.import_module(f"{__package__}.{MODULES[name]}")
+
+
+def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
+    return {name: _module(name).query for name in MODULES}
+
+
+def oracle_sql() -> dict[str, str]:
+    return {name: sql for name in MODULES if (sql := getattr(_module(name), "SQL", None))}
