@@ -10,6 +10,10 @@ from pyspark.sql import DataFrame, SparkSession
 #: Query name -> module that has query(spark, sf_dir), and SQL where the operator has one.
 MODULES = {
     "op3_simhash_near_dedup": "simhash",
+    "op4_mixture": "mixture",
+    "op6_decontaminate": "decontaminate",
+    "op8_wavelet_shards": "wavelet",
+    "op10_language_id": "language",
 }
 
 
