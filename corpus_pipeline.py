@@ -8,16 +8,36 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from tracemart.llm import simhash
+from tracemart.llm import decontaminate, language, mixture, simhash, wavelet
 from tracemart.llm.shared import written
 
 
+def known_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    return language.keep_languages(docs, language.fit(docs))
+
+
 def near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     return simhash.drop_near_duplicates(docs)
 
 
+def without_leaks(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    return decontaminate.remove_leaks(docs, spark.read.parquet(f"{sf_dir}/benchmark.parquet"))
+
+
+def mixed(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    return mixture.mix(docs)
+
+
+def token_shards(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    return wavelet.shards(docs)
+
+
 STAGES = [
+    ("known_language", known_language),
     ("near_copies", near_copies),
+    ("without_leaks", without_leaks),
+    ("mixed", mixed),
+    ("token_shards", token_shards),
 ]
 
 #: Trained models and a fingerprint search can't be put in SQL; tests/llm compares with brute force.
