@@ -140,6 +140,8 @@ class FMIndex:
             self.counts.append(np.r_[0, np.cumsum(np.bitwise_count(packed), dtype=np.int64)][:-1].astype(np.int32))
             self.zeros.append(int(self.n - bit.sum()))
             cur = np.concatenate([cur[~bit], cur[bit]])
+        symbols = np.arange(len(self.first) - 1)
+        self.base = self.first[:-1] - self.rank(symbols, np.zeros(len(symbols), np.int64))
         own = owner[order]
         change = np.flatnonzero(own[1:] != own[:-1]) + 1
         after = np.r_[change, self.n + 1]
@@ -160,10 +162,9 @@ class FMIndex:
 
     def step(self, symbol: np.ndarray, lo: np.ndarray, hi: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """Rows of the pattern with symbol put before it."""
-        m = len(symbol)
-        both = self.rank(np.concatenate([symbol, symbol, symbol]), np.concatenate([lo, hi, np.zeros(m, np.int64)]))
-        zero = both[2 * m :]
-        return self.first[symbol] + both[:m] - zero, self.first[symbol] + both[m : 2 * m] - zero
+        both = self.rank(np.concatenate([symbol, symbol]), np.concatenate([lo, hi]))
+        base = self.base[symbol]
+        return base + both[: len(symbol)], base + both[len(symbol) :]
 
     def shared(self, lo: np.ndarray, hi: np.ndarray) -> np.ndarray:
         """Whether the rows lo .. hi - 1 belong to two documents or more."""
