@@ -9,10 +9,15 @@ from pyspark.sql import DataFrame, SparkSession
 
 #: Query name -> module that has query(spark, sf_dir), and SQL where the operator has one.
 MODULES = {
+    "op1_secret_scan": "secrets",
+    "op2_substring_dedup": "substring",
     "op3_simhash_near_dedup": "simhash",
     "op4_mixture": "mixture",
+    "op5_embedding_near_dedup": "embedding",
     "op6_decontaminate": "decontaminate",
+    "op7_chat_format": "chat",
     "op8_wavelet_shards": "wavelet",
+    "op9_quality": "quality",
     "op10_language_id": "language",
 }
 
