@@ -5,7 +5,7 @@ from pyspark.sql import DataFrame, SparkSession
 from ..functions import folds
 from ..plans.pattern import Pattern
 from ..plans.trail import maximal
-from . import methods, relational
+from . import methods, relational, workloads
 from .base import QUERIES, SQL, kept
 
 __all__ = ["QUERIES", "SQL", "flagship"]
