@@ -5,10 +5,10 @@ from pyspark.sql import DataFrame, SparkSession
 from ..functions import folds
 from ..plans.pattern import Pattern
 from ..plans.trail import maximal
-from . import methods, relational, workloads
+from . import extensions, methods, relational, workloads
 from .base import QUERIES, SQL, kept
 
-__all__ = ["QUERIES", "SQL", "flagship"]
+__all__ = ["QUERIES", "SQL", "extensions", "flagship", "relational", "workloads"]
 
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
