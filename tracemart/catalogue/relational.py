@@ -148,7 +148,17 @@ def simple(name: str, sql: str, f) -> None:
     query(name, f"{S} {sql}")(lambda spark, d: f(se(spark, d)))
 
 
-REC = W.partitionBy("rec_id").orderBy("pos")
+
+
+def rec() -> W:
+    """A trace's hops in order (a function, as a window needs a session)."""
+    return W.partitionBy("rec_id").orderBy("pos")
+
+
+def by_src() -> W:
+    return W.partitionBy("src").orderBy("cents", "rec_id", "pos")
+
+
 simple("proj_trail_sum", "SELECT rec_id, pos, cents + coalesce(days, 0) * 100 AS score FROM se", lambda e: e.select("rec_id", "pos", (F.col("cents") + F.coalesce("days", F.lit(0)) * 100).alias("score")))
 simple("proj_unpivot", "SELECT rec_id, pos, 'cents' AS measure, cents AS value FROM se UNION ALL SELECT rec_id, pos, 'days', days FROM se", lambda e: e.select("rec_id", "pos", "cents", "days").unpivot(["rec_id", "pos"], ["cents", "days"], "measure", "value"))
 simple("proj_struct", "SELECT rec_id, src, dst, cents FROM se", lambda e: e.groupBy("rec_id").agg(F.collect_list(F.struct("src", "dst", "cents")).alias("t")).select("rec_id", F.inline("t")))
@@ -174,13 +184,12 @@ simple("agg_approx_distinct", "", lambda e: e.agg(F.approx_count_distinct(F.conc
 from .base import SQL as _SQL  # noqa: E402
 
 _SQL.pop("agg_approx_distinct")
-simple("win_lead_lag", "SELECT rec_id, pos, lag(cents) OVER w AS before, lead(cents) OVER w AS after FROM se WINDOW w AS (PARTITION BY rec_id ORDER BY pos)", lambda e: e.select("rec_id", "pos", F.lag("cents").over(REC).alias("before"), F.lead("cents").over(REC).alias("after")))
+simple("win_lead_lag", "SELECT rec_id, pos, lag(cents) OVER w AS before, lead(cents) OVER w AS after FROM se WINDOW w AS (PARTITION BY rec_id ORDER BY pos)", lambda e: e.select("rec_id", "pos", F.lag("cents").over(rec()).alias("before"), F.lead("cents").over(rec()).alias("after")))
 simple("win_occurrence", "SELECT rec_id, pos, row_number() OVER (PARTITION BY rec_id, dst ORDER BY pos) AS k FROM se", lambda e: e.select("rec_id", "pos", F.row_number().over(W.partitionBy("rec_id", "dst").orderBy("pos")).alias("k")))
-_by_src = W.partitionBy("src").orderBy("cents", "rec_id", "pos")
-simple("win_rank_all", "SELECT rec_id, pos, rank() OVER d AS r, dense_rank() OVER d AS dr, round(percent_rank() OVER w, 6) AS pr, round(cume_dist() OVER w, 6) AS cd, ntile(4) OVER w AS q FROM se WINDOW d AS (PARTITION BY src ORDER BY days), w AS (PARTITION BY src ORDER BY cents, rec_id, pos)", lambda e: e.select("rec_id", "pos", F.rank().over(W.partitionBy("src").orderBy("days")).alias("r"), F.dense_rank().over(W.partitionBy("src").orderBy("days")).alias("dr"), F.round(F.percent_rank().over(_by_src), 6).alias("pr"), F.round(F.cume_dist().over(_by_src), 6).alias("cd"), F.ntile(4).over(_by_src).alias("q")))
-simple("win_running_sum", "SELECT rec_id, pos, CAST(sum(days) OVER (PARTITION BY rec_id ORDER BY pos ROWS UNBOUNDED PRECEDING) AS BIGINT) AS elapsed FROM se", lambda e: e.select("rec_id", "pos", F.sum("days").over(REC.rowsBetween(W.unboundedPreceding, 0)).alias("elapsed")))
-simple("win_moving_avg", "SELECT rec_id, pos, round(avg(cents) OVER (PARTITION BY rec_id ORDER BY pos ROWS BETWEEN 1 PRECEDING AND 1 FOLLOWING), 3) AS mean FROM se", lambda e: e.select("rec_id", "pos", F.round(F.avg("cents").over(REC.rowsBetween(-1, 1)), 3).alias("mean")))
-simple("win_first_last_nth", "SELECT DISTINCT rec_id, first_value(src) OVER w AS source, last_value(dst) OVER w AS terminal, nth_value(dst, 2) OVER w AS second FROM se WINDOW w AS (PARTITION BY rec_id ORDER BY pos ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING)", lambda e: e.select("rec_id", F.first_value("src").over(REC.rowsBetween(W.unboundedPreceding, W.unboundedFollowing)).alias("source"), F.last_value("dst").over(REC.rowsBetween(W.unboundedPreceding, W.unboundedFollowing)).alias("terminal"), F.nth_value("dst", 2).over(REC.rowsBetween(W.unboundedPreceding, W.unboundedFollowing)).alias("second")).distinct())
+simple("win_rank_all", "SELECT rec_id, pos, rank() OVER d AS r, dense_rank() OVER d AS dr, round(percent_rank() OVER w, 6) AS pr, round(cume_dist() OVER w, 6) AS cd, ntile(4) OVER w AS q FROM se WINDOW d AS (PARTITION BY src ORDER BY days), w AS (PARTITION BY src ORDER BY cents, rec_id, pos)", lambda e: e.select("rec_id", "pos", F.rank().over(W.partitionBy("src").orderBy("days")).alias("r"), F.dense_rank().over(W.partitionBy("src").orderBy("days")).alias("dr"), F.round(F.percent_rank().over(by_src()), 6).alias("pr"), F.round(F.cume_dist().over(by_src()), 6).alias("cd"), F.ntile(4).over(by_src()).alias("q")))
+simple("win_running_sum", "SELECT rec_id, pos, CAST(sum(days) OVER (PARTITION BY rec_id ORDER BY pos ROWS UNBOUNDED PRECEDING) AS BIGINT) AS elapsed FROM se", lambda e: e.select("rec_id", "pos", F.sum("days").over(rec().rowsBetween(W.unboundedPreceding, 0)).alias("elapsed")))
+simple("win_moving_avg", "SELECT rec_id, pos, round(avg(cents) OVER (PARTITION BY rec_id ORDER BY pos ROWS BETWEEN 1 PRECEDING AND 1 FOLLOWING), 3) AS mean FROM se", lambda e: e.select("rec_id", "pos", F.round(F.avg("cents").over(rec().rowsBetween(-1, 1)), 3).alias("mean")))
+simple("win_first_last_nth", "SELECT DISTINCT rec_id, first_value(src) OVER w AS source, last_value(dst) OVER w AS terminal, nth_value(dst, 2) OVER w AS second FROM se WINDOW w AS (PARTITION BY rec_id ORDER BY pos ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING)", lambda e: e.select("rec_id", F.first_value("src").over(rec().rowsBetween(W.unboundedPreceding, W.unboundedFollowing)).alias("source"), F.last_value("dst").over(rec().rowsBetween(W.unboundedPreceding, W.unboundedFollowing)).alias("terminal"), F.nth_value("dst", 2).over(rec().rowsBetween(W.unboundedPreceding, W.unboundedFollowing)).alias("second")).distinct())
 simple("win_share", "SELECT rec_id, pos, round(CAST(cents AS DOUBLE) / sum(cents) OVER (PARTITION BY rec_id), 6) AS share FROM se", lambda e: e.select("rec_id", "pos", F.round(F.col("cents").cast("double") / F.sum("cents").over(W.partitionBy("rec_id")), 6).alias("share")))
 simple("sort_total", "SELECT rec_id, pos, cents FROM se ORDER BY cents DESC, rec_id, pos", lambda e: e.select("rec_id", "pos", "cents").orderBy(F.desc("cents"), "rec_id", "pos"))
 simple("sort_multi_nulls", "SELECT rec_id, pos, days FROM se ORDER BY days DESC NULLS LAST, rec_id, pos", lambda e: e.select("rec_id", "pos", "days").orderBy(F.desc_nulls_last("days"), "rec_id", "pos"))
@@ -379,35 +388,43 @@ def _(spark, d):
 
 
 # ---------------------------------------------------------------- scalar functions
-def fn(name: str, sql: str, frame, *columns) -> None:
-    query(f"fn_{name}", sql)(lambda spark, d: frame(spark, d).select(*columns))
+def fn(name: str, sql: str, frame, columns) -> None:
+    query(f"fn_{name}", sql)(lambda spark, d: frame(spark, d).select(*columns()))
 
 
 fn(
     "string",
     "SELECT page_id, concat_ws('|', lower(url), upper(substr(url, 1, 4))) AS a, split_part(url, '/', 3) AS b, regexp_replace(url, '[0-9]+', '#', 'g') AS c, lpad(CAST(page_id AS VARCHAR), 6, '0') AS d, CAST(length(url) AS BIGINT) AS e, CAST(instr(url, 'example') AS BIGINT) AS f, translate(url, 'abc', 'xyz') AS g, trim(substr(url, 1, 8)) AS h, CAST(levenshtein(substr(url, 1, 10), 'http://www') AS BIGINT) AS i FROM pages",
     lambda s, d: table(s, d, "pages"),
-    "page_id", F.concat_ws("|", F.lower("url"), F.upper(F.substring("url", 1, 4))).alias("a"), F.split_part(F.col("url"), F.lit("/"), F.lit(3)).alias("b"), F.regexp_replace("url", "[0-9]+", "#").alias("c"), F.lpad(F.col("page_id").cast("string"), 6, "0").alias("d"),
-    F.length("url").cast("long").alias("e"), F.instr("url", "example").cast("long").alias("f"), F.translate("url", "abc", "xyz").alias("g"), F.trim(F.substring("url", 1, 8)).alias("h"), F.levenshtein(F.substring("url", 1, 10), F.lit("http://www")).cast("long").alias("i"),
+    lambda: (
+        "page_id", F.concat_ws("|", F.lower("url"), F.upper(F.substring("url", 1, 4))).alias("a"), F.split_part(F.col("url"), F.lit("/"), F.lit(3)).alias("b"), F.regexp_replace("url", "[0-9]+", "#").alias("c"), F.lpad(F.col("page_id").cast("string"), 6, "0").alias("d"),
+        F.length("url").cast("long").alias("e"), F.instr("url", "example").cast("long").alias("f"), F.translate("url", "abc", "xyz").alias("g"), F.trim(F.substring("url", 1, 8)).alias("h"), F.levenshtein(F.substring("url", 1, 10), F.lit("http://www")).cast("long").alias("i"),
+    ),
 )
 fn(
     "date",
     "SELECT o_orderkey, datediff('day', DATE '1992-01-01', CAST(o_orderdate AS DATE)) AS a, CAST(date_trunc('month', o_orderdate) AS DATE) AS b, CAST(o_orderdate AS DATE) + 30 AS c, CAST(year(o_orderdate) AS BIGINT) AS d, CAST(month(o_orderdate) AS BIGINT) AS e, CAST(dayofweek(o_orderdate) + 1 AS BIGINT) AS f, last_day(CAST(o_orderdate AS DATE)) AS g, CAST(epoch(o_orderdate) AS BIGINT) AS h FROM orders",
     lambda s, d: table(s, d, "orders").withColumn("day", F.col("o_orderdate").cast("date")),
-    "o_orderkey", F.datediff("day", F.lit("1992-01-01").cast("date")).cast("long").alias("a"), F.trunc("day", "month").alias("b"), F.date_add("day", 30).alias("c"), F.year("day").cast("long").alias("d"), F.month("day").cast("long").alias("e"), F.dayofweek("day").cast("long").alias("f"), F.last_day("day").alias("g"), F.unix_timestamp(F.col("o_orderdate").cast("timestamp")).alias("h"),
+    lambda: (
+        "o_orderkey", F.datediff("day", F.lit("1992-01-01").cast("date")).cast("long").alias("a"), F.trunc("day", "month").alias("b"), F.date_add("day", 30).alias("c"), F.year("day").cast("long").alias("d"), F.month("day").cast("long").alias("e"), F.dayofweek("day").cast("long").alias("f"), F.last_day("day").alias("g"), F.unix_timestamp(F.col("o_orderdate").cast("timestamp")).alias("h"),
+    ),
 )
 fn(
     "math",
     f"{S} SELECT rec_id, pos, round(sqrt(cents), 6) AS a, round(ln(cents + 1), 6) AS b, cents % 7 AS c, abs(days - 30) AS d, greatest(cents, 1500000) AS e, least(days, 10) AS f, CAST(floor(cents / 1000.0) AS BIGINT) AS g, CAST(bit_count(cents) AS BIGINT) AS h, (cents & 255) AS i, xor(cents, 7) AS j, (pos << 3) AS k, round(power(pos, 1.5), 6) AS l, CAST(sign(days - 5) AS BIGINT) AS m FROM se",
     se,
-    "rec_id", "pos", F.round(F.sqrt("cents"), 6).alias("a"), F.round(F.log(F.col("cents") + 1), 6).alias("b"), F.pmod("cents", F.lit(7)).alias("c"), F.abs(F.col("days") - 30).alias("d"), F.greatest("cents", F.lit(1500000)).alias("e"), F.least("days", F.lit(10)).alias("f"), F.floor(F.col("cents") / 1000).alias("g"),
-    F.bit_count("cents").cast("long").alias("h"), F.col("cents").bitwiseAND(255).alias("i"), F.col("cents").bitwiseXOR(7).alias("j"), F.shiftleft("pos", 3).alias("k"), F.round(F.pow(F.col("pos").cast("double"), F.lit(1.5)), 6).alias("l"), F.signum(F.col("days") - 5).cast("long").alias("m"),
+    lambda: (
+        "rec_id", "pos", F.round(F.sqrt("cents"), 6).alias("a"), F.round(F.log(F.col("cents") + 1), 6).alias("b"), F.pmod("cents", F.lit(7)).alias("c"), F.abs(F.col("days") - 30).alias("d"), F.greatest("cents", F.lit(1500000)).alias("e"), F.least("days", F.lit(10)).alias("f"), F.floor(F.col("cents") / 1000).alias("g"),
+        F.bit_count("cents").cast("long").alias("h"), F.col("cents").bitwiseAND(255).alias("i"), F.col("cents").bitwiseXOR(7).alias("j"), F.shiftleft("pos", 3).alias("k"), F.round(F.pow(F.col("pos").cast("double"), F.lit(1.5)), 6).alias("l"), F.signum(F.col("days") - 5).cast("long").alias("m"),
+    ),
 )
 fn(
     "conditional",
     f"{S} SELECT rec_id, pos, coalesce(nullif(days, 0), -1) AS a, CASE WHEN days IS NOT NULL THEN 1 ELSE 0 END AS b, nullif(src, dst) IS NOT DISTINCT FROM NULL AS c FROM se",
     se,
-    "rec_id", "pos", F.coalesce(F.nullif(F.col("days"), F.lit(0)), F.lit(-1)).alias("a"), F.nvl2(F.col("days"), F.lit(1), F.lit(0)).alias("b"), F.nullif(F.col("src"), F.col("dst")).eqNullSafe(F.lit(None)).alias("c"),
+    lambda: (
+        "rec_id", "pos", F.coalesce(F.nullif(F.col("days"), F.lit(0)), F.lit(-1)).alias("a"), F.nvl2(F.col("days"), F.lit(1), F.lit(0)).alias("b"), F.nullif(F.col("src"), F.col("dst")).eqNullSafe(F.lit(None)).alias("c"),
+    ),
 )
 
 

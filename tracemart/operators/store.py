@@ -278,10 +278,13 @@ class Store:
             by_part.setdefault(need[0], []).append((need, vs))
         for p, groups in by_part.items():
             frame = self._part_schema(p)
-            for need, vs in groups:
-                for q in need[1:]:
-                    ids = sorted({self.id(e) for v in vs for e in v.items if self.elements[e][1] == q})
-                    frame = frame.join(self._part_schema(q).select("rec_id", *(c for i in ids for c in (F.col(f"m_{i}").alias(f"__m_{i}"), F.col(f"b_{i}").alias(f"__b_{i}")))), "rec_id", "left")
+            wanted: dict[int, set[int]] = {}
+            for _, vs in groups:
+                for e in (e for v in vs for e in v.items):
+                    if self.elements[e][1] != p:
+                        wanted.setdefault(self.elements[e][1], set()).add(self.id(e))
+            for q, ids in sorted(wanted.items()):
+                frame = frame.join(self._part_schema(q).select("rec_id", *(c for i in sorted(ids) for c in (F.col(f"m_{i}").alias(f"__m_{i}"), F.col(f"b_{i}").alias(f"__b_{i}")))), "rec_id", "left")
             columns = [F.col(c) for c in self._part_schema(p).columns]
             for _, vs in groups:
                 for v in vs:
