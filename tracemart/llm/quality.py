@@ -21,7 +21,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import kernels as K
-from .sample import labelled_texts
+from .sample import chosen_ids, texts_of
 from .shared import written
 
 FEATURES = ("log_words", "upper", "digit", "symbol", "bang", "word_length", "log_line", "repeat_next", "distinct", "ends_symbol", "short_share", "line_repeat")
@@ -97,11 +97,8 @@ def _expand(x: np.ndarray, mean: np.ndarray, scale: np.ndarray) -> np.ndarray:
     return np.concatenate([np.ones((len(z), 1)), z, z * z], axis=1)
 
 
-def train(rows: list[tuple[int, str, int]], ridge: float = 1.0, rounds: int = 40) -> dict:
+def train(x: np.ndarray, y: np.ndarray, ridge: float = 1.0, rounds: int = 40) -> dict:
     """Newton's method for a ridge logistic regression; without both labels the model is the mean."""
-    data, off = K.text_buffers(pa.array([r[1] for r in rows], pa.string()))
-    y = np.array([float(r[2]) for r in rows])
-    x = features(data, off)
     mean, scale = (x.mean(axis=0), x.std(axis=0) + 1e-6) if len(x) else (np.zeros(len(FEATURES)), np.ones(len(FEATURES)))
     z = _expand(x, mean, scale)
     rate = (y.sum() + 1) / (len(y) + 2)
@@ -135,10 +132,25 @@ def _score(model: dict):
     return run
 
 
+def _describe(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    for batch in batches:
+        data, off = K.text_buffers(batch.column(1))
+        for i, j in K.row_chunks(off):
+            x = features(data[off[i] : off[j]], off[i : j + 1] - off[i])
+            yield pa.RecordBatch.from_arrays([batch.column(0).slice(i, j - i), *(pa.array(x[:, k]) for k in range(x.shape[1]))], ["doc_id", *FEATURES])
+
+
+def _known(labels: DataFrame) -> DataFrame:
+    return labels.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("quality").cast("int").alias("q")).where("q IN (0, 1)").groupBy("doc_id").agg(F.min("q").alias("q"))
+
+
 def fit(docs: DataFrame, labels: DataFrame, per_label: int = 3000) -> dict:
-    """Trains on at most `per_label` labelled documents of each quality."""
-    q = labels.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("quality").cast("int").alias("q")).where("q IN (0, 1)").groupBy("doc_id").agg(F.min("q").alias("q"))
-    return train(labelled_texts(docs.join(q.withColumnRenamed("doc_id", "__id"), F.col("doc_id").cast("long") == F.col("__id")).select("doc_id", "text", "q"), F.col("q"), per_label))
+    """Trains on at most `per_label` labelled documents of each quality; only their features reach the driver."""
+    of = chosen_ids(_known(labels), F.col("q"), per_label)
+    if not of:
+        return train(np.zeros((0, len(FEATURES))), np.zeros(0))
+    rows = texts_of(docs, of).mapInArrow(_describe, "doc_id long, " + ", ".join(f"{n} double" for n in FEATURES)).toPandas().drop_duplicates("doc_id").sort_values("doc_id")
+    return train(rows[list(FEATURES)].to_numpy(), rows["doc_id"].map(of).to_numpy(float))
 
 
 _CLIP = "least(greatest({}, 1e-6), 1 - 1e-6)"
@@ -175,7 +187,7 @@ def classify(docs: DataFrame, labels: DataFrame, model: dict, site_weight: float
     zero and is never kept.  Labels of unknown documents, or neither 0 nor 1, don't
     count; of several labels of a document the least does.  An empty table gives no rows.
     """
-    q = labels.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("quality").cast("int").alias("q")).where("q IN (0, 1)").groupBy("doc_id").agg(F.min("q").alias("q"))
+    q = _known(labels)
     base = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("source").cast("string"), F.lit("")).alias("host"), F.coalesce(F.col("lang").cast("string"), F.lit("")).alias("lang"), F.col("text").cast("string").alias("text"))
     scored = base.mapInArrow(_score(model), "doc_id long, host string, lang string, p_doc double")
     scored = written(scored.selectExpr("doc_id", "host", "concat_ws('/', host, lang) AS path", "p_doc"), "quality-scores")
