@@ -95,13 +95,11 @@ def variant_keys(sig: np.ndarray, segments: int) -> np.ndarray:
 def _variants(segments: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            sig = np.stack([batch.column(c).to_numpy(zero_copy_only=False).view(np.uint64) for c in (1, 2)], axis=1)
+            sig = np.stack([batch.column(c).to_numpy(zero_copy_only=False).view(np.uint64) for c in (0, 1)], axis=1)
             for a in range(0, len(sig), 512):
                 s = sig[a : a + 512]
-                keys = variant_keys(s, segments)
-                # within a batch, keys that one bit decides are spread over the partitions by their mixed value
-                rep = lambda x: pa.array(np.repeat(x, BITS))
-                yield pa.RecordBatch.from_arrays([pa.array(keys.ravel()), rep(batch.column(0).to_numpy(zero_copy_only=False)[a : a + 512]), rep(s[:, 0].view(np.int64)), rep(s[:, 1].view(np.int64))], ["key", "head", "hi", "lo"])
+                both = np.repeat(s, BITS, axis=0).view(np.int64)
+                yield pa.RecordBatch.from_arrays([pa.array(variant_keys(s, segments).ravel()), pa.array(both[:, 0].copy()), pa.array(both[:, 1].copy())], ["key", "hi", "lo"])
 
     return run
 
@@ -152,15 +150,24 @@ def bucket_edges(key: np.ndarray, head: np.ndarray, hi: np.ndarray, lo: np.ndarr
 
 
 def _match(max_bits: int):
+    """Signatures stand for themselves in the shuffle; edges come out as pairs of signatures."""
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held = [[], [], [], []]
+        held = [[], [], []]
         for batch in batches:
-            for k in range(4):
+            for k in range(3):
                 held[k].append(batch.column(k).to_numpy(zero_copy_only=False))
-        if held[0]:
-            key, head, hi, lo = (np.concatenate(x) for x in held)
-            u, v = bucket_edges(key, head, hi.view(np.uint64), lo.view(np.uint64), max_bits)
-            yield pa.RecordBatch.from_arrays([pa.array(u), pa.array(v)], ["u", "v"])
+        if not held[0]:
+            return
+        key, hi, lo = (np.concatenate(x) for x in held)
+        del held
+        order = np.lexsort((lo, hi))
+        fresh = np.r_[False, (hi[order][1:] != hi[order][:-1]) | (lo[order][1:] != lo[order][:-1])]
+        number = np.empty(len(key), np.int64)
+        number[order] = np.cumsum(fresh)
+        first = order[np.r_[0, np.flatnonzero(fresh)]]
+        u, v = bucket_edges(key, number, hi.view(np.uint64), lo.view(np.uint64), max_bits)
+        yield pa.RecordBatch.from_arrays([pa.array(x) for x in (hi[first[u]], lo[first[u]], hi[first[v]], lo[first[v]])], ["hi", "lo", "hi2", "lo2"])
 
     return run
 
@@ -177,12 +184,9 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     ids = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text")).where("doc_id IS NOT NULL")
     sigs = written(ids.mapInArrow(_sign, "doc_id long, hi long, lo long"), "simhash-signatures")
     heads = sigs.groupBy("hi", "lo").agg(F.min("doc_id").alias("head"))
-    edges = (
-        heads.select("head", "hi", "lo")
-        .mapInArrow(_variants(segments), "key long, head long, hi long, lo long")
-        .repartition("key")
-        .mapInArrow(_match(max_bits), "u long, v long")
-    )
+    met = heads.select("hi", "lo").mapInArrow(_variants(segments), "key long, hi long, lo long").repartition("key").mapInArrow(_match(max_bits), "hi long, lo long, hi2 long, lo2 long").distinct()
+    other = heads.select(F.col("hi").alias("hi2"), F.col("lo").alias("lo2"), F.col("head").alias("v"))
+    edges = met.join(heads, ["hi", "lo"]).select(F.col("head").alias("u"), "hi2", "lo2").join(other, ["hi2", "lo2"]).select("u", "v")
     roots = components(edges, "simhash-groups")
     member = sigs.join(heads, ["hi", "lo"]).select("doc_id", "head")
     return (
