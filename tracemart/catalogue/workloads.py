@@ -336,12 +336,14 @@ def fragment_costs(spark: SparkSession, budgets: Sequence[int] = (10, 25, 50, 10
 
 @query("x10_fragments")
 def _(spark, d):
-    return spark.createDataFrame(fragment_costs(spark), "mode string, budget int, bits int, trail_columns int")
+    rows = kept(spark, ("fragment costs",), lambda: fragment_costs(spark))
+    return spark.createDataFrame(rows, "mode string, budget int, bits int, trail_columns int")
 
 
 @query("x11_fragments_trails")
 def _(spark, d):
-    return spark.createDataFrame([(m, k, t) for m, k, _, t in fragment_costs(spark, (50,))], "mode string, budget int, trail_columns int")
+    rows = kept(spark, ("fragment costs",), lambda: fragment_costs(spark))
+    return spark.createDataFrame([(m, k, t) for m, k, _, t in rows], "mode string, budget int, trail_columns int")
 
 
 _STATS = "SELECT '{0}' AS name, count(*) AS records, min(n) AS lo, max(n) AS hi, CAST(sum(n) AS BIGINT) AS measures FROM (SELECT rec_id, count(*) AS n FROM {1} GROUP BY 1)"
