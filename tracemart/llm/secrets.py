@@ -155,22 +155,25 @@ def train(texts: list[str], label: Callable[[bytes], int] = label_findings, tree
     """Learns tables and trees from the labelled candidates of some texts."""
     data, off = K.text_buffers(pa.array(texts, pa.string()))
     c = Candidates(data, off)
-    low = K.fold_case(data)
     count = np.ones((256, 256))
-    if len(low) > 1:
-        np.add.at(count, (low[:-1], low[1:]), 1)
+    for i, j in K.row_chunks(off, 1 << 20):
+        low = K.fold_case(data[off[i] : off[j]])
+        if len(low) > 1:
+            count += np.bincount(low[:-1].astype(np.int64) << 8 | low[1:], minlength=65536).reshape(256, 256)
     model: dict = {"pairs": np.log(count / count.sum(axis=1, keepdims=True)), "before": np.zeros(1 << 16), "after": np.zeros(1 << 16), "fragments": np.zeros(1 << 20, bool), "forest": []}
     if not len(c.s):
         return model
     y = np.array([label(c.data[a:b].tobytes()) for a, b in zip(c.s, c.e)], float)
-    # fragments and pairs of prose only: what isn't a finding
+    # the dictionary is of prose only: what isn't a finding
     rest = np.ones(len(data), bool)
     for a, b in zip(c.s[y == 1], c.e[y == 1]):
         rest[a:b] = False
-    prose = low[rest].astype(np.uint64)
-    if len(prose) > 3:
-        slots, times = np.unique(_buckets(K.mix(prose[:-3] | prose[1:-2] << np.uint64(8) | prose[2:-1] << np.uint64(16) | prose[3:] << np.uint64(24)), 20), return_counts=True)
-        model["fragments"][slots[times >= 5]] = True
+    times = np.zeros(1 << 20, np.int64)
+    for i, j in K.row_chunks(off, 1 << 20):
+        prose = K.fold_case(data[off[i] : off[j]])[rest[off[i] : off[j]]].astype(np.uint64)
+        if len(prose) > 3:
+            times += np.bincount(_buckets(K.mix(prose[:-3] | prose[1:-2] << np.uint64(8) | prose[2:-1] << np.uint64(16) | prose[3:] << np.uint64(24)), 20), minlength=1 << 20)
+    model["fragments"] = times >= 5
     rate = (y.sum() + 1) / (len(y) + 2)
     for name in ("before", "after"):
         b = getattr(c, name)
