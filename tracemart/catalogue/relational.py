@@ -100,11 +100,12 @@ def _(spark, d):
     return s.packed().groupBy("elem_id").agg(F.sum(F.bitmap_count("bits")).alias("traces")).join(F.broadcast(ids), "elem_id").select("elem", "traces")
 
 
-@query("src_pruned_partition", f"{_FLAT} WHERE rec_id % 8 = 3")
+@query("src_pruned_partition", f"{_FLAT} WHERE src = '9'")
 def _(spark, d):
-    path = _tmp(spark, "ranges")
-    flat(spark, d).withColumn("rec_range", (F.col("rec_id") % 8).cast("int")).repartition("rec_range").write.partitionBy("rec_range").parquet(path)
-    return spark.read.parquet(path).where("rec_range = 3").drop("rec_range")
+    """Hops stored by their source node: a query on one node reads that node's directory alone."""
+    path = _tmp(spark, "nodes")
+    flat(spark, d).withColumn("at", F.col("src")).repartition("at").write.partitionBy("at").parquet(path)
+    return spark.read.schema("rec_id long, pos long, src string, dst string, cents long, days long, at string").parquet(path).where("at = '9'").drop("at")
 
 
 @query("src_grown_schema", f"{S} SELECT rec_id, src, dst, cents, CASE WHEN rec_id % 2 = 1 THEN days END AS days FROM se")
