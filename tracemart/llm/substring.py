@@ -95,7 +95,7 @@ def _window_rows(threshold: int):
                 if len(flat) >= 1 << 29:
                     raise ValueError("a batch's windows pass 2 GB; lower spark.sql.execution.arrow.maxRecordsPerBatch")
                 raw = pa.Array.from_buffers(pa.binary(), len(size), [None, pa.py_buffer(np.r_[0, end * 4].astype(np.int32).tobytes()), pa.py_buffer(flat.tobytes())])
-                yield pa.RecordBatch.from_arrays([pa.array(anchor[a:b]), pa.array(ids[i + row]), pa.array((start - ptr[row]).astype(np.int32)), raw], ["anchor", "doc_id", "start", "words"])
+                yield pa.RecordBatch.from_arrays([pa.array(anchor[a:b]), pa.array(ids[i + row]), pa.array((start - ptr[row]).astype(np.int32)), pa.array((mid - start).astype(np.int32)), raw], ["anchor", "doc_id", "start", "at", "words"])
 
     return run
 
@@ -181,7 +181,7 @@ def long_matches(index: FMIndex, text: np.ndarray, base: np.ndarray, size: np.nd
     m = len(base)
     best_s, best_e = np.full(m, -1), np.full(m, -1)
     lane = np.flatnonzero(size >= threshold)
-    st = {k: np.zeros(len(lane), np.int64) for k in ("lo", "f", "good", "gl", "gh", "bad", "m", "probe")}
+    st = {k: np.zeros(len(lane), np.int64) for k in ("lo", "f", "good", "gl", "gh", "bad", "m", "probe", "gap")}
     st |= {"lane": lane, "e": size[lane].astype(np.int64), "s": size[lane].astype(np.int64), "hi": np.full(len(lane), index.n, np.int64)}
     while len(st["lane"]):
         pos = st["s"] - 1
@@ -216,7 +216,10 @@ def long_matches(index: FMIndex, text: np.ndarray, base: np.ndarray, size: np.nd
         st["probe"] = np.where(back, 0, st["probe"])
         done |= back & ((st["e"] < threshold) | (st["s"] == 0))
         again = turn & ~settled & ~done
-        middle = np.maximum((st["good"] + st["bad"]) // 2, np.minimum(threshold, st["bad"] - 1))
+        # most cuts are short: probe near the old end first, in doubling steps, then by halves
+        st["gap"] = np.where(fall, 1, np.where(no, 2 * st["gap"], st["gap"]))
+        middle = np.maximum((st["good"] + st["bad"]) // 2, st["bad"] - st["gap"])
+        middle = np.where(st["good"] < threshold, np.maximum(np.minimum(threshold, st["bad"] - 1), st["f"] + 1), middle)
         st["m"] = np.where(again, middle, st["m"])
         st["s"] = np.where(again, middle, st["s"])
         st["lo"], st["hi"] = np.where(again, 0, st["lo"]), np.where(again, index.n, st["hi"])
@@ -231,8 +234,48 @@ def long_matches(index: FMIndex, text: np.ndarray, base: np.ndarray, size: np.nd
     return best_s, best_e
 
 
-def shard_intervals(anchor: np.ndarray, doc: np.ndarray, start: np.ndarray, words: list[np.ndarray] | tuple, threshold: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """(doc, from, to) of one shard's windows; words is (flat, offsets)."""
+def reach(text: np.ndarray, owner: np.ndarray, base: np.ndarray, size: np.ndarray, at: np.ndarray, gram: int = 16) -> tuple[np.ndarray, np.ndarray]:
+    """How far a match through the anchor at `at` may go in each window, (from, to).
+
+    A run of `gram` symbols that one document alone has lies in no match: one that begins
+    at the anchor or later bounds the end, one that ends with it or before the start.
+    """
+    last = len(text) - gram + 1
+    if last < 1:
+        return np.zeros(len(base), np.int64), size
+    who = np.unique(owner, return_inverse=True)[1].astype(np.int32)
+    several = np.int32(-2 if owner.min() != -1 else 0)  # the number of "several documents"
+    bits = max(10, (2 * last - 1).bit_length())
+    # two runs in one slot look like a run that is shared, which only bounds less
+    low, top = np.full(1 << bits, np.iinfo(np.int32).max, np.int32), np.full(1 << bits, -1, np.int32)
+
+    def slots(a: int) -> np.ndarray:
+        part = text[a : min(a + (1 << 20), last) + gram - 1]
+        return (K.gram_hashes(K.mix(part.astype(np.uint64) + np.uint64(1)), gram) >> np.uint64(64 - bits)).astype(np.int64)
+
+    for a in range(0, last, 1 << 20):
+        k = slots(a)
+        np.minimum.at(low, k, who[a : a + len(k)])
+        np.maximum.at(top, k, who[a : a + len(k)])
+    alone = []
+    for a in range(0, last, 1 << 20):
+        k = slots(a)
+        ends = np.cumsum(text[a : a + len(k) + gram] == 0, dtype=np.int32)
+        ends = np.r_[np.int32(0), ends]
+        within = ends[gram : gram + len(k)] == ends[: len(k)]
+        alone.append(a + np.flatnonzero((low[k] == top[k]) & (low[k] != several) & within))
+    alone = np.concatenate(alone)
+    if not len(alone):
+        return np.zeros(len(base), np.int64), size
+    after = np.searchsorted(alone, base + at)
+    stop = np.where(after < len(alone), alone[np.minimum(after, len(alone) - 1)] + gram - 1 - base, size)
+    before = np.searchsorted(alone, base + at + GRAM - gram, "right") - 1
+    first = np.where(before >= 0, alone[np.maximum(before, 0)] + 1 - base, 0)
+    return np.maximum(first, 0), np.minimum(stop, size)
+
+
+def shard_intervals(anchor: np.ndarray, doc: np.ndarray, start: np.ndarray, place: np.ndarray, words: list[np.ndarray] | tuple, threshold: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(doc, from, to) of one shard's windows; place is the anchor's in the window, words is (flat, offsets)."""
     flat, off = words
     size = np.diff(off)
     none = np.zeros(0, np.int64)
@@ -240,7 +283,8 @@ def shard_intervals(anchor: np.ndarray, doc: np.ndarray, start: np.ndarray, word
         return none, none, none
     # equal windows of an anchor
     total = np.r_[np.uint64(0), np.cumsum(K.mix(flat.astype(np.uint64) + np.uint64(1)) * _ladder(size))]
-    digest = K.mix(total[off[1:]] - total[off[:-1]] + anchor.view(np.uint64) * np.uint64(3) + size.astype(np.uint64))
+    digest = K.mix(total[off[1:]] - total[off[:-1]] + anchor.view(np.uint64) * np.uint64(3) + size.astype(np.uint64) + place.astype(np.uint64) * np.uint64(1009))
+    del total
     _, head, group = np.unique(digest, return_index=True, return_inverse=True)
     low = np.full(len(head), np.iinfo(np.int64).max)
     top = np.full(len(head), np.iinfo(np.int64).min)
@@ -259,17 +303,23 @@ def shard_intervals(anchor: np.ndarray, doc: np.ndarray, start: np.ndarray, word
         end = np.cumsum(n + 1)
         text = np.zeros(end[-1], np.uint32)
         inner = np.repeat(off[:-1][head[listed]] - (np.cumsum(n) - n), n) + np.arange(n.sum())
-        place = np.repeat(end - n - 1 - (np.cumsum(n) - n), n) + np.arange(n.sum())
+        spot = np.repeat(end - n - 1 - (np.cumsum(n) - n), n) + np.arange(n.sum())
         symbols, dense = np.unique(flat[inner], return_inverse=True)
-        text[place] = dense + 1
+        text[spot] = dense + 1
         owner = np.repeat(np.where(many[listed], -1, low[listed]), n + 1)
         text = text.astype(np.int64)
-        index = FMIndex(text, owner, 2 * threshold + GRAM)
+        del inner, spot, dense, symbols
         at = np.searchsorted(listed, single)
+        left, right = reach(text, owner, (end - n - 1)[at], n[at], place[head[single]])
+        open_ = right - left >= threshold
+        at, left, right = at[open_], left[open_], right[open_]
+        index = FMIndex(text, owner, 2 * threshold + GRAM) if len(at) else None
+        del owner
         for a in range(0, len(at), 1 << 15):
-            q = at[a : a + (1 << 15)]
-            s, e = long_matches(index, text, (end - n - 1)[q], n[q], threshold)
+            q, zero = at[a : a + (1 << 15)], left[a : a + (1 << 15)]
+            s, e = long_matches(index, text, (end - n - 1)[q] + zero, right[a : a + (1 << 15)] - zero, threshold)
             hit = s >= 0
+            s, e = s + zero, e + zero
             w = head[listed[q[hit]]]
             members = np.flatnonzero(np.isin(group, group[w])) if len(w) else none
             if len(members):  # a document may hold the same window at several places
@@ -291,16 +341,16 @@ def _ladder(size: np.ndarray) -> np.ndarray:
 
 def _search(threshold: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        anchor, doc, start, flat, size = [], [], [], [], []
+        anchor, doc, start, place, flat, size = [], [], [], [], [], []
         for batch in batches:
-            for to, k in ((anchor, 0), (doc, 1), (start, 2)):
+            for to, k in ((anchor, 0), (doc, 1), (start, 2), (place, 3)):
                 to.append(batch.column(k).to_numpy(zero_copy_only=False).astype(np.int64))
-            data, off = K.text_buffers(batch.column(3))
+            data, off = K.text_buffers(batch.column(4))
             flat.append(data.view(np.uint32).copy())
             size.append(np.diff(off) // 4)
         if anchor:
             off = np.r_[0, np.cumsum(np.concatenate(size))]
-            d, s, e = shard_intervals(np.concatenate(anchor), np.concatenate(doc), np.concatenate(start), (np.concatenate(flat), off), threshold)
+            d, s, e = shard_intervals(np.concatenate(anchor), np.concatenate(doc), np.concatenate(start), np.concatenate(place), (np.concatenate(flat), off), threshold)
             yield pa.RecordBatch.from_arrays([pa.array(d), pa.array(s), pa.array(e)], ["doc_id", "s", "e"])
 
     return run
@@ -322,7 +372,7 @@ def repeated_spans(docs: DataFrame, threshold: int = 50) -> DataFrame:
     both = Window.partitionBy("anchor")
     shared = found.select("*", F.min("doc_id").over(both).alias("a"), F.max("doc_id").over(both).alias("b")).where("a < b")
     marks = written(shared.groupBy("doc_id").agg(F.collect_list(F.struct("place", "anchor")).alias("marks")), "substring-anchors")
-    windows = rows.join(marks, "doc_id").select("doc_id", "text", "marks").mapInArrow(_window_rows(threshold), "anchor long, doc_id long, start int, words binary")
+    windows = rows.join(marks, "doc_id").select("doc_id", "text", "marks").mapInArrow(_window_rows(threshold), "anchor long, doc_id long, start int, at int, words binary")
     spans = windows.repartition("anchor").mapInArrow(_search(threshold), "doc_id long, s long, e long")
     order = Window.partitionBy("doc_id").orderBy("s", "e")
     island = spans.withColumn("new", (F.col("s") > F.coalesce(F.max("e").over(order.rowsBetween(Window.unboundedPreceding, -1)), F.lit(-1))).cast("int"))
