@@ -132,6 +132,24 @@ def test_embedding_recall_against_all_pairs(spark):
     assert embedding.near_duplicates(spark.createDataFrame([], "vec_id long, embedding array<float>")).count() == 0
 
 
+def test_embeddings_in_hundreds_of_cells_lose_no_pair(spark):
+    rng = np.random.default_rng(10)
+    x = rng.normal(size=(4000, 64))
+    u = x[:2000] / np.linalg.norm(x[:2000], axis=1, keepdims=True)
+    side = rng.normal(size=(2000, 64))
+    side -= (side * u).sum(axis=1, keepdims=True) * u
+    side /= np.linalg.norm(side, axis=1, keepdims=True)
+    cosine = rng.uniform(0.94, 0.97, (2000, 1))
+    v = np.concatenate([x, u * cosine + side * np.sqrt(1 - cosine**2)]).astype(np.float32)
+    df = spark.createDataFrame([(i, r.tolist()) for i, r in enumerate(v)], "vec_id long, embedding array<float>")
+    got = {r.vec_id: r.group_id for r in embedding.near_duplicates(df, cell_size=20).collect()}
+    w = v / np.linalg.norm(v, axis=1, keepdims=True)
+    i, j = np.nonzero(np.triu(w @ w.T >= 0.95, 1))
+    assert len(i) > 1000
+    want = {k: k for k in range(len(v))} | {int(b): int(a) for a, b in zip(i, j)}
+    assert got == want
+
+
 # ---------------------------------------------------------------- chat
 def test_chat_equals_sql(spark):
     rows = [(i % 50, t, ["user", "assistant", None][(i + t) % 3], "é text " * (i % 4) if i % 5 else None) for i in range(120) for t in range(i % 4 + 1)] + [(None, 0, "user", "lost"), (None, None, "system", ""), (7, None, "system", "x" * 200_000), (8, 1, "user", "same"), (8, 1, "user", "same")]

@@ -1,9 +1,12 @@
 """Embedding near-dedup: spherical k-means cells, blocked cosine products, one kept per group.
 
 Centroids are fitted on a bounded sample; their number follows the number of vectors,
-so cells keep their size.  A vector lives in its nearest cell and visits the next
-`visits` nearest ones, where it is compared with the cell's residents; so near pairs
-that a border parts still meet.  Groups are connected components.
+so cells keep their size.  A vector lives in its nearest cell and visits every cell
+that can hold a vector near it, where it is compared with the cell's residents.  A
+cell's residents are on its side of the plane midway between its centroid and any
+other; a vector whose angle to the plane between its home and a cell is wider than the
+threshold's has no near vector there.  So every near pair meets, at any number of cells:
+of its two homes it meets in the later one only.  Groups are connected components.
 """
 
 from __future__ import annotations
@@ -64,31 +67,48 @@ def nearest(x: np.ndarray, c: np.ndarray, n: int) -> tuple[np.ndarray, np.ndarra
     return out, top
 
 
-def _assign(centroids: np.ndarray, visits: int):
+def cells_of(x: np.ndarray, c: np.ndarray, least: float) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(row, cell, whether it is the row's home): the home, and the later cells that can hold a vector with a cosine of `least` or more.
+
+    The slack is wider than the rounding of float32.
+    """
+    sine = np.sqrt(max(0.0, 1 - (least - 1e-6) ** 2)) if least > 0 else np.inf
+    s = x @ c.T
+    home = s.argmax(axis=1)
+    square = (c * c).sum(axis=1)
+    apart = np.sqrt(np.maximum(square[home][:, None] + square - 2 * (c[home] @ c.T), 0) + 4e-6)
+    near = s[np.arange(len(x)), home][:, None] - s <= sine * apart + 1e-5
+    near &= np.arange(len(c)) >= home[:, None]
+    row, cell = np.nonzero(near)
+    return row, cell.astype(np.int32), cell == home[row]
+
+
+def _assign(centroids: np.ndarray, least: float):
     dim = centroids.shape[1]
+    step = max(1, min(BLOCK, (1 << 23) // len(centroids)))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             x, ok = unit_rows(batch.column(1), dim)
             ids, x = batch.column(0).filter(pa.array(ok)), x[ok]
-            cells, _ = nearest(x, centroids, 1 + visits)
-            for k in range(cells.shape[1]):
-                yield pa.RecordBatch.from_arrays(
-                    [pa.array(cells[:, k]), ids, pa.array(np.full(len(ids), k == 0)), pa.FixedSizeListArray.from_arrays(pa.array(x.ravel()), dim).cast(pa.list_(pa.float32()))], ["cell", "vec_id", "home", "v"]
-                )
+            for a in range(0, len(x), step):
+                row, cell, home = cells_of(x[a : a + step], centroids, least)
+                for b in range(0, len(row), 4 * BLOCK):
+                    r = a + row[b : b + 4 * BLOCK]
+                    yield pa.RecordBatch.from_arrays(
+                        [pa.array(cell[b : b + 4 * BLOCK]), ids.take(pa.array(r)), pa.array(home[b : b + 4 * BLOCK]), pa.FixedSizeListArray.from_arrays(pa.array(x[r].ravel()), dim).cast(pa.list_(pa.float32()))], ["cell", "vec_id", "home", "v"]
+                    )
 
     return run
 
 
-def cell_edges(ids: np.ndarray, home: np.ndarray, x: np.ndarray, least: float) -> tuple[np.ndarray, np.ndarray]:
-    """Pairs of a cell with a cosine of `least` or more and a resident on one side, thinned to a forest."""
+def near_edges(ids: np.ndarray, x: np.ndarray, other_ids: np.ndarray, other: np.ndarray, least: float) -> tuple[np.ndarray, np.ndarray]:
+    """Pairs of one vector on each side with a cosine of `least` or more, thinned to a forest."""
     us, vs, held = [], [], 0
-    live = np.flatnonzero(home)
-    for a in range(0, len(live), BLOCK):
-        r = live[a : a + BLOCK]
-        for b in range(0, len(x), BLOCK):
-            i, j = np.nonzero(x[r] @ x[b : b + BLOCK].T >= least)
-            u, v = ids[r[i]], ids[b + j]
+    for a in range(0, len(x), BLOCK):
+        for b in range(0, len(other), BLOCK):
+            i, j = np.nonzero(x[a : a + BLOCK] @ other[b : b + BLOCK].T >= least)
+            u, v = ids[a + i], other_ids[b + j]
             ok = u != v
             us.append(u[ok])
             vs.append(v[ok])
@@ -101,28 +121,27 @@ def cell_edges(ids: np.ndarray, home: np.ndarray, x: np.ndarray, least: float) -
 
 
 def _compare(dim: int, least: float):
+    """Rows come by cell, residents first, so that only a cell's residents are held."""
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        cell, ids, home, xs = [], [], [], []
+        at, own_ids, own = -1, np.zeros(0, np.int64), np.zeros((0, dim), np.float32)
         for batch in batches:
-            cell.append(batch.column(0).to_numpy())
-            ids.append(batch.column(1).to_numpy(zero_copy_only=False))
-            home.append(batch.column(2).to_numpy(zero_copy_only=False))
-            xs.append(batch.column(3).flatten().to_numpy().reshape(-1, dim))
-        if not cell:
-            return
-        cell, ids, home, x = (np.concatenate(p) for p in (cell, ids, home, xs))
-        order = np.argsort(cell, kind="stable")
-        cut = np.flatnonzero(np.r_[True, cell[order][1:] != cell[order][:-1]])
-        for a, b in zip(cut, np.r_[cut[1:], len(order)]):
-            at = order[a:b]
-            u, v = cell_edges(ids[at], home[at], x[at], least)
-            if len(u):
-                yield pa.RecordBatch.from_arrays([pa.array(u), pa.array(v)], ["u", "v"])
+            cell, home = batch.column(0).to_numpy(), batch.column(2).to_numpy(zero_copy_only=False)
+            ids, x = batch.column(1).to_numpy(zero_copy_only=False), batch.column(3).flatten().to_numpy().reshape(-1, dim)
+            cut = np.flatnonzero(np.r_[True, (cell[1:] != cell[:-1]) | (home[1:] != home[:-1])])
+            for a, b in zip(cut, np.r_[cut[1:], len(cell)]):
+                if cell[a] != at:
+                    at, own_ids, own = cell[a], own_ids[:0], own[:0]
+                if home[a]:
+                    own_ids, own = np.concatenate([own_ids, ids[a:b]]), np.concatenate([own, x[a:b]])
+                u, v = near_edges(ids[a:b], x[a:b], own_ids, own, least)
+                if len(u):
+                    yield pa.RecordBatch.from_arrays([pa.array(u), pa.array(v)], ["u", "v"])
 
     return run
 
 
-def near_duplicates(vectors: DataFrame, id_col: str = "vec_id", vector_col: str = "embedding", least: float = 0.95, cell_size: int = 1500, visits: int = 2, sample: int = 20000, most_centroid_bytes: int = 256 << 20) -> DataFrame:
+def near_duplicates(vectors: DataFrame, id_col: str = "vec_id", vector_col: str = "embedding", least: float = 0.95, cell_size: int = 1500, sample: int = 20000, most_centroid_bytes: int = 256 << 20) -> DataFrame:
     """(vec_id, group_id, keep): every id with its group's least id; that one is kept.
 
     A vector that is null, of another length than the most frequent one, of length zero
@@ -146,8 +165,8 @@ def near_duplicates(vectors: DataFrame, id_col: str = "vec_id", vector_col: str
     if not len(x):
         return all_ids.select("vec_id", F.col("vec_id").alias("group_id"), F.lit(True).alias("keep"))
     centroids = spherical_kmeans(x, min(k, len(x)))
-    placed = rows.mapInArrow(_assign(centroids, visits), "cell int, vec_id long, home boolean, v array<float>")
-    edges = placed.repartition("cell").mapInArrow(_compare(dim, least), "u long, v long")
+    placed = rows.mapInArrow(_assign(centroids, least), "cell int, vec_id long, home boolean, v array<float>")
+    edges = placed.repartition("cell").sortWithinPartitions("cell", F.desc("home")).mapInArrow(_compare(dim, least), "u long, v long")
     roots = components(edges, "embedding-groups")
     out = all_ids.join(roots, all_ids["vec_id"] == roots["node"], "left").select("vec_id", F.coalesce("root", "vec_id").alias("group_id"))
     return out.withColumn("keep", F.col("vec_id") == F.col("group_id"))
