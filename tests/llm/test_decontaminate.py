@@ -66,6 +66,26 @@ def test_equals_brute_force(spark):
     assert all(changed[i].n_chars == len(changed[i].text) for i in (0, 3) if i in changed and changed[i].text != rows[i][1])
 
 
+def test_short_items_nested_in_longer_ones(spark):
+    six = "alpha beta gamma delta epsilon zeta"
+    long = f"{six} eta " + " ".join(f"tail{i}" for i in range(13))
+    rows = [(1, f"{six} eta other words follow", "en", "s", 1), (2, f"before it {six} eta tail0 stop", "en", "s", 1), (3, "beta gamma delta epsilon zeta eta tail0 x", "en", "s", 1), (4, "gamma delta epsilon zeta eta tail0 tail1 x", "en", "s", 1)]
+    bench = spark.createDataFrame([(1, six), (2, long)], "item_id long, text string")
+    got = {r.doc_id: [(s.first_word, s.past_word) for s in r.spans] for r in D.leaks(spark.createDataFrame(rows, DOC), bench).collect()}
+    assert got == {1: [(0, 6)], 2: [(2, 8)], 3: [(0, 5)]}
+
+
+@settings(max_examples=300, deadline=None)
+@given(st.lists(st.lists(st.sampled_from("abc"), min_size=1, max_size=8), max_size=5), st.lists(st.sampled_from("abcd"), max_size=25), st.integers(2, 7), st.integers(1, 4))
+def test_nested_items_equal_brute_force(items, words, min_words, least):
+    items, doc = [" ".join(x) for x in items], " ".join(words)
+    data, off = D.K.text_buffers(D.pa.array([doc], D.pa.string()))
+    found, _ = D.Leaks(items, min_words, least, 0.8).find(data, off)
+    spans = found.get(0, [])
+    assert all(a[1] < b[0] for a, b in zip(spans, spans[1:]))
+    assert [(0, n) for n in [sum(e - s for s, e, *_ in spans)] if n] == brute([(0, doc)], items, min_words, least, 0.8)
+
+
 def test_odd_tables(spark, docs, empty):
     none = spark.createDataFrame([], "item_id long, text string")
     assert D.leaks(docs, none).count() == 0 and D.remove_leaks(docs, none).count() == docs.count()

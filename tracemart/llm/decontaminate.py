@@ -3,10 +3,12 @@
 Items and documents are normalised the same way: case folded, words are runs of
 letters and digits.  The automaton holds every substring of every item over word
 numbers.  A document's words run through it and keep the length of the longest
-substring of an item that ends at each word; a maximal match becomes a span.
-A span is removed if it has `min_words` words or more, or if it has `least_words`
-or more and covers `item_coverage` of an item that it is part of (short items).  A
-document that has lost `doc_coverage` of its words or more goes as a whole.
+substring of an item that ends at each word.  A substring is removed if it has
+`min_words` words or more, or if it has `least_words` or more and covers
+`item_coverage` of an item that it is part of (short items).  The longest such one at
+each word counts, be it the match itself or a suffix of it that a shorter item holds
+too; those that touch are one span.  A document that has lost `doc_coverage` of its
+words or more goes as a whole.
 
 A match of n words is a run of n - 1 word pairs that the items also have, so a
 vectorised test of each pair picks the runs the automaton has to read.
@@ -72,26 +74,34 @@ class Automaton:
             self.link[new] = q if self.size[q] == self.size[p] + 1 else self._split(p, q, w)
         return new
 
+    def run(self, words: list[int]) -> Iterator[tuple[int, int]]:
+        """For each word the state and the length of the longest match that ends there."""
+        state, n = 0, 0
+        for w in words:
+            while (t := self.next[state].get(w)) is None and state > 0:
+                state = self.link[state]
+                n = self.size[state]
+            state, n = (0, 0) if t is None else (t, n + 1)
+            yield state, n
+
     def matches(self, words: list[int]) -> list[tuple[int, int, int]]:
         """Maximal matches as (first, past the last, least words of an item that has it)."""
         out, state, n = [], 0, 0
-        for i, w in enumerate(words):
-            t = self.next[state].get(w)
-            if t is None:
-                if n:
-                    out.append((i - n, i, self.item[state]))
-                while state > 0 and (t := self.next[state].get(w)) is None:
-                    state = self.link[state]
-                    n = self.size[state]
-                if state <= 0:
-                    state, n, t = 0, 0, self.next[0].get(w)
-                if t is None:
-                    continue
-            state, n = t, n + 1
+        for i, (s, m) in enumerate(self.run(words)):
+            if n and m <= n:
+                out.append((i - n, i, self.item[state]))
+            state, n = s, m
         if n:
             out.append((len(words) - n, len(words), self.item[state]))
         return out
 
+    def longest(self, limit: list[int]) -> list[int]:
+        """For each state the longest whole substring of it or of its suffixes' states that reaches its state's limit, else 0."""
+        out = [0] * len(self.size)
+        for s in sorted(range(1, len(self.size)), key=self.size.__getitem__):
+            out[s] = self.size[s] if self.size[s] >= limit[s] else out[self.link[s]]
+        return out
+
 
 class Leaks:
     """The automaton with the tables that number words and test word pairs."""
@@ -105,7 +115,8 @@ class Leaks:
         number = np.searchsorted(self.vocabulary, h).tolist()
         items = [number[a:b] for a, b in zip(ptr[:-1], ptr[1:]) if b > a]
         self.automaton = Automaton(items)
-        self.min_words, self.least_words, self.item_coverage = min_words, least_words, item_coverage
+        self.limit = [min(min_words, max(least_words, int(np.ceil(item_coverage * n)))) for n in self.automaton.item]
+        self.longest = self.automaton.longest(self.limit)
         self.shortest = min([min_words, *(max(least_words, int(np.ceil(item_coverage * len(x)))) for x in items)])
         self.pairs = np.zeros(1 << _PAIR_BITS, bool)
         if len(h) > 1:
@@ -146,15 +157,15 @@ class Leaks:
             at = np.searchsorted(self.vocabulary, h[i:j])
             at[at == len(self.vocabulary)] = 0
             number = np.where(self.vocabulary[at] == h[i:j], at, -1).tolist()
-            for s, e, item in self.automaton.matches(number):
-                if e - s >= self.min_words or (e - s >= self.least_words and e - s >= self.item_coverage * item):
+            for e, (state, n) in enumerate(self.automaton.run(number), i + 1 - int(ptr[row])):
+                if n < self.limit[state]:
+                    n = self.longest[self.automaton.link[state]] if state else 0
+                if n:
                     spans = found.setdefault(row, [])
-                    s, e = s + i - int(ptr[row]), e + i - int(ptr[row])
-                    if spans and s <= spans[-1][1]:
-                        spans[-1][0] = min(s, spans[-1][0])
-                        spans[-1][1] = max(e, spans[-1][1])
-                    else:
-                        spans.append([s, e])
+                    s = e - n
+                    while spans and s <= spans[-1][1]:
+                        s = min(s, spans.pop()[0])
+                    spans.append([s, e])
         for row, spans in found.items():
             base, zero = int(ptr[row]), int(off[row])
             found[row] = [(s, e, int(starts[base + s]) - zero, int(ends[base + e - 1]) - zero) for s, e in spans]
