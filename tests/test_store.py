@@ -4,7 +4,8 @@ import random
 
 import pytest
 
-from tracemart.catalogue import extensions, methods, workloads
+import __spark_entry__ as entry
+from tracemart.catalogue import base, extensions, methods, workloads
 from tracemart.functions import folds
 from tracemart.operators import baselines, ingest
 from tracemart.operators.store import Store
@@ -129,6 +130,19 @@ def test_traversals_leave_no_cycle(spark):
         assert all(depth(n) for n in list(ways))
 
 
+def test_traversals_keep_self_hops(spark, data):
+    hops = spark.createDataFrame([(7, "X", "X", 5), (7, "X", "A", 2), (8, "Y", "Y", 4)], "rec_id long, src string, dst string, m long")
+    want = [(7, "X", 1, "A", 1, 2), (7, "X", 1, "X", 2, 5), (8, "Y", 1, "Y", 2, 4)]
+    e = [(r.rec_id, *r.elem.split("->"), r.m) for r in base.long_rows(spark, data, "C", False).collect()]
+    assert any(a == b for _, a, b, _ in e)
+    for order in ("bfs", "dfs"):
+        assert sorted(tuple(r) for r in ingest.flatten_traversal(hops, order).collect()) == want
+        out = entry.queries()[f"m_flatten_{order}"](spark, data).collect()
+        assert sorted((r.rec_id, r.src, r.dst, r.m) for r in out) == sorted(e)
+        assert all(r.src_occ != r.dst_occ for r in out if r.src == r.dst)
+        assert len({(r.rec_id, r.src, r.src_occ, r.dst, r.dst_occ) for r in out}) == len(out)
+
+
 def test_empty_store(spark):
     s = Store.build(spark.createDataFrame([], "rec_id long, elem string, m long"), "none")
     assert s.match(Pattern.parse("A->B")).count() == 0 and s.match(Pattern()).count() == 0

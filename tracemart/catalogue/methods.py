@@ -79,7 +79,7 @@ def _(spark, d):
 def _traversal(spark, d, order):
     e = long_rows(spark, d, "C", False)
     ends = F.split("elem", "->")
-    return ingest.flatten_traversal(e.where(ends[0] != ends[1]).select("rec_id", ends[0].alias("src"), ends[1].alias("dst"), "m"), order)
+    return ingest.flatten_traversal(e.select("rec_id", ends[0].alias("src"), ends[1].alias("dst"), "m"), order)
 
 
 # ---------------------------------------------------------------- matching

@@ -64,9 +64,9 @@ def flatten_traversal(edges: DataFrame, order: str = "bfs") -> DataFrame:
     """Cyclic edge sets without a sequence: copies numbered by a breadth- or depth-first traversal.
 
     A trace is small, so each is walked in memory.  Edges are followed in the order of
-    their names, from nodes without an incoming edge (else from the least name).  An
-    edge to a node that the traversal's path already holds leads to a new copy of it,
-    which isn't walked further.
+    their names, from nodes without an incoming edge from elsewhere (else from the least
+    name).  An edge to a node that the traversal's path already holds, a self hop too,
+    leads to a new copy of it, which isn't walked further.
     """
     schema = "rec_id long, src string, src_occ long, dst string, dst_occ long, m long"
 
@@ -74,7 +74,7 @@ def flatten_traversal(edges: DataFrame, order: str = "bfs") -> DataFrame:
         ways: dict[str, list[tuple[str, int]]] = {}
         for s, d, m in sorted(zip(pdf["src"], pdf["dst"], pdf["m"])):
             ways.setdefault(s, []).append((d, m))
-        targets = set(pdf["dst"])
+        targets = {d for s, d in zip(pdf["src"], pdf["dst"]) if s != d}
         roots = [n for n in sorted(ways) if n not in targets]
         out, count, seen = [], {}, {}
 
