@@ -143,6 +143,22 @@ def test_traversals_keep_self_hops(spark, data):
         assert len({(r.rec_id, r.src, r.src_occ, r.dst, r.dst_occ) for r in out}) == len(out)
 
 
+def long_trace(monkeypatch, spark):
+    """One trace of 13 hops with long node names between 9 and 6, in place of S."""
+    nodes = ["9", *(f"node{i}" for i in range(12)), "6"]
+    hops = [(1, i + 1, a, b) for i, (a, b) in enumerate(zip(nodes, nodes[1:]))]
+    df = spark.createDataFrame(hops, "rec_id long, pos long, src string, dst string")
+    monkeypatch.setattr(extensions, "edges", lambda *_: df)
+    return ">".join(nodes)
+
+
+def test_paths_of_any_length(spark, monkeypatch):
+    path = long_trace(monkeypatch, spark)
+    q = entry.queries()
+    assert [tuple(r) for r in q["rec_paths"](spark, "").collect()] == [(1, path)]
+    assert [tuple(r) for r in q["udtf_paths"](spark, "").collect()] == [(1, path, 13)]
+
+
 def test_empty_store(spark):
     s = Store.build(spark.createDataFrame([], "rec_id long, elem string, m long"), "none")
     assert s.match(Pattern.parse("A->B")).count() == 0 and s.match(Pattern()).count() == 0

@@ -199,7 +199,7 @@ class SimplePaths:
             for n in ways.get(path[-1], []):
                 if n == end:
                     yield ">".join((*path, n)), len(path)
-                elif n not in path and len(path) < 4:
+                elif n not in path:
                     todo.append((*path, n))
 
 
@@ -213,7 +213,7 @@ def _(spark, d):
 @query("rec_paths", f"{S}, w AS (SELECT rec_id, pos, dst, src || '>' || dst AS path FROM se WHERE src = '9' UNION ALL SELECT w.rec_id, e.pos, e.dst, w.path || '>' || e.dst FROM w JOIN se e ON e.rec_id = w.rec_id AND e.pos = w.pos + 1 WHERE length(w.path) < 8) SELECT rec_id, path FROM w WHERE dst = '6'")
 def _(spark, d):
     edges(spark, d, "S").select("rec_id", "pos", "src", "dst").createOrReplaceTempView("__hop")
-    return spark.sql("WITH RECURSIVE w AS (SELECT rec_id, pos, dst, concat(src, '>', dst) AS path FROM __hop WHERE src = '9' UNION ALL SELECT w.rec_id, e.pos, e.dst, concat(w.path, '>', e.dst) FROM w JOIN __hop e ON e.rec_id = w.rec_id AND e.pos = w.pos + 1 WHERE length(w.path) < 8) SELECT rec_id, path FROM w WHERE dst = '6'")
+    return spark.sql("WITH RECURSIVE w AS (SELECT rec_id, pos, dst, concat(src, '>', dst) AS path FROM __hop WHERE src = '9' UNION ALL SELECT w.rec_id, e.pos, e.dst, concat(w.path, '>', e.dst) FROM w JOIN __hop e ON e.rec_id = w.rec_id AND e.pos = w.pos + 1) SELECT rec_id, path FROM w WHERE dst = '6'")
 
 
 # ---------------------------------------------------------------- rendered SQL and costs
