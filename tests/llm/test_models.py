@@ -6,7 +6,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from tracemart.llm import kernels as K
-from tracemart.llm import language, quality, secrets
+from tracemart.llm import language, quality, sample, secrets
 
 
 @pytest.fixture(scope="module")
@@ -108,3 +108,9 @@ def test_secrets_held_out(spark, given, docs, empty):
     got = secrets.scan(rows, model).collect()
     assert [(r.doc_id, r.first_byte, r.past_byte) for r in got] == [(1, 16, 56)] * 2 and token not in str(got)
     assert secrets.scan(empty, model).count() == 0 and secrets.scan(docs, secrets.fit(empty)).count() == 0
+
+
+def test_every_label_has_its_sample(spark):
+    rows = [(i, f"l{i % 70:02}") for i in range(210)]
+    of = sample.chosen_ids(spark.createDataFrame(rows, "doc_id long, lang string"), F.col("lang"), 2)
+    assert len(of) == 140 and len(set(of.values())) == 70

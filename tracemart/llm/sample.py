@@ -8,11 +8,11 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 
-def chosen_ids(labels: DataFrame, label: Column, per_label: int, most_labels: int = 64) -> dict[int, object]:
+def chosen_ids(labels: DataFrame, label: Column, per_label: int) -> dict[int, object]:
     """doc_id -> label of up to `per_label` documents of each label, by a hash of doc_id; nulls don't count."""
     ids = labels.select(F.col("doc_id").cast("long").alias("doc_id"), label.alias("label")).where("doc_id IS NOT NULL AND label IS NOT NULL").distinct()
     order = Window.partitionBy("label").orderBy(F.xxhash64("doc_id"), "doc_id")
-    rows = ids.withColumn("n", F.row_number().over(order)).where(F.col("n") <= per_label).select("doc_id", "label").orderBy("label", "doc_id").limit(per_label * most_labels).collect()
+    rows = ids.withColumn("n", F.row_number().over(order)).where(F.col("n") <= per_label).select("doc_id", "label").orderBy("label", "doc_id").collect()
     return {r["doc_id"]: r["label"] for r in rows}
 
 
