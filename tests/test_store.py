@@ -159,6 +159,16 @@ def test_paths_of_any_length(spark, monkeypatch):
     assert [tuple(r) for r in q["udtf_paths"](spark, "").collect()] == [(1, path, 13)]
 
 
+def test_region_runs_of_any_length(spark, monkeypatch):
+    nodes = ["9", *(f"in{i}" for i in range(8)), "11"]
+    hops = [(1, i + 1, a, b, 5) for i, (a, b) in enumerate(zip(nodes, nodes[1:]))]
+    df = spark.createDataFrame(hops, "rec_id long, pos long, src string, dst string, cents long")
+    groups = spark.createDataFrame([(n, "EUROPE") for n in nodes[1:-1]], "node string, grp string")
+    monkeypatch.setattr(methods, "edges", lambda *_: df)
+    monkeypatch.setattr(methods, "regions", lambda *_: groups)
+    assert [tuple(r) for r in entry.queries()["m_via_region"](spark, "").collect()] == [(1, 9, ">".join(nodes), 45)]
+
+
 def test_empty_store(spark):
     s = Store.build(spark.createDataFrame([], "rec_id long, elem string, m long"), "none")
     assert s.match(Pattern.parse("A->B")).count() == 0 and s.match(Pattern()).count() == 0

@@ -256,7 +256,7 @@ def _(spark, d):
     e = edges(spark, d, "S").join(F.broadcast(regions(spark, d)).select(F.col("node").alias("dst"), (F.col("grp") == "EUROPE").alias("inside")), "dst", "left")
     hops = e.groupBy("rec_id").agg(F.array_sort(F.collect_list(F.struct("pos", "src", "dst", "cents", F.coalesce("inside", F.lit(False)).alias("inside")))).alias("h"))
     starts = hops.select("rec_id", "h", F.posexplode("h").alias("i", "x")).where("x.src = '9' AND x.inside")
-    runs = starts.select("rec_id", "h", "i", F.explode(F.expr("sequence(1, least(size(h) - i, 6))")).alias("n"))
+    runs = starts.select("rec_id", "h", "i", F.explode(F.expr("sequence(1, size(h) - i)")).alias("n"))
     part = runs.select("rec_id", F.expr("slice(h, i + 1, n)").alias("p"), "n")
     ok = part.where("p[n - 1].dst = '11' AND forall(slice(p, 1, n - 1), x -> x.inside)")
     return ok.select("rec_id", F.expr("p[n - 1].pos").alias("pos"), F.expr("concat(p[0].src, '>', array_join(transform(p, x -> x.dst), '>'))").alias("path"), F.expr("aggregate(p, 0L, (a, x) -> a + x.cents)").alias("cents"))
