@@ -9,7 +9,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 
 from tracemart.llm import decontaminate, language, mixture, simhash, wavelet
-from tracemart.llm.shared import written
+from tracemart.llm.shared import drop_tables, tables, written
 
 
 def known_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -45,8 +45,18 @@ ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Applies STAGES to the documents of sf_dir."""
+    """Applies STAGES to the documents of sf_dir: one row per token shard.
+
+    A stage's table replaces the former one and whatever its operator wrote, which are
+    dropped.  Null and empty texts, and texts of no known language, go in the first stage; of
+    documents with near texts the least id stays, with all rows that repeat it; rows of
+    null id are in no such group and are mixed like others.  Further columns, whatever their names, are kept
+    up to the last stage.  An empty table gives no shard.
+    """
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
+    others = set(tables())
     for name, stage in STAGES[:-1]:
         docs = written(stage(spark, docs, sf_dir), f"pipeline-{name}")
+        made = [t for t in tables() if t not in others]
+        drop_tables(spark, made[:-1])
     return STAGES[-1][1](spark, docs, sf_dir)

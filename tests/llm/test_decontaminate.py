@@ -1,6 +1,7 @@
 import re
 
 import numpy as np
+import pytest
 from hypothesis import given, settings
 from hypothesis import strategies as st
 from pyspark.sql import functions as F
@@ -86,6 +87,29 @@ def test_nested_items_equal_brute_force(items, words, min_words, least):
     assert [(0, n) for n in [sum(e - s for s, e, *_ in spans)] if n] == brute([(0, doc)], items, min_words, least, 0.8)
 
 
+def test_several_automata_find_what_one_does():
+    rng = np.random.default_rng(12)
+    items = [prose(rng, int(rng.integers(4, 30))) for _ in range(40)] + [None, ""]
+    doc = " ".join(prose(rng, 5) + " " + items[int(rng.integers(0, 40))] for _ in range(60))
+    data, off = D.K.text_buffers(D.pa.array([doc, None, doc.upper()], D.pa.string()))
+    one, some = D.Leaks(items, 10, 5, 0.8), D.Leaks(items, 10, 5, 0.8, group_words=60)
+    assert len(one.automata) == 1 < len(some.automata)
+    assert one.find(data, off)[0] == some.find(data, off)[0] and set(one.find(data, off)[0]) == {0, 2}
+
+
+def test_items_are_checked_for_size():
+    with pytest.raises(ValueError, match="pass 1000 bytes"):
+        D.Leaks(["some words of an item " * 50], 10, 5, 0.8, most_bytes=1000)
+
+
+def test_the_automaton_is_built_on_the_driver_alone(spark, docs, monkeypatch):
+    built = []
+    real = D.Automaton
+    monkeypatch.setattr(D, "Automaton", lambda items: built.append(len(items)) or real(items))
+    bench = spark.createDataFrame([(1, "one item of some words that nobody has said before now")], "item_id long, text string")
+    assert D.leaks(docs.repartition(6), bench).count() == 0 and built == [1]
+
+
 def test_odd_tables(spark, docs, empty):
     none = spark.createDataFrame([], "item_id long, text string")
     assert D.leaks(docs, none).count() == 0 and D.remove_leaks(docs, none).count() == docs.count()

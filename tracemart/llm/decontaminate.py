@@ -12,6 +12,10 @@ words or more goes as a whole.
 
 A match of n words is a run of n - 1 word pairs that the items also have, so a
 vectorised test of each pair picks the runs the automaton has to read.
+
+The driver builds the automaton once and flattens it to sorted arrays, which are
+broadcast; a worker keeps them over its tasks.  Items of more words than one automaton
+should hold are split into several: a match lies in one item, so their spans add up.
 """
 
 from __future__ import annotations
@@ -20,7 +24,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import kernels as K
@@ -103,21 +107,87 @@ class Automaton:
         return out
 
 
+class FlatAutomaton:
+    """The automaton of some items as arrays: transitions sorted by state and word, and the states' limits.
+
+    longest is what a state's whole substring, or one of its suffixes' states, gives.
+    """
+
+    def __init__(self, items: list[list[int]], min_words: int, least_words: int, item_coverage: float):
+        a = Automaton(items)
+        limit = [min(min_words, max(least_words, int(np.ceil(item_coverage * n)))) for n in a.item]
+        self.longest = np.array(a.longest(limit), np.int32)
+        self.limit, self.link, self.size = (np.array(x, np.int32) for x in (limit, a.link, a.size))
+        each = np.array([len(n) for n in a.next])
+        total = int(each.sum())
+        words = np.fromiter((w for n in a.next for w in n), np.int64, total)
+        to = np.fromiter((t for n in a.next for t in n.values()), np.int32, total)
+        keys = np.repeat(np.arange(len(each), dtype=np.int64), each) << 32 | words
+        order = np.argsort(keys)
+        self.keys, self.to = keys[order], to[order]
+
+    @property
+    def nbytes(self) -> int:
+        return sum(x.nbytes for x in (self.keys, self.to, self.link, self.size, self.limit, self.longest))
+
+    def _next(self, state: np.ndarray, word: np.ndarray) -> np.ndarray:
+        """The states that the words lead to, -1 without one."""
+        key = state.astype(np.int64) << 32 | word
+        at = np.minimum(np.searchsorted(self.keys, key), len(self.keys) - 1)
+        return np.where((self.keys[at] == key) & (word >= 0), self.to[at], -1)
+
+    def lengths(self, words: np.ndarray, base: np.ndarray, size: np.ndarray) -> np.ndarray:
+        """For each word the length of the longest substring to remove that ends there, else 0.
+
+        Runs words[base : base + size] advance together, one word a round.
+        """
+        out = np.zeros(len(words), np.int32)
+        if not len(self.keys) or not len(base):
+            return out
+        order = np.argsort(-size, kind="stable")
+        base, size = base[order], size[order]
+        live = len(base) - np.searchsorted(size[::-1], np.arange(size[0]), "right")  # runs that have a word at each round
+        state, n = np.zeros(len(base), np.int32), np.zeros(len(base), np.int32)
+        for t, k in enumerate(live.tolist()):
+            at = base[:k] + t
+            w, s, m = words[at], state[:k], n[:k]
+            to = self._next(s, w)
+            miss = np.flatnonzero((to < 0) & (s > 0) & (w >= 0))
+            while len(miss):
+                s[miss] = self.link[s[miss]]
+                m[miss] = self.size[s[miss]]
+                to[miss] = self._next(s[miss], w[miss])
+                miss = miss[(to[miss] < 0) & (s[miss] > 0)]
+            m[:] = np.where(to < 0, 0, m + 1)
+            s[:] = np.maximum(to, 0)
+            out[at] = np.where(m >= self.limit[s], m, np.where(s > 0, self.longest[self.link[s]], 0))
+        return out
+
+
 class Leaks:
-    """The automaton with the tables that number words and test word pairs."""
+    """The automata with the tables that number words and test word pairs."""
 
-    def __init__(self, texts: list[str | None], min_words: int, least_words: int, item_coverage: float):
+    def __init__(self, texts: list[str | None], min_words: int, least_words: int, item_coverage: float, group_words: int = 400_000, most_bytes: int = 256 << 20):
         data, off = K.text_buffers(pa.array(texts, pa.string()))
         low = K.fold_case(data)
         starts, ends, ptr = K.word_bounds(low, off)
         h = K.run_hashes(low, starts, ends)
         self.vocabulary = np.unique(h)
-        number = np.searchsorted(self.vocabulary, h).tolist()
-        items = [number[a:b] for a, b in zip(ptr[:-1], ptr[1:]) if b > a]
-        self.automaton = Automaton(items)
-        self.limit = [min(min_words, max(least_words, int(np.ceil(item_coverage * n)))) for n in self.automaton.item]
-        self.longest = self.automaton.longest(self.limit)
-        self.shortest = min([min_words, *(max(least_words, int(np.ceil(item_coverage * len(x)))) for x in items)])
+        number = np.searchsorted(self.vocabulary, h)
+        self.automata: list[FlatAutomaton] = []
+        words, used, shortest = np.diff(ptr), self.vocabulary.nbytes, min_words
+        for i, j in K.row_chunks(ptr, group_words):
+            items = [number[a:b].tolist() for a, b in zip(ptr[i:j].tolist(), ptr[i + 1 : j + 1].tolist()) if b > a]
+            if not items:
+                continue
+            self.automata.append(FlatAutomaton(items, min_words, least_words, item_coverage))
+            used += self.automata[-1].nbytes
+            if used > most_bytes:
+                raise ValueError(f"the items' automata pass {most_bytes} bytes; decontaminate in several passes over parts of the items")
+        some = words[words > 0]
+        if len(some):
+            shortest = min(shortest, max(least_words, int(np.ceil(item_coverage * some.min()))))
+        self.shortest = shortest
         self.pairs = np.zeros(1 << _PAIR_BITS, bool)
         if len(h) > 1:
             g = self._slots(h)
@@ -138,7 +208,7 @@ class Leaks:
         low = K.fold_case(data)
         starts, ends, ptr = K.word_bounds(low, off)
         words = np.diff(ptr)
-        if len(starts) < max(2, self.shortest) and self.shortest > 1:
+        if not self.automata or len(starts) < max(2, self.shortest) and self.shortest > 1:
             return {}, words
         h = K.run_hashes(low, starts, ends)
         if self.shortest > 1:
@@ -150,30 +220,32 @@ class Leaks:
         else:
             a, b = ptr[:-1], ptr[1:]
         keep = b - a >= max(1, self.shortest)
-        a, b = a[keep], b[keep]
-        rows = np.searchsorted(ptr, a, "right") - 1
+        a, size = a[keep], (b - a)[keep]
+        end = np.cumsum(size)
+        place = np.repeat(a - (end - size), size) + np.arange(end[-1] if len(end) else 0)  # words of all runs
+        at = np.searchsorted(self.vocabulary, h[place])
+        at[at == len(self.vocabulary)] = 0
+        number = np.where(self.vocabulary[at] == h[place], at, -1)
+        longest = np.zeros(len(number), np.int32)
+        for automaton in self.automata:
+            np.maximum(longest, automaton.lengths(number, end - size, size), out=longest)
+        hit = np.flatnonzero(longest)
+        row = np.searchsorted(ptr, place[hit], "right") - 1
         found: dict[int, list] = {}
-        for i, j, row in zip(a.tolist(), b.tolist(), rows.tolist()):
-            at = np.searchsorted(self.vocabulary, h[i:j])
-            at[at == len(self.vocabulary)] = 0
-            number = np.where(self.vocabulary[at] == h[i:j], at, -1).tolist()
-            for e, (state, n) in enumerate(self.automaton.run(number), i + 1 - int(ptr[row])):
-                if n < self.limit[state]:
-                    n = self.longest[self.automaton.link[state]] if state else 0
-                if n:
-                    spans = found.setdefault(row, [])
-                    s = e - n
-                    while spans and s <= spans[-1][1]:
-                        s = min(s, spans.pop()[0])
-                    spans.append([s, e])
-        for row, spans in found.items():
-            base, zero = int(ptr[row]), int(off[row])
-            found[row] = [(s, e, int(starts[base + s]) - zero, int(ends[base + e - 1]) - zero) for s, e in spans]
+        for r, e, n in zip(row.tolist(), (place[hit] + 1 - ptr[row]).tolist(), longest[hit].tolist()):
+            spans = found.setdefault(r, [])
+            s = e - n
+            while spans and s <= spans[-1][1]:
+                s = min(s, spans.pop()[0])
+            spans.append([s, e])
+        for r, spans in found.items():
+            base, zero = int(ptr[r]), int(off[r])
+            found[r] = [(s, e, int(starts[base + s]) - zero, int(ends[base + e - 1]) - zero) for s, e in spans]
         return found, words
 
 
-def item_texts(benchmark: DataFrame, most_bytes: int = 256 << 20) -> list[str]:
-    """The distinct test items; they are checked to fit the driver and a task."""
+def item_texts(benchmark: DataFrame, most_bytes: int = 64 << 20) -> list[str]:
+    """The distinct test items; they are checked to fit the driver."""
     texts = benchmark.select(F.col("text").cast("string").alias("text")).where("text IS NOT NULL").distinct()
     size = texts.agg(F.sum(F.octet_length("text"))).first()[0] or 0
     if size > most_bytes:
@@ -189,9 +261,11 @@ def _cut(raw: bytes, spans: list[tuple[int, int, int, int]]) -> bytes:
     return b"".join([*out, raw[at:]])
 
 
-def _scan(texts: list[str], id_at: int | None, text_at: int, count_at: int | None, limits: tuple, doc_coverage: float, report: bool):
+def _scan(spark: SparkSession, texts: list[str], id_at: int | None, text_at: int, count_at: int | None, limits: tuple, doc_coverage: float, report: bool):
+    built = spark.sparkContext.broadcast(Leaks(texts, *limits))
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        leaks = Leaks(texts, *limits)
+        leaks = built.value
         for batch in batches:
             data, off = K.text_buffers(batch.column(text_at))
             rows, cleaned, facts = [], [], []
@@ -251,7 +325,7 @@ def leaks(docs: DataFrame, benchmark: DataFrame, min_words: int = 10, least_word
     """
     texts = item_texts(benchmark)
     return docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(
-        _scan(texts, 0, 1, None, (min_words, least_words, item_coverage), doc_coverage, True),
+        _scan(docs.sparkSession, texts, 0, 1, None, (min_words, least_words, item_coverage), doc_coverage, True),
         f"doc_id long, n_words long, removed_words long, spans {SPANS}, dropped boolean, clean_text string",
     )
 
@@ -264,7 +338,7 @@ def remove_leaks(docs: DataFrame, benchmark: DataFrame, min_words: int = 10, lea
     names = docs.columns
     texts = item_texts(benchmark)
     return docs.mapInArrow(
-        _scan(texts, None, names.index("text"), names.index("n_chars") if "n_chars" in names else None, (min_words, least_words, item_coverage), doc_coverage, False), docs.schema
+        _scan(docs.sparkSession, texts, None, names.index("text"), names.index("n_chars") if "n_chars" in names else None, (min_words, least_words, item_coverage), doc_coverage, False), docs.schema
     )
 
 

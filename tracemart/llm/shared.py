@@ -4,16 +4,20 @@ from __future__ import annotations
 
 import tempfile
 import uuid
+from collections.abc import Iterable
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 _own: dict[str, str] = {}
+_tables: list[str] = []
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The session's spark.checkpoint.dir; a temporary folder where it is unset, as in tests."""
+    """The session's spark.checkpoint.dir; where it is unset, a temporary folder of a local master, as in tests."""
     found = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
+    if not found and not spark.sparkContext.master.startswith("local"):
+        raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
     return found or _own.setdefault("dir", "file://" + tempfile.mkdtemp(prefix="shared-"))
 
 
@@ -25,13 +29,27 @@ def written(df: DataFrame, name: str) -> DataFrame:
 def write_table(df: DataFrame, name: str) -> str:
     path = f"{shared_dir(df.sparkSession)}/{name}-{uuid.uuid4().hex}"
     df.write.parquet(path)
+    _tables.append(path)
     return path
 
 
+def tables() -> list[str]:
+    """The tables written and not dropped since, oldest first."""
+    return list(_tables)
+
+
 def drop_table(spark: SparkSession, path: str) -> None:
     jvm = spark.sparkContext._jvm
     p = jvm.org.apache.hadoop.fs.Path(path)
     p.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(p, True)
+    if path in _tables:
+        _tables.remove(path)
+
+
+def drop_tables(spark: SparkSession, paths: Iterable[str] | None = None) -> None:
+    """Drops the given tables, else all: what was read from them and not yet computed is lost."""
+    for path in tables() if paths is None else list(paths):
+        drop_table(spark, path)
 
 
 def components(edges: DataFrame, name: str, most_rounds: int = 60) -> DataFrame:
