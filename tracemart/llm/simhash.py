@@ -149,25 +149,38 @@ def bucket_edges(key: np.ndarray, head: np.ndarray, hi: np.ndarray, lo: np.ndarr
     return forest(np.concatenate(us), np.concatenate(vs))
 
 
-def _match(max_bits: int):
-    """Signatures stand for themselves in the shuffle; edges come out as pairs of signatures."""
+def _edges_of(key: np.ndarray, hi: np.ndarray, lo: np.ndarray, max_bits: int) -> pa.RecordBatch:
+    order = np.lexsort((lo, hi))
+    fresh = np.r_[False, (hi[order][1:] != hi[order][:-1]) | (lo[order][1:] != lo[order][:-1])]
+    number = np.empty(len(key), np.int64)
+    number[order] = np.cumsum(fresh)
+    first = order[np.r_[0, np.flatnonzero(fresh)]]
+    u, v = bucket_edges(key, number, hi.view(np.uint64), lo.view(np.uint64), max_bits)
+    return pa.RecordBatch.from_arrays([pa.array(x) for x in (hi[first[u]], lo[first[u]], hi[first[v]], lo[first[v]])], ["hi", "lo", "hi2", "lo2"])
+
+
+def _match(max_bits: int, hold: int = 1 << 20):
+    """Signatures stand for themselves in the shuffle; edges come out as pairs of signatures.
+
+    Rows come sorted by key, so about `hold` rows, or one key's, are in memory.
+    """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held = [[], [], []]
+        held: list[tuple[np.ndarray, ...]] = []
+        rows, most = 0, hold
         for batch in batches:
-            for k in range(3):
-                held[k].append(batch.column(k).to_numpy(zero_copy_only=False))
-        if not held[0]:
-            return
-        key, hi, lo = (np.concatenate(x) for x in held)
-        del held
-        order = np.lexsort((lo, hi))
-        fresh = np.r_[False, (hi[order][1:] != hi[order][:-1]) | (lo[order][1:] != lo[order][:-1])]
-        number = np.empty(len(key), np.int64)
-        number[order] = np.cumsum(fresh)
-        first = order[np.r_[0, np.flatnonzero(fresh)]]
-        u, v = bucket_edges(key, number, hi.view(np.uint64), lo.view(np.uint64), max_bits)
-        yield pa.RecordBatch.from_arrays([pa.array(x) for x in (hi[first[u]], lo[first[u]], hi[first[v]], lo[first[v]])], ["hi", "lo", "hi2", "lo2"])
+            held.append(tuple(batch.column(k).to_numpy(zero_copy_only=False) for k in range(3)))
+            rows += batch.num_rows
+            if rows < most:
+                continue
+            key, hi, lo = (np.concatenate(x) for x in zip(*held))
+            cut = int(np.searchsorted(key, key[-1]))  # the last key may go on
+            if cut:
+                yield _edges_of(key[:cut], hi[:cut], lo[:cut], max_bits)
+            held, rows = [(key[cut:], hi[cut:], lo[cut:])], len(key) - cut
+            most = max(hold, 2 * rows)
+        if rows:
+            yield _edges_of(*(np.concatenate(x) for x in zip(*held)), max_bits)
 
     return run
 
@@ -184,7 +197,7 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     ids = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text")).where("doc_id IS NOT NULL")
     sigs = written(ids.mapInArrow(_sign, "doc_id long, hi long, lo long"), "simhash-signatures")
     heads = sigs.groupBy("hi", "lo").agg(F.min("doc_id").alias("head"))
-    met = heads.select("hi", "lo").mapInArrow(_variants(segments), "key long, hi long, lo long").repartition("key").mapInArrow(_match(max_bits), "hi long, lo long, hi2 long, lo2 long").distinct()
+    met = heads.select("hi", "lo").mapInArrow(_variants(segments), "key long, hi long, lo long").repartition("key").sortWithinPartitions("key").mapInArrow(_match(max_bits), "hi long, lo long, hi2 long, lo2 long").distinct()
     other = heads.select(F.col("hi").alias("hi2"), F.col("lo").alias("lo2"), F.col("head").alias("v"))
     edges = met.join(heads, ["hi", "lo"]).select(F.col("head").alias("u"), "hi2", "lo2").join(other, ["hi2", "lo2"]).select("u", "v")
     roots = components(edges, "simhash-groups")
