@@ -150,6 +150,20 @@ def test_embeddings_in_hundreds_of_cells_lose_no_pair(spark):
     assert got == want
 
 
+def test_equal_vectors_are_compared_once(spark, monkeypatch):
+    rng = np.random.default_rng(13)
+    x = rng.normal(size=(300, 8)).astype(np.float32)
+    rows = [(i, x[i % 300].tolist()) for i in range(1500)] + [(5000 + i, [0.0] * 8) for i in range(2)] + [(6000 + i, [float("inf")] * 8) for i in range(2)]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<float>")
+    seen = []
+    real = embedding.fit
+    monkeypatch.setattr(embedding, "fit", lambda v, dim, n, *rest: seen.append((n, v.count())) or real(v, dim, n, *rest))
+    got = {r.vec_id: (r.group_id, r.keep) for r in embedding.near_duplicates(df, least=0.9999, cell_size=10).collect()}
+    assert seen == [(300, 300)]
+    assert all(got[i] == (i % 300, i < 300) for i in range(1500))
+    assert all(got[i] == (i, True) for i in (5000, 5001, 6000, 6001))
+
+
 # ---------------------------------------------------------------- chat
 def test_chat_equals_sql(spark):
     rows = [(i % 50, t, ["user", "assistant", None][(i + t) % 3], "é text " * (i % 4) if i % 5 else None) for i in range(120) for t in range(i % 4 + 1)] + [(None, 0, "user", "lost"), (None, None, "system", ""), (7, None, "system", "x" * 200_000), (8, 1, "user", "same"), (8, 1, "user", "same")]
