@@ -81,7 +81,7 @@ def test_tokens_equal_the_library(spark, docs, corpus, empty, tmp_path):
     extra = ["  two  spaces", "\n\nlines\n \n end ", "tab\tand\r\nreturn", "don't we'll", "é ü 漢字 emoji 😀 ok", " lead", "trail ", "a b", "x" * 3000, "12 345", " wide "]
     rows = docs.select("doc_id", "text").union(spark.createDataFrame([(200 + i, t) for i, t in enumerate(extra)], "doc_id long, text string"))
     table = wavelet.shards(rows.withColumn("shard", F.lit(1)), shard_tokens=5000)
-    enc, seen = wavelet.encoder(wavelet.VOCABULARY), []
+    enc, seen = wavelet.encoder(wavelet.vocabulary()), []
     texts = {r.doc_id: r.text or "" for r in rows.collect()}
     for r in table.collect():
         f = wavelet.WaveletFile(r.file)
@@ -90,7 +90,7 @@ def test_tokens_equal_the_library(spark, docs, corpus, empty, tmp_path):
         ends = [*f.doc_starts[1:], f.n]
         for d, a, b in zip(r.doc_ids, f.doc_starts, ends):
             seen.append(d)
-            assert all_ids[a:b].tolist() == [*enc.encode_ordinary(texts[d]), wavelet.END]
+            assert all_ids[a:b].tolist() == [*enc.encode_ordinary(texts[d]), enc.n_vocab]
     assert len(seen) == rows.count()
     assert wavelet.shards(empty).count() == 0
     made = wavelet.write_files(table, str(tmp_path)).collect()
@@ -104,12 +104,30 @@ def test_tokenizer_cache_may_be_small(corpus):
 
     texts = [t for _, t in sorted(corpus[1].items())][:30]
     data, off = K.text_buffers(pa.array(texts))
-    big, small = wavelet.Tokenizer(), wavelet.Tokenizer(most_cached=50)
+    big, small = wavelet.Tokenizer(wavelet.vocabulary()), wavelet.Tokenizer(wavelet.vocabulary(), most_cached=50)
     for _ in range(2):
         a, b = big.encode(data, off), small.encode(data, off)
         assert (a[0] == b[0]).all() and (a[1] == b[1]).all()
 
 
+def test_large_vocabularies(spark, docs, tmp_path):
+    import base64
+
+    path = tmp_path / "large.ranks"
+    words = [bytes([b]) for b in range(256)] + [b"~%d" % i for i in range(70_000)]
+    path.write_bytes(b"\n".join(base64.b64encode(w) + b" %d" % i for i, w in enumerate(words)))
+    few = docs.where("doc_id < 20")
+    r = wavelet.shards(few.union(few), str(path)).collect()
+    files = [wavelet.WaveletFile(x.file) for x in r]
+    assert all(f.bits == 17 for f in files) and sum(f.count(len(words)) for f in files) == sum(x.n_docs for x in r) == 40
+    texts = {x.doc_id: x.text for x in few.collect()}
+    assert bytes(files[0].document(0)[:-1].astype(np.uint8)).decode() == texts[files[0].doc_ids[0]] and files[0].document(0)[-1] == len(words)
+    ids = np.array([70_000, 3, 70_000], np.uint32)
+    assert (wavelet.WaveletFile(wavelet.build(ids, np.array([7]), np.array([0]), 17)).tokens() == ids).all()
+    with pytest.raises(ValueError, match="more than 16 bits"):
+        wavelet.build(ids, np.array([7]), np.array([0]))
+
+
 # ---------------------------------------------------------------- embeddings
 def test_embedding_recall_against_all_pairs(spark):
     rng = np.random.default_rng(9)

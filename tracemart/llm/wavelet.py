@@ -30,21 +30,25 @@ from . import kernels as K
 
 MAGIC = b"WVMX0001"
 BLOCK = 1 << 17
-#: A byte-level BPE vocabulary as ranks, read where the tasks run.
-VOCABULARY = os.environ.get("BPE_RANKS", "/opt/tokenizers/byte_bpe_50k.tiktoken")
-END = 50256
+#: A byte-level BPE vocabulary as ranks, read on the driver; another one is a parameter of shards().
+VOCABULARY = "/opt/tokenizers/byte_bpe_50k.tiktoken"
 _PATTERN = r"""'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"""
 _SPACE = np.zeros(256, bool)
 _SPACE[[9, 10, 11, 12, 13, 32]] = True
 
 
 # ---------------------------------------------------------------- tokens
+def vocabulary(path: str = VOCABULARY) -> bytes:
+    """The vocabulary file's bytes, which go to the tasks with the plan: no worker needs the file."""
+    with open(path, "rb") as f:
+        return f.read()
+
+
 @lru_cache(maxsize=2)
-def encoder(path: str):
+def encoder(ranks_file: bytes):
     import tiktoken
 
-    with open(path, "rb") as f:
-        ranks = {base64.b64decode(a): int(b) for a, b in map(bytes.split, f)}
+    ranks = {base64.b64decode(a): int(b) for a, b in (line.split() for line in ranks_file.splitlines() if line.strip())}
     return tiktoken.Encoding("public", pat_str=_PATTERN, mergeable_ranks=ranks, special_tokens={})
 
 
@@ -55,8 +59,11 @@ class Tokenizer:
     space: no pre-token crosses that place, so the pieces' ids can be put together.
     """
 
-    def __init__(self, path: str = VOCABULARY, most_cached: int = 1 << 19):
-        self.encoding = encoder(path)
+    def __init__(self, ranks_file: bytes, most_cached: int = 1 << 19):
+        self.encoding = encoder(ranks_file)
+        self.end = self.encoding.n_vocab  # end of text is the id after the last
+        self.bits = max(16, self.end.bit_length())
+        self.type = np.uint16 if self.bits == 16 else np.uint32
         self.width = np.zeros(self.encoding.n_vocab, np.int64)
         for token, rank in self.encoding._mergeable_ranks.items():
             self.width[rank] = len(token)
@@ -68,7 +75,7 @@ class Tokenizer:
         self.known = np.zeros(0, np.uint64)  # sorted hashes of pieces
         self.at = np.zeros(0, np.int64)  # their ids are flat[at : at + n]
         self.n = np.zeros(0, np.int64)
-        self.flat = np.zeros(0, np.uint16)
+        self.flat = np.zeros(0, self.type)
 
     def _learn(self, hashes: np.ndarray, data: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> None:
         """Encodes new pieces, the plain ones in one call; ids are told apart by their widths in bytes."""
@@ -85,10 +92,10 @@ class Tokenizer:
             tokens = np.array(self.encoding.encode_ordinary(joined.tobytes().decode("utf-8")), np.int64)
             cut = np.searchsorted(np.cumsum(self.width[tokens]), total, "left") + 1
             at[:fast], count[:fast] = have + np.r_[0, cut[:-1]], np.diff(cut, prepend=0)
-            flat.append(tokens.astype(np.uint16))
+            flat.append(tokens.astype(self.type))
             have += len(tokens)
         for k in range(fast, len(s)):
-            ids = np.array(self.encoding.encode_ordinary(data[s[k] : s[k] + n[k]].tobytes().decode("utf-8")), np.uint16)
+            ids = np.array(self.encoding.encode_ordinary(data[s[k] : s[k] + n[k]].tobytes().decode("utf-8")), self.type)
             at[k], count[k] = have, len(ids)
             flat.append(ids)
             have += len(ids)
@@ -99,11 +106,11 @@ class Tokenizer:
         self.known, self.at, self.n = np.insert(self.known, place, h[sort]), np.insert(self.at, place, at[sort]), np.insert(self.n, place, count[sort])
 
     def encode(self, data: np.ndarray, off: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        """Ids of all rows, each row closed with END, and rows + 1 offsets."""
+        """Ids of all rows, each row closed with the end-of-text id, and rows + 1 offsets."""
         rows = len(off) - 1
         size = np.diff(off)
         if not len(data):
-            return np.full(rows, END, np.uint16), np.arange(rows + 1)
+            return np.full(rows, self.end, self.type), np.arange(rows + 1)
         space = _SPACE[data]
         cut = np.zeros(len(data), bool)
         cut[1:-1] = space[1:-1] & ~space[:-2] & ~space[2:]
@@ -129,8 +136,8 @@ class Tokenizer:
         total = np.r_[0, np.cumsum(n)]
         per_row = total[ptr[1:]] - total[ptr[:-1]]
         out_off = np.r_[0, np.cumsum(per_row + 1)]
-        out = np.empty(out_off[-1], np.uint16)
-        out[out_off[1:] - 1] = END
+        out = np.empty(out_off[-1], self.type)
+        out[out_off[1:] - 1] = self.end
         body = np.ones(len(out), bool)
         body[out_off[1:] - 1] = False
         out[body] = self.flat[np.repeat(at - total[:-1], n) + np.arange(total[-1])]
@@ -142,11 +149,14 @@ def build(ids: np.ndarray, doc_ids: np.ndarray, doc_starts: np.ndarray, bits: in
     """The compressed file of one shard; doc_starts are the documents' first positions."""
     pack = zstandard.ZstdCompressor(level=1)
     n = len(ids)
+    if n and int(ids.max()) >> bits:
+        raise ValueError(f"an id needs more than {bits} bits")
+    kind = np.uint16 if bits <= 16 else np.uint32
     blocks_each = (n + BLOCK - 1) // BLOCK
     zeros, ranks, sizes, blocks = [], [], [], []
-    cur = np.ascontiguousarray(ids, np.uint16)
+    cur = np.ascontiguousarray(ids, kind)
     for level in range(bits - 1, -1, -1):
-        bit = (cur >> np.uint16(level)).astype(bool) if level == bits - 1 else (cur & np.uint16(1 << level)) != 0
+        bit = (cur & kind(1 << level)) != 0
         packed = np.packbits(bit, bitorder="little")
         ones = np.bitwise_count(np.pad(packed, (0, -len(packed) % (BLOCK // 8))).reshape(blocks_each, BLOCK // 8)).sum(axis=1, dtype=np.int64) if n else np.zeros(0, np.int64)
         ranks.append(np.r_[0, np.cumsum(ones)][:-1] if n else ones)
@@ -257,36 +267,37 @@ class WaveletFile:
         for p in range(self.bits):
             bits = [self._block(p * self.each + b) for b in range(self.each)]
             planes.append(np.unpackbits(np.concatenate(bits), bitorder="little")[: self.n].astype(bool) if bits else np.zeros(0, bool))
-        value = np.zeros(self.n, np.uint16)
+        kind = np.uint16 if self.bits <= 16 else np.uint32
+        value = np.zeros(self.n, kind)
         for p in range(self.bits - 1, -1, -1):
             on = planes[p]
-            up = np.empty(self.n, np.uint16)
+            up = np.empty(self.n, kind)
             z = self.zeros[p]
-            up[~on], up[on] = value[:z], value[z:] | np.uint16(1 << (self.bits - 1 - p))
+            up[~on], up[on] = value[:z], value[z:] | kind(1 << (self.bits - 1 - p))
             value = up
         return value
 
     def document(self, k: int) -> np.ndarray:
         stop = self.doc_starts[k + 1] if k + 1 < len(self.doc_starts) else self.n
-        return np.array([self.access(i) for i in range(int(self.doc_starts[k]), int(stop))], np.uint16)
+        return np.array([self.access(i) for i in range(int(self.doc_starts[k]), int(stop))], np.uint16 if self.bits <= 16 else np.uint32)
 
 
 # ---------------------------------------------------------------- Spark
 SCHEMA = "shard string, n_docs long, n_tokens long, doc_ids array<long>, n_bytes long, file binary"
 
 
-def _shards(path: str, shard_tokens: int):
+def _shards(ranks_file: bytes, shard_tokens: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         from pyspark import TaskContext
 
-        part, serial, tok = TaskContext.get().partitionId(), 0, Tokenizer(path)
+        part, serial, tok = TaskContext.get().partitionId(), 0, Tokenizer(ranks_file)
         ids, sizes, docs, held = [], [], [], 0
 
         def flush() -> pa.RecordBatch:
             nonlocal ids, sizes, docs, held, serial
             n = np.concatenate(sizes)
             keys = pa.concat_arrays(docs)
-            blob = build(np.concatenate(ids), keys.fill_null(-1).to_numpy(zero_copy_only=False), np.cumsum(n) - n)
+            blob = build(np.concatenate(ids), keys.fill_null(-1).to_numpy(zero_copy_only=False), np.cumsum(n) - n, tok.bits)
             name = f"{part:06d}-{serial:04d}"
             out = pa.RecordBatch.from_arrays(
                 [pa.array([name]), pa.array([len(keys)], pa.int64()), pa.array([int(n.sum())], pa.int64()), pa.ListArray.from_arrays([0, len(keys)], keys), pa.array([len(blob)], pa.int64()), pa.array([blob], pa.binary())],
@@ -317,9 +328,10 @@ def shards(docs: DataFrame, path: str = VOCABULARY, shard_tokens: int = 4 << 20)
 
     A shard holds whole documents of one input split, in order; a retried task makes
     the same ones.  Null and empty texts are documents of the end-of-text id alone; a
-    null doc_id is null in doc_ids and -1 in the file.  An empty table gives no shard.
+    null doc_id is null in doc_ids and -1 in the file; repeated rows are documents each.
+    Ids take 16 bits, or as many as the vocabulary at `path` needs.  An empty table gives no shard.
     """
-    return docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(_shards(path, shard_tokens), SCHEMA)
+    return docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(_shards(vocabulary(path), shard_tokens), SCHEMA)
 
 
 def write_files(table: DataFrame, folder: str) -> DataFrame:
