@@ -8,6 +8,8 @@ from pyspark.sql import functions as F
 from tracemart.llm import kernels as K
 from tracemart.llm import language, quality, sample, secrets
 
+from fixtures_llm import prose
+
 
 @pytest.fixture(scope="module")
 def given(spark, data):
@@ -110,6 +112,89 @@ def test_secrets_held_out(spark, given, docs, empty):
     assert secrets.scan(empty, model).count() == 0 and secrets.scan(docs, secrets.fit(empty)).count() == 0
 
 
+def reviewed_texts(spark, first, n, seed):
+    """Texts with a 40-digit number each, a secret after `token =` or `key:` and a checksum after `commit` or in a path; all are a scanner's findings."""
+    rng = np.random.default_rng(seed)
+    rows, findings = [], []
+    for i in range(first, first + n):
+        digits = "".join(rng.choice(list("0123456789abcdef"), 40))
+        secret = int(rng.integers(0, 2))
+        lead = (['token = "', "key: "] if secret else ["commit ", "see build/out/"])[int(rng.integers(0, 2))]
+        before = f"{prose(rng, 12)} é {lead}"
+        rows.append((i, before + digits + ('" ' if lead.endswith('"') else " ") + prose(rng, 8)))
+        start = len(before.encode()) - (len("build/out/") if lead.endswith("/") else 0)
+        findings.append((i, start, len(before.encode()) + 40, secret))
+    return spark.createDataFrame(rows, "doc_id long, text string"), findings
+
+
+def test_secrets_learn_a_scanners_false_positives(spark):
+    schema = "doc_id long, first_byte long, past_byte long, verdict int"
+    docs, findings = reviewed_texts(spark, 0, 400, 1)
+    test, truth = reviewed_texts(spark, 1000, 200, 2)
+    odd = [(None, 1, 2, 1), (0, None, 2, 1), (1, 1, 2, None), (2, 1, 2, 7), (99_999, 0, 9, 1), findings[3], findings[3]]
+    model = secrets.fit(docs, findings=spark.createDataFrame(findings + odd, schema))
+    got = {(r.doc_id, r.first_byte, r.past_byte) for r in secrets.scan(test, model).collect()}
+    secret = {f[:3] for f in truth if f[3]}
+    before = len(secret) / len(truth)  # the scanner's own precision
+    after = len(got & secret) / len(got)
+    assert before < 0.6 and after > 0.97 and len(got & secret) > 0.97 * len(secret)
+    assert secrets.scan(test, secrets.fit(docs, findings=spark.createDataFrame([], schema))).count() == 0
+    few = secrets.fit(docs, sample_docs=5, findings=spark.createDataFrame(findings, schema))
+    assert set(few) == set(model)
+
+
+def test_secret_features_and_votes_equal_plain_ones():
+    texts = ['of the key = "aB3_xY7/0.9+qWe=rt" and the end', "http://host.example/some/path-of-words/x1 then", "a" * 40 + " b", None, ""]
+    data, off = K.text_buffers(pa.array(texts, pa.string()))
+    rng = np.random.default_rng(4)
+    model = {"pairs": rng.normal(size=(256, 256)), "fragments": rng.random(1 << 20) < 0.5, "before": rng.normal(size=1 << 16), "after": rng.normal(size=1 << 16)}
+    c = secrets.Candidates(data, off)
+    x = secrets.matrix(c, model)
+    kind = lambda b: 1 if 97 <= b <= 122 else 2 if 65 <= b <= 90 else 3 if 48 <= b <= 57 else 0
+    assert [c.data[a:b].tobytes() for a, b in zip(c.s, c.e)] == [b"aB3_xY7/0.9+qWe=rt", b"//host.example/some/path-of-words/x1", b"a" * 40]
+    for k, (a, b) in enumerate(zip(c.s, c.e)):
+        raw = data[a:b].tobytes()
+        low, n = raw.lower(), len(raw)
+        known = [bool(model["fragments"][secrets._buckets(K.mix(np.array([int.from_bytes(low[i : i + 4], "little")], np.uint64)), 20)[0]]) for i in range(n - 3)]
+        covered = sum(any(known[max(0, i - 3) : i + 1]) for i in range(n))
+        share = [raw.lower().count(v) / n for v in set(low)]
+        want = {
+            "length": n,
+            "class_changes": sum(kind(p) != kind(q) for p, q in zip(raw, raw[1:])) / n,
+            "pair_score": sum(model["pairs"][p, q] for p, q in zip(low, low[1:])) / n,
+            "dictionary": covered / n,
+            "digits": sum(kind(p) == 3 for p in raw) / n,
+            "upper": sum(kind(p) == 2 for p in raw) / n,
+            "entropy": -sum(p * np.log2(p) for p in share),
+            "path": sum(p in b"/." for p in raw) / n,
+            "quoted": float(k == 0),
+            "assigned": float(k in (0, 1)),
+        }
+        for name, value in want.items():
+            assert abs(x[k, secrets.NAMES.index(name)] - value) < 1e-9, name
+    y = (x[:, 0] > 30).astype(float)
+    big, label = np.tile(x, (20, 1)) + rng.normal(size=(60, x.shape[1])) * 0.1, np.tile(y, 20)
+    forest = [secrets.grow(big, label, rng, 4) for _ in range(5)]
+
+    def walk(tree, row):
+        at = 0
+        while tree[at][0] >= 0:
+            at = tree[at][2] if row[tree[at][0]] <= tree[at][1] else tree[at][3]
+        return tree[at][4]
+
+    assert np.allclose(secrets.vote(forest, big), [np.mean([walk(t, r) for t in forest]) for r in big])
+
+
+def test_repeated_rows_are_judged_alike(spark, given):
+    docs, labels = given[0].limit(60), given[1]
+    net, model = language.fit(given[0], 20), quality.fit(given[0], labels, 100)
+    once = sorted(map(tuple, language.identify(docs, net).collect()))
+    assert sorted(map(tuple, language.identify(docs.union(docs), net).collect())) == sorted(once * 2)
+    both = quality.classify(docs.union(docs), labels, model).collect()
+    assert len(both) == 120 and len({r.doc_id for r in both}) == 60
+    assert all(len({(r.probability, r.keep) for r in both if r.doc_id == i}) == 1 for i in {r.doc_id for r in both})
+
+
 def test_every_label_has_its_sample(spark):
     rows = [(i, f"l{i % 70:02}") for i in range(210)]
     of = sample.chosen_ids(spark.createDataFrame(rows, "doc_id long, lang string"), F.col("lang"), 2)

@@ -4,8 +4,10 @@ A candidate is a run of at least `LEAST` bytes of letters, digits and _/+=.- .
 forest judges its length, its character transitions (class changes, and how usual its
 byte pairs are in prose), how much of it a dictionary of prose fragments covers, how
 much it looks like a path, and the words beside it.  Dictionary, pair table, word
-scores and trees are learned from labelled findings on a bounded sample of documents;
-`label_findings` labels them by known formats where no reviewed labels are given.
+scores and trees are learned from labelled findings on a bounded sample of documents:
+a scanner's findings with a reviewer's verdict each, so that the forest learns which of
+them are false.  Where none are given, every candidate counts as a finding, and
+`label_findings` gives the verdict by known formats.
 """
 
 from __future__ import annotations
@@ -19,7 +21,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import kernels as K
-from .sample import labelled_texts
+from .sample import chosen_ids, labelled_texts, texts_of
 
 LEAST = 16
 NAMES = ("length", "class_changes", "pair_score", "dictionary", "digits", "upper", "entropy", "path", "word_before", "word_after", "quoted", "assigned")
@@ -151,8 +153,21 @@ def vote(forest: list[list[tuple]], x: np.ndarray) -> np.ndarray:
     return out / max(1, len(forest))
 
 
-def train(texts: list[str], label: Callable[[bytes], int] = label_findings, trees: int = 30, depth: int = 7, seed: int = 3) -> dict:
-    """Learns tables and trees from the labelled candidates of some texts."""
+def verdicts_of(c: Candidates, off: np.ndarray, reviewed: list[list[tuple[int, int, int]]]) -> np.ndarray:
+    """Per candidate the verdict of the findings (first byte, past the last, verdict) of its text that overlap it: 1, 0, or -1 without one."""
+    out = np.full(len(c.s), -1.0)
+    for k, (row, a, b) in enumerate(zip(c.row.tolist(), c.s.tolist(), c.e.tolist())):
+        hit = [v for s, e, v in reviewed[row] if s + off[row] < b and e + off[row] > a]
+        if hit:
+            out[k] = max(hit)
+    return out
+
+
+def train(texts: list[str], label: Callable[[bytes], int] = label_findings, trees: int = 30, depth: int = 7, seed: int = 3, reviewed: list[list[tuple[int, int, int]]] | None = None) -> dict:
+    """Learns tables and trees from the labelled candidates of some texts.
+
+    reviewed: each text's findings as (first byte, past the last, 1 or 0); candidates without one teach the trees nothing.
+    """
     data, off = K.text_buffers(pa.array(texts, pa.string()))
     c = Candidates(data, off)
     count = np.ones((256, 256))
@@ -163,7 +178,7 @@ def train(texts: list[str], label: Callable[[bytes], int] = label_findings, tree
     model: dict = {"pairs": np.log(count / count.sum(axis=1, keepdims=True)), "before": np.zeros(1 << 16), "after": np.zeros(1 << 16), "fragments": np.zeros(1 << 20, bool), "forest": []}
     if not len(c.s):
         return model
-    y = np.array([label(c.data[a:b].tobytes()) for a, b in zip(c.s, c.e)], float)
+    y = np.array([label(c.data[a:b].tobytes()) for a, b in zip(c.s, c.e)], float) if reviewed is None else verdicts_of(c, off, reviewed)
     # the dictionary is of prose only: what isn't a finding
     rest = np.ones(len(data), bool)
     for a, b in zip(c.s[y == 1], c.e[y == 1]):
@@ -174,14 +189,16 @@ def train(texts: list[str], label: Callable[[bytes], int] = label_findings, tree
         if len(prose) > 3:
             times += np.bincount(_buckets(K.mix(prose[:-3] | prose[1:-2] << np.uint64(8) | prose[2:-1] << np.uint64(16) | prose[3:] << np.uint64(24)), 20), minlength=1 << 20)
     model["fragments"] = times >= 5
+    judged = y >= 0
+    y = y[judged]
     rate = (y.sum() + 1) / (len(y) + 2)
     for name in ("before", "after"):
-        b = getattr(c, name)
+        b = getattr(c, name)[judged]
         n, s = np.bincount(b, minlength=1 << 16), np.bincount(b, y, 1 << 16)
         p = (s + 4 * rate) / (n + 4)
         model[name] = np.where(n >= 3, np.log(p / (1 - p)) - np.log(rate / (1 - rate)), 0.0)
     if len(set(y)) == 2:
-        x, rng = matrix(c, model), np.random.default_rng(seed)
+        x, rng = matrix(c, model)[judged], np.random.default_rng(seed)
         model["forest"] = [grow(x, y, rng, depth) for _ in range(trees)]
     return model
 
@@ -208,9 +225,24 @@ def _scan(model: dict, least: float):
     return run
 
 
-def fit(docs: DataFrame, sample_docs: int = 4000) -> dict:
-    """Trains on at most `sample_docs` documents."""
-    return train([t for _, t, _ in labelled_texts(docs, F.lit(0), sample_docs)])
+def fit(docs: DataFrame, sample_docs: int = 4000, findings: DataFrame | None = None) -> dict:
+    """Trains on at most `sample_docs` documents.
+
+    findings: (doc_id, first_byte, past_byte, verdict), bytes as scan() counts them, verdict 1 for a
+    secret and 0 for a false positive; rows with a null don't count.  The sample is then of
+    documents with findings.  Of several verdicts on a place the secret counts.
+    """
+    if findings is None:
+        return train([t for _, t, _ in labelled_texts(docs, F.lit(0), sample_docs)])
+    known = findings.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("first_byte").cast("long").alias("a"), F.col("past_byte").cast("long").alias("b"), F.col("verdict").cast("int").alias("y")).where("doc_id IS NOT NULL AND a IS NOT NULL AND b IS NOT NULL AND y IN (0, 1)")
+    of = chosen_ids(known, F.lit(0), sample_docs)
+    texts: dict[int, str] = {}
+    for r in sorted(texts_of(docs, of).collect() if of else [], key=lambda r: (r["doc_id"], r["text"])):
+        texts.setdefault(r["doc_id"], r["text"])
+    reviewed: dict[int, list[tuple[int, int, int]]] = {i: [] for i in sorted(texts)}
+    for r in known.where(F.col("doc_id").isin(list(texts))).distinct().collect() if texts else []:
+        reviewed[r["doc_id"]].append((r["a"], r["b"], r["y"]))
+    return train([texts[i] for i in reviewed], reviewed=list(reviewed.values()))
 
 
 def scan(docs: DataFrame, model: dict, least: float = 0.5) -> DataFrame:
