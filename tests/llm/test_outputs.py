@@ -219,3 +219,37 @@ def test_pipeline_stages(spark, data):
     kept = sorted(r[0] for r in docs.select("doc_id").collect())
     assert sorted(d for r in last for d in r.doc_ids) == kept
     assert sorted(d for r in corpus_pipeline.run(spark, data).collect() for d in r.doc_ids) == kept
+
+
+def test_pipeline_on_odd_tables(spark, data, docs, tmp_path):
+    import os
+
+    import corpus_pipeline
+    from tracemart.llm import shared
+
+    more = docs.union(docs.where("doc_id IN (1, 90)")).withColumn("kept_id", F.lit(1)).withColumn("head", F.lit("x")).withColumn("__cut", F.lit(2)).withColumn("spans", F.lit(3))
+    more.write.parquet(f"{tmp_path}/a/documents.parquet")
+    more.limit(0).write.parquet(f"{tmp_path}/none/documents.parquet")
+    for d in ("a", "none"):
+        spark.createDataFrame([(1, None), (2, "")], "item_id long, text string").write.parquet(f"{tmp_path}/{d}/benchmark.parquet")
+    before = set(shared.tables())
+    out = corpus_pipeline.run(spark, f"{tmp_path}/a").collect()
+    ids = [i for r in out for i in r.doc_ids]
+    assert not {90, 91, 92, 40, 41} & set(ids) and {i for i in ids if i is not None} <= set(range(44)) | {44, 45}
+    left = [t for t in shared.tables() if t not in before]
+    assert len(left) == 1 and "pipeline-mixed" in left[0]  # what the result is read from
+    assert corpus_pipeline.run(spark, f"{tmp_path}/none").count() == 0
+    shared.drop_tables(spark, [t for t in shared.tables() if t not in before])
+    assert not os.path.exists(left[0].removeprefix("file://"))
+
+
+def test_a_shared_folder_is_needed_on_a_cluster():
+    from types import SimpleNamespace
+
+    from tracemart.llm import shared
+
+    context = SimpleNamespace(master="spark://host:7077", getCheckpointDir=lambda: None)
+    session = lambda value: SimpleNamespace(conf=SimpleNamespace(get=lambda k, d=None: value), sparkContext=context)
+    with pytest.raises(ValueError, match="spark.checkpoint.dir"):
+        shared.shared_dir(session(None))
+    assert shared.shared_dir(session("hdfs:///x")) == "hdfs:///x"

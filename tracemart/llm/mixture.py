@@ -145,14 +145,17 @@ def mix(docs: DataFrame, targets: Targets | None = None) -> DataFrame:
     """The selected rows of docs with their columns, each as often as epochs take it; texts stay where they are."""
     targets = targets or Targets()
     members = written(docs.select(docs["doc_id"].cast("long").alias("doc_id"), *(c.alias(n) for n, c in _leaf(docs).items()), _tokens(docs).alias("n_tokens")).where("n_tokens > 0"), "mixture-members")
-    cut = cutoffs(members, targets).select(*(F.col(c).alias(f"__{c}") for c in LEVELS), F.struct("epochs", "rest", "key", "last_id").alias("__cut"))
-    on = [F.col(f"__{n}") == c for n, c in _leaf(docs).items()]
-    key = _order_key(targets, F.col("__cut.epochs"), docs["doc_id"].cast("long"))
-    last = F.col("__cut.key")
-    taken = (F.col("__cut.rest") > 0) & (last.isNull() | (key < last) | ((key == last) & docs["doc_id"].cast("long").eqNullSafe(F.col("__cut.last_id"))))
-    copies = (F.col("__cut.epochs") + F.when(taken, 1).otherwise(0)).cast("int")
+    free = lambda n: n if n.lower() not in map(str.lower, docs.columns) else free(n + "_")
+    names, at, copy = [free(f"__{n}") for n in LEVELS], free("__cut"), free("__copy")
+    cut = cutoffs(members, targets).select(*(F.col(c).alias(n) for c, n in zip(LEVELS, names)), F.struct("epochs", "rest", "key", "last_id").alias(at))
+    on = [F.col(n) == c for n, c in zip(names, _leaf(docs).values())]
+    of = F.col(at)
+    key = _order_key(targets, of["epochs"], docs["doc_id"].cast("long"))
+    last = of["key"]
+    taken = (of["rest"] > 0) & (last.isNull() | (key < last) | ((key == last) & docs["doc_id"].cast("long").eqNullSafe(of["last_id"])))
+    copies = (of["epochs"] + F.when(taken, 1).otherwise(0)).cast("int")
     chosen = docs.join(cut, on).where(docs["text"].cast("string").rlike(_WORD))
-    return chosen.withColumn("__copy", F.explode(F.array_repeat(F.lit(1), copies))).select(*(docs[f"`{c}`"] for c in docs.columns))
+    return chosen.withColumn(copy, F.explode(F.array_repeat(F.lit(1), copies))).select(*(docs[f"`{c}`"] for c in docs.columns))
 
 
 def query(spark, sf_dir: str) -> DataFrame:
