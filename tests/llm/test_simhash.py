@@ -52,23 +52,8 @@ def test_large_bucket_keeps_components():
     assert len(u) == n - 2 and set(v) == {0, 150}
 
 
-def test_keys_are_matched_across_batches():
-    rng = np.random.default_rng(3)
-    key = np.sort(rng.integers(-40, 40, 3000))
-    key[1000:2200] = key[1000]
-    key = np.sort(key)
-    sig = rng.integers(0, 4, (3000, 2))
-    batches = [pa.RecordBatch.from_arrays([pa.array(x[a : a + 70]) for x in (key, sig[:, 0], sig[:, 1])], ["key", "hi", "lo"]) for a in range(0, 3000, 70)]
-
-    def joined(hold):
-        out = [r for b in S._match(2, hold)(iter(batches)) for r in zip(*(c.to_pylist() for c in b.columns))]
-        root = {tuple(x): tuple(x) for x in sig.tolist()}
-        find = lambda x: x if root[x] == x else find(root[x])
-        for a, b, c, d in out:
-            root[find((a, b))] = find((c, d))
-        return {frozenset(y for y in root if find(y) == find(x)) for x in root}
-
-    assert joined(100) == joined(1 << 20)
+def test_number_of_tasks_changes_nothing(spark, docs):
+    assert {tuple(r) for r in S.near_duplicates(docs, task_keys=300).collect()} == {tuple(r) for r in S.near_duplicates(docs).collect()}
 
 
 def test_odd_tables(spark, docs, empty):

@@ -48,8 +48,8 @@ def signatures(data: np.ndarray, offsets: np.ndarray) -> np.ndarray:
     first = np.r_[True, (hs[1:] != hs[:-1]) | (rs[1:] != rs[:-1])]
     hs, rs, ws = hs[first], rs[first], weight[order][first]
     table = _spread_table()
-    for a in range(0, len(hs), 1 << 16):  # rows may cross the border; the sums are added up
-        b = min(len(hs), a + (1 << 16))
+    for a in range(0, len(hs), 1 << 14):  # rows may cross the border; the sums are added up
+        b = min(len(hs), a + (1 << 14))
         part = np.stack([hs[a:b], K.mix(hs[a:b] + np.uint64(0x51ED))], axis=1).view(np.uint8).reshape(b - a, 16)
         spread = table[part].reshape(b - a, BITS) * ws[a:b, None]
         at = np.flatnonzero(np.r_[True, rs[a + 1 : b] != rs[a : b - 1]])
@@ -159,45 +159,31 @@ def _edges_of(key: np.ndarray, hi: np.ndarray, lo: np.ndarray, max_bits: int) ->
     return pa.RecordBatch.from_arrays([pa.array(x) for x in (hi[first[u]], lo[first[u]], hi[first[v]], lo[first[v]])], ["hi", "lo", "hi2", "lo2"])
 
 
-def _match(max_bits: int, hold: int = 1 << 20):
-    """Signatures stand for themselves in the shuffle; edges come out as pairs of signatures.
-
-    Rows come sorted by key, so about `hold` rows, or one key's, are in memory.
-    """
+def _match(max_bits: int):
+    """Signatures stand for themselves in the shuffle; edges come out as pairs of signatures."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held: list[tuple[np.ndarray, ...]] = []
-        rows, most = 0, hold
-        for batch in batches:
-            held.append(tuple(batch.column(k).to_numpy(zero_copy_only=False) for k in range(3)))
-            rows += batch.num_rows
-            if rows < most:
-                continue
-            key, hi, lo = (np.concatenate(x) for x in zip(*held))
-            cut = int(np.searchsorted(key, key[-1]))  # the last key may go on
-            if cut:
-                yield _edges_of(key[:cut], hi[:cut], lo[:cut], max_bits)
-            held, rows = [(key[cut:], hi[cut:], lo[cut:])], len(key) - cut
-            most = max(hold, 2 * rows)
-        if rows:
+        held = [tuple(b.column(k).to_numpy(zero_copy_only=False) for k in range(3)) for b in batches if b.num_rows]
+        if held:
             yield _edges_of(*(np.concatenate(x) for x in zip(*held)), max_bits)
 
     return run
 
 
-def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", segments: int = 7, max_bits: int = 18) -> DataFrame:
+def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", segments: int = 7, max_bits: int = 18, task_keys: int = 1 << 19) -> DataFrame:
     """(doc_id, kept_id): one row for each document that a group's kept document makes redundant.
 
     A group is a connected component of pairs at most `max_bits` apart; its least
     doc_id is kept.  Documents that stay have no row.  Null or empty texts, and
     texts without a letter or digit, have the zero signature: they form one group.
-    Rows of null id are in no pair.  Rows that repeat an id are one document and
+    A task holds about `task_keys` keys.  Rows of null id are in no pair.  Rows that repeat an id are one document and
     stay or go together.  An empty table gives no rows.
     """
     ids = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text")).where("doc_id IS NOT NULL")
     sigs = written(ids.mapInArrow(_sign, "doc_id long, hi long, lo long"), "simhash-signatures")
+    tasks = max(1, -(-sigs.count() * BITS // task_keys))
     heads = sigs.groupBy("hi", "lo").agg(F.min("doc_id").alias("head"))
-    met = heads.select("hi", "lo").mapInArrow(_variants(segments), "key long, hi long, lo long").repartition("key").sortWithinPartitions("key").mapInArrow(_match(max_bits), "hi long, lo long, hi2 long, lo2 long").distinct()
+    met = heads.select("hi", "lo").mapInArrow(_variants(segments), "key long, hi long, lo long").repartition(tasks, "key").mapInArrow(_match(max_bits), "hi long, lo long, hi2 long, lo2 long").distinct()
     other = heads.select(F.col("hi").alias("hi2"), F.col("lo").alias("lo2"), F.col("head").alias("v"))
     edges = met.join(heads, ["hi", "lo"]).select(F.col("head").alias("u"), "hi2", "lo2").join(other, ["hi2", "lo2"]).select("u", "v")
     roots = components(edges, "simhash-groups")
