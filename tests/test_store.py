@@ -108,9 +108,9 @@ def test_the_worked_example(spark):
     v1 = View(1, "V", frozenset(parse_element(e) for e in ("A->B", "A->C", "C->E", "A->D")))
     p1 = s.trail_view(Trail(("E", "F", "G")), folds.SUM, 2)
     t = s.materialize([v1, p1])
-    rows = {r["rec_id"]: r for r in t._part_schema(0).collect()}
-    assert [rows[k]["b_v1"] for k in (1, 2, 3)] == [True, False, False]
-    assert [rows[k]["m_v2_sum"] for k in (1, 2, 3)] == [None, 5, 4] and [rows[k]["b_v2"] for k in (1, 2, 3)] == [False, True, True]
+    rows = {r["rec_id"]: r for r in t.part(0).join(t.family(0), "rec_id", "left").collect()}
+    assert [bool(rows[k]["b_v1"]) for k in (1, 2, 3)] == [True, False, False]
+    assert [rows[k]["m_v2_sum"] for k in (1, 2, 3)] == [None, 5, 4] and [bool(rows[k]["b_v2"]) for k in (1, 2, 3)] == [False, True, True]
 
 
 def test_traversals_leave_no_cycle(spark):

@@ -6,7 +6,7 @@ from ..functions import folds
 from ..plans.pattern import Pattern
 from ..plans.trail import maximal
 from . import extensions, methods, relational, workloads
-from .base import QUERIES, SQL, kept
+from .base import QUERIES, SQL, flat_store, kept
 
 __all__ = ["QUERIES", "SQL", "extensions", "flagship", "relational", "workloads"]
 
@@ -16,7 +16,7 @@ def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
     chain = Pattern.parse("12#1->18#1->13#1")
 
     def make():
-        s = methods.chain_store(spark, sf_dir, chain)
+        s = flat_store(spark, sf_dir)
         return s.materialize([s.trail_view(maximal(chain)[0], folds.SUM, 1)])
 
     s = kept(spark, ("flagship", sf_dir), make)

@@ -5,6 +5,7 @@ from __future__ import annotations
 from collections.abc import Callable, Sequence
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 from ..operators import ingest
 from ..operators.store import Store
@@ -103,13 +104,26 @@ def long_rows(spark: SparkSession, sf_dir: str, name: str, flatten: bool, nodes:
     return rows.union(ingest.node_elements(tables.VISITS[name](spark, sf_dir), flatten)) if nodes else rows
 
 
-def store(spark: SparkSession, sf_dir: str, name: str, flatten: bool = False, max_cols: int = 1000, only: Sequence[str] | None = None, nodes: bool = False, packed: bool = False) -> Store:
-    """The trace set laid out; only: just the elements named (a query's own), of a flattened universe too wide to lay out whole."""
+def store(spark: SparkSession, sf_dir: str, name: str, max_cols: int = 1000, nodes: bool = False, packed: bool = False) -> Store:
+    """The trace set laid out whole, edges without copy numbers (with the sum of a repeated one's cents)."""
 
     def make() -> Store:
-        s = Store.build(long_rows(spark, sf_dir, name, flatten, nodes), f"store-{name}", max_cols, only)
+        s = Store.build(long_rows(spark, sf_dir, name, False, nodes), f"store-{name}", max_cols)
         if packed:
             s.build_packed()
         return s
 
-    return kept(spark, ("store", sf_dir, name, flatten, max_cols, tuple(sorted(only)) if only else None, nodes, packed), make)
+    return kept(spark, ("store", sf_dir, name, max_cols, nodes, packed), make)
+
+
+def flat_store(spark: SparkSession, sf_dir: str) -> Store:
+    """Set S flattened, laid out whole: edges with cents and days, nodes with their quantity, by falling frequency."""
+
+    def make() -> Store:
+        e = edges(spark, sf_dir, "S")
+        name = F.concat("src", F.lit("#"), "src_occ", F.lit("->"), "dst", F.lit("#"), "dst_occ")
+        rows = e.select("rec_id", name.alias("elem"), F.col("cents").alias("m"), "days")
+        n = ingest.node_elements(tables.VISITS["S"](spark, sf_dir), True).withColumn("days", F.lit(None).cast("long"))
+        return Store.build(rows.union(n), "store-flat-S", 250, "frequency", ("m", "days"))
+
+    return kept(spark, ("flat store", sf_dir), make)

@@ -203,14 +203,14 @@ class SimplePaths:
                     todo.append((*path, n))
 
 
-@query("udtf_paths", f"{S}, w AS (SELECT rec_id, dst AS node, [src, dst] AS p FROM (SELECT DISTINCT rec_id, src, dst FROM se WHERE src = '9' AND dst <> '9') UNION ALL SELECT w.rec_id, e.dst, list_append(w.p, e.dst) FROM w JOIN (SELECT DISTINCT rec_id, src, dst FROM se) e ON e.rec_id = w.rec_id AND e.src = w.node WHERE w.node <> '6' AND len(w.p) < 5 AND NOT list_contains(w.p, e.dst)) SELECT rec_id, array_to_string(p, '>') AS path, CAST(len(p) - 1 AS INTEGER) AS hops FROM w WHERE node = '6'")
+@query("udtf_paths", f"{S}, w AS (SELECT rec_id, dst AS node, [src, dst] AS p FROM (SELECT DISTINCT rec_id, src, dst FROM se WHERE src = '9' AND dst <> '9') UNION ALL SELECT w.rec_id, e.dst, list_append(w.p, e.dst) FROM w JOIN (SELECT DISTINCT rec_id, src, dst FROM se) e ON e.rec_id = w.rec_id AND e.src = w.node WHERE w.node <> '6' AND NOT list_contains(w.p, e.dst)) SELECT rec_id, array_to_string(p, '>') AS path, CAST(len(p) - 1 AS INTEGER) AS hops FROM w WHERE node = '6'")
 def _(spark, d):
     spark.udtf.register("simple_paths", SimplePaths)
     edges(spark, d, "S").groupBy("rec_id").agg(F.collect_set(F.concat_ws("->", "src", "dst")).alias("e")).createOrReplaceTempView("__traces")
     return spark.sql("SELECT rec_id, path, hops FROM __traces, LATERAL simple_paths(e, '9', '6')")
 
 
-@query("rec_paths", f"{S}, w AS (SELECT rec_id, pos, dst, src || '>' || dst AS path FROM se WHERE src = '9' UNION ALL SELECT w.rec_id, e.pos, e.dst, w.path || '>' || e.dst FROM w JOIN se e ON e.rec_id = w.rec_id AND e.pos = w.pos + 1 WHERE length(w.path) < 8) SELECT rec_id, path FROM w WHERE dst = '6'")
+@query("rec_paths", f"{S}, w AS (SELECT rec_id, pos, dst, src || '>' || dst AS path FROM se WHERE src = '9' UNION ALL SELECT w.rec_id, e.pos, e.dst, w.path || '>' || e.dst FROM w JOIN se e ON e.rec_id = w.rec_id AND e.pos = w.pos + 1) SELECT rec_id, path FROM w WHERE dst = '6'")
 def _(spark, d):
     edges(spark, d, "S").select("rec_id", "pos", "src", "dst").createOrReplaceTempView("__hop")
     return spark.sql("WITH RECURSIVE w AS (SELECT rec_id, pos, dst, concat(src, '>', dst) AS path FROM __hop WHERE src = '9' UNION ALL SELECT w.rec_id, e.pos, e.dst, concat(w.path, '>', e.dst) FROM w JOIN __hop e ON e.rec_id = w.rec_id AND e.pos = w.pos + 1) SELECT rec_id, path FROM w WHERE dst = '6'")
@@ -218,10 +218,10 @@ def _(spark, d):
 
 # ---------------------------------------------------------------- rendered SQL and costs
 def render_match(s: Store, p: Pattern, view: str, views=()) -> str:
-    """The rewritten query as SQL text over a temporary view of the store's part."""
+    """The rewritten query as SQL text over a temporary view of the sources that it needs, side by side."""
     chosen, single, _ = s._bits(p.elements, views)
     bits = [v.bit for v in chosen] + [f"b_{s.id(e)}" for e in single]
-    cols = "".join(f", m_{s.id(e)} AS `{element_name(e)}`" for e in sorted(p.elements))
+    cols = "".join(f", {s.column(e) or 'CAST(NULL AS BIGINT)'} AS `{element_name(e)}`" for e in sorted(p.elements))
     return f"SELECT rec_id{cols} FROM {view} WHERE {' AND '.join(bits) or 'true'}"
 
 
@@ -231,7 +231,7 @@ def _(spark, d):
     p = Pattern.parse("9->6->9")
     if any(s.id(e) is None for e in p.elements):
         return s.match(p)
-    s._part_schema(0).createOrReplaceTempView("__wide")
+    s.frame(s._need(p.elements)).createOrReplaceTempView("__wide")
     return spark.sql(render_match(s, p, "__wide"))
 
 
@@ -242,7 +242,7 @@ def _(spark, d):
     if any(s.id(e) is None for e in p.elements):
         return s.aggregate(p, folds.SUM)
     v = s.views[0]
-    s._part_schema(s.view_part[v.view_id]).createOrReplaceTempView("__trails")
+    s.family(s.view_family[v.view_id]).createOrReplaceTempView("__trails")
     return spark.sql(f"SELECT rec_id, '{t}' AS path, {v.column('sum')} AS value FROM __trails WHERE {v.bit}")
 
 

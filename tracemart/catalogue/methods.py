@@ -9,6 +9,7 @@ from pyspark.sql import functions as F
 
 from ..functions import folds
 from ..operators import baselines, fragments, ingest
+from ..operators import regions as rg
 from ..operators.store import Store, work_dir
 from ..plans import candidates, selection
 from ..plans.pattern import Expr, Pattern, element_name
@@ -16,7 +17,7 @@ from ..plans.rewrite import View
 from ..plans.trail import Trail, maximal, via
 from ..sources import tables
 from . import base
-from .base import C, FOLD_SQL, J, S, SETS, edges, ids_sql, kept, long_rows, match_sql, query, store, trail_sql
+from .base import C, FOLD_SQL, J, S, SETS, edges, flat_store, ids_sql, kept, long_rows, match_sql, query, store, trail_sql
 
 # ---------------------------------------------------------------- ingestion and layout
 for _set in ("S", "C", "J", "D"):
@@ -32,8 +33,7 @@ _TOP = f"top AS (SELECT elem FROM su GROUP BY elem ORDER BY count(*) DESC, elem
 
 @query("m_dictionary_C", f"{C} SELECT elem, row_number() OVER (ORDER BY elem) AS elem_id, (row_number() OVER (ORDER BY elem) - 1) // 100 AS part_no, count(*) AS traces FROM cu GROUP BY elem")
 def _(spark, d):
-    s = store(spark, d, "C", max_cols=100)
-    return spark.createDataFrame([(element_name(e), i, p, n) for e, (i, p, n) in s.elements.items()], "elem string, elem_id long, part_no long, traces long")
+    return store(spark, d, "C", max_cols=100).names().selectExpr("elem", "CAST(elem_id AS BIGINT) AS elem_id", "CAST(part_no AS BIGINT) AS part_no", "traces")
 
 
 WIDE = ["9->9", "9->6", "6->9", "9->11", "11->9"]
@@ -41,16 +41,7 @@ WIDE = ["9->9", "9->6", "6->9", "9->11", "11->9"]
 
 @query("m_wide_S", f"{S} SELECT rec_id, " + ", ".join(f"max(m) FILTER (elem = '{n}') AS \"m {n}\", count(*) FILTER (elem = '{n}') > 0 AS \"b {n}\"" for n in WIDE) + " FROM su GROUP BY rec_id")
 def _(spark, d):
-    s = store(spark, d, "S")
-    pick = [c for n in WIDE for c in _wide_columns(s, n)]
-    return s._part_schema(0).select("rec_id", *pick)
-
-
-def _wide_columns(s: Store, name: str):
-    i = s.id(tuple(name.split("->")))
-    if i is None:
-        return [F.lit(None).cast("long").alias(f"m {name}"), F.lit(False).alias(f"b {name}")]
-    return [F.col(f"m_{i}").alias(f"m {name}"), F.col(f"b_{i}").alias(f"b {name}")]
+    return store(spark, d, "S").wide(WIDE)
 
 
 @query("m_split_edges_C", f"{C}, k AS (SELECT rec_id, src || '->' || dst AS e, row_number() OVER (PARTITION BY rec_id, src, dst ORDER BY pos) AS k, cents FROM ce) SELECT rec_id, e || CASE WHEN k > 1 THEN '@' || k ELSE '' END AS elem, cents AS m FROM k")
@@ -153,24 +144,17 @@ CHAIN3 = Pattern.parse("11#1->22#1->19#1->9#1")
 DIAMOND = Pattern.parse("{9->14, 14->11, 9->6, 6->11}")
 
 
-def chain_store(spark: SparkSession, d: str, *patterns: Pattern, nodes: bool = False) -> Store:
-    names = {n for p in patterns for n in p.names()}
-    if nodes:
-        names |= {f"[{n}]" for p in patterns for e in p.edges for n in e}
-    return store(spark, d, "S", flatten=True, only=sorted(names), nodes=nodes)
-
-
 for _f in ("SUM", "MAX", "MIN", "COUNT", "AVG", "VAR", "STDDEV"):
 
     @query(f"m_trail_{_f.lower()}", trail_sql(S, "sf", CHAIN, _f, digits=0 if _f == "VAR" else 3))
     def _(spark, d, f=_f):
-        out = chain_store(spark, d, CHAIN, CHAIN3).aggregate(CHAIN, folds.FOLDS[f])
+        out = flat_store(spark, d).aggregate(CHAIN, folds.FOLDS[f])
         return out if f in ("SUM", "MAX", "MIN", "COUNT") else out.withColumn("value", F.round("value", 0 if f == "VAR" else 3))
 
 
 @query("m_trail_sum3", trail_sql(S, "sf", CHAIN3, "SUM"))
 def _(spark, d):
-    return chain_store(spark, d, CHAIN, CHAIN3).aggregate(CHAIN3, folds.SUM)
+    return flat_store(spark, d).aggregate(CHAIN3, folds.SUM)
 
 
 @query("m_trail_user_fold", trail_sql(S, "sf", CHAIN, "SUM").replace("CAST(sum(m) AS BIGINT) AS value", "CAST(max(m) - min(m) AS BIGINT) AS value"))
@@ -178,7 +162,7 @@ def _(spark, d):
     """A caller's own fold: the spread of the measures, from base columns only."""
     init = F.struct(F.lit(-(2**62)).alias("hi"), F.lit(2**62).alias("lo"))
     spread = folds.user_fold("SPREAD", init, lambda a, m: F.struct(F.greatest(a["hi"], m).alias("hi"), F.least(a["lo"], m).alias("lo")), lambda a: a["hi"] - a["lo"])
-    return chain_store(spark, d, CHAIN, CHAIN3).aggregate(CHAIN, spread)
+    return flat_store(spark, d).aggregate(CHAIN, spread)
 
 
 @query("m_trail_multi", trail_sql(C, "cu", DIAMOND, "SUM"))
@@ -197,13 +181,13 @@ for _end, _t in _ENDS.items():
 
     @query(f"m_trail_{_end}", trail_sql(_NODES, "sa", CHAIN, "SUM", [_t], True))
     def _(spark, d, t=_t):
-        return chain_store(spark, d, CHAIN, nodes=True).aggregate(CHAIN, folds.SUM, node_measures=True, paths=[t])
+        return flat_store(spark, d).aggregate(CHAIN, folds.SUM, node_measures=True, paths=[t])
 
 
 @query("m_consolidate", f"SELECT o_orderpriority, c_mktsegment, count(*) AS n, round(avg(value), 3) AS mean, round(stddev_samp(value), 3) AS sd FROM ({trail_sql(S, 'sf', Pattern.parse('9#1->9#2'), 'SUM')}) JOIN orders ON o_orderkey = rec_id JOIN customer ON c_custkey = o_custkey GROUP BY ALL")
 def _(spark, d):
     p = Pattern.parse("9#1->9#2")
-    t = chain_store(spark, d, p).aggregate(p, folds.SUM)
+    t = flat_store(spark, d).aggregate(p, folds.SUM)
     o, c = tables.table(spark, d, "orders"), tables.table(spark, d, "customer")
     j = t.join(o, t["rec_id"] == o["o_orderkey"]).join(c, o["o_custkey"] == c["c_custkey"])
     return j.groupBy("o_orderpriority", "c_mktsegment").agg(F.count("*").alias("n"), F.round(F.avg("value"), 3).alias("mean"), F.round(F.stddev_samp("value"), 3).alias("sd"))
@@ -218,9 +202,21 @@ def regions(spark: SparkSession, d: str) -> DataFrame:
     return n.join(F.broadcast(r), n["n_regionkey"] == r["r_regionkey"]).select(F.col("n_nationkey").cast("string").alias("node"), F.col("r_name").alias("grp"))
 
 
-@query("m_q1", f"{S}, one AS (SELECT a.rec_id, a.days + b.days AS days FROM se a JOIN se b ON a.rec_id = b.rec_id AND b.pos = a.pos + 1 WHERE (a.src, a.dst, b.dst) IN (('18', '9', '9'), ('9', '14', '9'), ('9', '9', '6'))) SELECT rec_id, CAST(sum(days) AS BIGINT) AS days FROM one GROUP BY rec_id")
+ROUTES = [Pattern.parse(x) for x in ("18#1->9#1->9#2", "9#1->14#1->9#2", "9#1->9#2->6#1")]
+_DAYS = ", sd AS (SELECT rec_id, src || '#' || src_occ || '->' || dst || '#' || dst_occ AS elem, days AS m FROM se)"
+
+
+@query("m_q1", " UNION ALL ".join([f"{S}{_DAYS}, x AS ({' UNION ALL '.join(f'SELECT rec_id, CAST(sum(m) AS BIGINT) AS days FROM sd WHERE elem IN ({base.quoted(p.names())}) GROUP BY rec_id HAVING count(*) = {len(p.elements)}' for p in ROUTES)}) SELECT rec_id, CAST(sum(days) AS BIGINT) AS days FROM x GROUP BY rec_id"]))
+def _(spark, d):
+    """Total days of traces along a set of routes, from the store's second measure."""
+    s = flat_store(spark, d)
+    found = reduce(lambda a, b: a.union(b), [s.aggregate(p, folds.SUM, measure="days") for p in ROUTES])
+    return found.groupBy("rec_id").agg(F.sum("value").alias("days"))
+
+
+@query("m_q1_hops", f"{S}, one AS (SELECT a.rec_id, a.days + b.days AS days FROM se a JOIN se b ON a.rec_id = b.rec_id AND b.pos = a.pos + 1 WHERE (a.src, a.dst, b.dst) IN (('18', '9', '9'), ('9', '14', '9'), ('9', '9', '6'))) SELECT rec_id, CAST(sum(days) AS BIGINT) AS days FROM one GROUP BY rec_id")
 def _(spark, d):
-    """Total days of traces along one of a set of two-leg routes."""
+    """The same for routes at any visit of their nodes, by a self join of hops: the way without a store."""
     e = edges(spark, d, "S")
     a = e.select("rec_id", "pos", "src", F.col("dst").alias("mid"), F.col("days").alias("d1"))
     b = e.select("rec_id", (F.col("pos") - 1).alias("pos"), F.col("dst").alias("end"), F.col("days").alias("d2"))
@@ -228,38 +224,82 @@ def _(spark, d):
     return a.join(b, ["rec_id", "pos"]).where(routes).groupBy("rec_id").agg(F.sum(F.col("d1") + F.col("d2")).alias("days"))
 
 
+@query("m_numbered", f"{S} SELECT rec_id, m AS \"18#1->9#1\" FROM sf WHERE elem = '18#1->9#1'")
+def _(spark, d):
+    """A query on bare names, flattened as the data are."""
+    return flat_store(spark, d).match(Pattern.parse("18->9").numbered())
+
+
 _LEG1, _LEG2 = Pattern.parse("9#1->6#1"), Pattern.parse("18#1->9#1->9#2")
 
 
 @query("m_q2", f"{S}, l1 AS (SELECT rec_id, m FROM sf WHERE elem = '9#1->6#1'), l2 AS (SELECT rec_id, CAST(sum(m) AS BIGINT) AS m FROM sf WHERE elem IN ('18#1->9#1', '9#1->9#2') GROUP BY rec_id HAVING count(*) = 2) SELECT coalesce(l1.rec_id, l2.rec_id) AS rec_id, coalesce(l1.m, 0) + coalesce(l2.m, 0) AS cost FROM l1 FULL JOIN l2 ON l1.rec_id = l2.rec_id")
 def _(spark, d):
     """Cost on leased legs: the legs a trace has, of one edge and of two."""
-    s = chain_store(spark, d, _LEG1, _LEG2)
+    s = flat_store(spark, d)
     one = s.aggregate(_LEG1, folds.SUM).select("rec_id", F.col("value").alias("v1"))
     two = s.aggregate(_LEG2, folds.SUM).select("rec_id", F.col("value").alias("v2"))
     return one.join(two, "rec_id", "full").select("rec_id", (F.coalesce("v1", F.lit(0)) + F.coalesce("v2", F.lit(0))).alias("cost"))
 
 
-@query("m_q3", f"{S}, {_R} SELECT a.rec_id, max(a.days + b.days) AS longest FROM se a JOIN se b ON a.rec_id = b.rec_id AND b.pos = a.pos + 1 JOIN regions r1 ON r1.node = a.src JOIN regions r2 ON r2.node = a.dst WHERE r1.grp = 'ASIA' AND r2.grp = 'EUROPE' AND b.dst = '9' GROUP BY a.rec_id")
+def _runs_sql(start: str, inside: str, end: str) -> str:
+    """Walks with a phase: before, in and after the region; start is of src, inside and end of dst."""
+    return f"""{S}, {_R}, h AS (SELECT se.*, coalesce({start}, false) AS s, coalesce({inside}, false) AS i, coalesce({end}, false) AS t FROM se LEFT JOIN regions a ON a.node = src LEFT JOIN regions b ON b.node = dst),
+walk AS (SELECT rec_id, pos, src || '>' || dst AS path, cents, days, CASE WHEN i THEN 1 ELSE 0 END AS phase, 0 AS past, t FROM h WHERE s
+ UNION ALL SELECT w.rec_id, h.pos, w.path || '>' || h.dst, w.cents + h.cents, w.days + h.days, CASE WHEN h.i THEN CASE WHEN w.phase < 2 THEN 1 ELSE 3 END ELSE CASE WHEN w.phase = 0 THEN 0 WHEN w.phase = 3 THEN 3 ELSE 2 END END, w.phase, h.t FROM walk w JOIN h ON h.rec_id = w.rec_id AND h.pos = w.pos + 1),
+runs AS (SELECT rec_id, pos, path, CAST(cents AS BIGINT) AS cents, CAST(days AS BIGINT) AS days FROM walk WHERE t AND past IN (1, 2))"""
+
+
+def _marked(spark, d) -> DataFrame:
+    """Hops with the regions of their ends, rs and rd."""
+    r = F.broadcast(regions(spark, d))
+    e = edges(spark, d, "S").join(r.select(F.col("node").alias("src"), F.col("grp").alias("rs")), "src", "left")
+    return e.join(r.select(F.col("node").alias("dst"), F.col("grp").alias("rd")), "dst", "left")
+
+
+@query("m_q3", f"{_runs_sql("a.grp = 'ASIA'", "b.grp = 'EUROPE'", "dst = '9'")} SELECT rec_id, max(days) AS longest FROM runs GROUP BY rec_id")
 def _(spark, d):
-    """Longest days from a nation of one region to nation 9 through a nation of another."""
-    e, r = edges(spark, d, "S"), F.broadcast(regions(spark, d))
-    a = e.select("rec_id", "pos", "src", F.col("dst").alias("mid"), F.col("days").alias("d1"))
-    b = e.where("dst = '9'").select("rec_id", (F.col("pos") - 1).alias("pos"), F.col("days").alias("d2"))
-    a = a.join(r.where("grp = 'ASIA'").select(F.col("node").alias("src")), "src", "left_semi").join(r.where("grp = 'EUROPE'").select(F.col("node").alias("mid")), "mid", "left_semi")
-    return a.join(b, ["rec_id", "pos"]).groupBy("rec_id").agg(F.max(F.col("d1") + F.col("d2")).alias("longest"))
+    """Longest days from a nation of one region to nation 9 through nations of another, along paths of any length."""
+    e = _marked(spark, d)
+    return rg.runs_through(e, e["rs"] == "ASIA", e["rd"] == "EUROPE", e["dst"] == "9").groupBy("rec_id").agg(F.max("days").alias("longest"))
 
 
-@query("m_via_region", f"{S}, {_R}, walk AS (SELECT e.rec_id, e.pos, e.dst, e.src || '>' || e.dst AS path, e.cents, 1 AS hops FROM se e JOIN regions r ON r.node = e.dst AND r.grp = 'EUROPE' WHERE e.src = '9' UNION ALL SELECT w.rec_id, e.pos, e.dst, w.path || '>' || e.dst, w.cents + e.cents, w.hops + 1 FROM walk w JOIN regions i ON i.node = w.dst AND i.grp = 'EUROPE' JOIN se e ON e.rec_id = w.rec_id AND e.pos = w.pos + 1 WHERE w.hops < 6) SELECT rec_id, pos, path, CAST(cents AS BIGINT) AS cents FROM walk WHERE dst = '11'")
+@query("m_via_region", f"{_runs_sql("src = '9'", "b.grp = 'EUROPE'", "dst = '11'")} SELECT rec_id, pos, path, cents FROM runs")
 def _(spark, d):
-    """From nation 9 into a region, through it, and out to nation 11: window runs in place of a recursion."""
-    e = edges(spark, d, "S").join(F.broadcast(regions(spark, d)).select(F.col("node").alias("dst"), (F.col("grp") == "EUROPE").alias("inside")), "dst", "left")
-    hops = e.groupBy("rec_id").agg(F.array_sort(F.collect_list(F.struct("pos", "src", "dst", "cents", F.coalesce("inside", F.lit(False)).alias("inside")))).alias("h"))
-    starts = hops.select("rec_id", "h", F.posexplode("h").alias("i", "x")).where("x.src = '9' AND x.inside")
-    runs = starts.select("rec_id", "h", "i", F.explode(F.expr("sequence(1, size(h) - i)")).alias("n"))
-    part = runs.select("rec_id", F.expr("slice(h, i + 1, n)").alias("p"), "n")
-    ok = part.where("p[n - 1].dst = '11' AND forall(slice(p, 1, n - 1), x -> x.inside)")
-    return ok.select("rec_id", F.expr("p[n - 1].pos").alias("pos"), F.expr("concat(p[0].src, '>', array_join(transform(p, x -> x.dst), '>'))").alias("path"), F.expr("aggregate(p, 0L, (a, x) -> a + x.cents)").alias("cents"))
+    """From nation 9 into a region, through it, and out to nation 11; legs of any length."""
+    e = _marked(spark, d)
+    return rg.runs_through(e, e["src"] == "9", e["rd"] == "EUROPE", e["dst"] == "11").select("rec_id", "pos", "path", "cents")
+
+
+_CR = f"{C}, {_R}, cr AS (SELECT * FROM cu UNION ALL SELECT rec_id, '[' || a.grp || ']' AS elem, CAST(sum(cents) AS BIGINT) AS m FROM ce JOIN regions a ON a.node = src JOIN regions b ON b.node = dst AND a.grp = b.grp GROUP BY 1, 2)"
+
+
+def region_store(spark: SparkSession, d: str) -> Store:
+    """C with each region's hidden inner part as a node element, and presence views of what queries through regions share."""
+
+    def make() -> Store:
+        hops = edges(spark, d, "C")
+        inner = rg.region_elements(hops, F.broadcast(regions(spark, d)))
+        s = Store.build(ingest.edge_elements(hops, False).union(inner), "store-C-regions")
+        return s.materialize([s.view([("ASIA",), ("EUROPE",)], number=1)])
+
+    return kept(spark, ("region store", d), make)
+
+
+THROUGH = {"1": Pattern.of([("ASIA",), ("EUROPE",), ("9", "6")]), "2": Pattern.of([("ASIA",), ("EUROPE",), ("6", "9"), ("9", "11")])}
+for _k, _p in THROUGH.items():
+
+    @query(f"m_region_match_{_k}", match_sql(_CR, "cr", _p))
+    def _(spark, d, p=_p):
+        """A pattern over hidden regions and edges; the regions' presence view is shared by both patterns."""
+        s = region_store(spark, d)
+        return s.match(p, views=s.views)
+
+
+@query("m_region_trail", trail_sql(_CR, "cr", Pattern.parse("{9->6, [ASIA]}"), "SUM"))
+def _(spark, d):
+    """An edge's and a hidden region's totals of the traces that have both."""
+    return region_store(spark, d).aggregate(Pattern.parse("{9->6, [ASIA]}"), folds.SUM)
 
 
 @query("m_zoom_region", f"{S}, {_R} SELECT rec_id, a.grp AS src, b.grp AS dst, CAST(sum(cents) AS BIGINT) AS cents, count(*) AS hops FROM se JOIN regions a ON a.node = src JOIN regions b ON b.node = dst GROUP BY rec_id, a.grp, b.grp")
@@ -278,6 +318,17 @@ def _(spark, d):
     return ingest.link_units(edges(spark, d, "S"), o.select(F.col("o_orderkey").alias("rec_id"), F.col("o_custkey").alias("unit_id")))
 
 
+_UNIT = f"{S}, ue AS (SELECT o_custkey AS rec_id, elem, CAST(sum(m) AS BIGINT) AS m FROM su JOIN orders ON o_orderkey = rec_id GROUP BY 1, 2)"
+
+
+@query("m_units_match", match_sql(_UNIT, "ue", Pattern.parse("{9->6, 6->9, 9->11}")))
+def _(spark, d):
+    """Customers as units of their orders' traces, matched as one record each."""
+    o = tables.table(spark, d, "orders").select(F.col("o_orderkey").alias("rec_id"), F.col("o_custkey").alias("unit_id"))
+    s = kept(spark, ("units", d), lambda: Store.build(rg.unit_elements(long_rows(spark, d, "S", False), o), "store-units"))
+    return s.match(Pattern.parse("{9->6, 6->9, 9->11}"))
+
+
 # ---------------------------------------------------------------- views
 VIEWED = [Pattern.parse(x) for x in ("{9->6, 6->9, 9->11}", "{9->6, 6->9, 9->9}", "{6->9, 9->11, 11->9}", "{9->6, 6->9, 9->11, 11->9, 9->9}")]
 
@@ -320,7 +371,7 @@ def _(spark, d):
 
 def trail_viewed(spark: SparkSession, d: str, fold: folds.Fold) -> Store:
     def make() -> Store:
-        s = chain_store(spark, d, CHAIN, CHAIN3)
+        s = flat_store(spark, d)
         t3 = maximal(CHAIN3)[0]
         return s.materialize([s.trail_view(maximal(CHAIN)[0], fold, 1), s.trail_view(Trail(t3.nodes[1:]), fold, 2)])
 
@@ -346,9 +397,9 @@ def _(spark, d):
 def _(spark, d):
     s = trail_viewed(spark, d, folds.SUM)
     v = s.views[0]
-    if v.view_id not in s.view_part:
+    if v.view_id not in s.view_family:
         return spark.createDataFrame([], "rec_id long, total long")
-    return s._part_schema(s.view_part[v.view_id]).where(F.col(v.bit)).select("rec_id", F.col(v.column("sum")).alias("total"))
+    return s.family(s.view_family[v.view_id]).where(F.col(v.bit)).select("rec_id", F.col(v.column("sum")).alias("total"))
 
 
 # ---------------------------------------------------------------- the worked example
@@ -468,8 +519,7 @@ def _(spark, d):
 def _(spark, d):
     def make() -> str:
         path = f"{work_dir(spark)}/c-predicates-{abs(hash(d))}-{spark.sparkContext.applicationId}"
-        names = [n for p in VIEWED for n in p.names()]
-        baselines.write_predicates(c_long(spark, d).where(F.col("elem").isin(names)), path)
+        baselines.write_predicates(c_long(spark, d), path)
         return path
 
     return baselines.predicate_match(spark, kept(spark, ("predicates", d), make), list(_pattern("3").elements))
@@ -480,7 +530,7 @@ def _(spark, d):
     s = store(spark, d, "C")
     if any(s.id(e) is None for e in _pattern("3").elements):
         return s.match(_pattern("3"))
-    return baselines.full_scan(s._part_schema(0), {element_name(e): f"m_{s.id(e)}" for e in _pattern("3").elements})
+    return baselines.full_scan(s.frame(s._need(_pattern("3").elements)), {element_name(e): s.column(e) for e in _pattern("3").elements})
 
 
 @query("b_no_views", _BASE)
@@ -494,9 +544,9 @@ def _(spark, d):
     return s.match(_pattern("3"), views=s.views)
 
 
-@query("b_recursive", f"{S}, walk AS (SELECT rec_id, dst AS node, src || '>' || dst AS path, 1 AS hops, cents FROM se WHERE src = '9' UNION ALL SELECT w.rec_id, h.dst, w.path || '>' || h.dst, w.hops + 1, w.cents + h.cents FROM walk w JOIN se h ON h.rec_id = w.rec_id AND h.src = w.node WHERE w.hops < 3 AND w.node <> '11') SELECT rec_id, path, CAST(hops AS BIGINT) AS hops, CAST(cents AS BIGINT) AS cents FROM walk WHERE node = '11'")
+@query("b_recursive", f"{S}, walk AS (SELECT rec_id, dst AS node, [src, dst] AS p, cents FROM se WHERE src = '9' AND dst <> '9' UNION ALL SELECT w.rec_id, h.dst, list_append(w.p, h.dst), w.cents + h.cents FROM walk w JOIN se h ON h.rec_id = w.rec_id AND h.src = w.node WHERE w.node <> '11' AND NOT list_contains(w.p, h.dst)) SELECT rec_id, array_to_string(p, '>') AS path, CAST(len(p) - 1 AS BIGINT) AS hops, CAST(cents AS BIGINT) AS cents FROM walk WHERE node = '11'")
 def _(spark, d):
-    return baselines.recursive_paths(edges(spark, d, "S"), "9", "11", 3)
+    return baselines.recursive_paths(edges(spark, d, "S"), "9", "11")
 
 
 # ---------------------------------------------------------------- fragments
@@ -529,8 +579,8 @@ def _fragment_match(spark, d, mode, with_views):
         workload = [p.elements for p in VIEWED]
         rows = c_long(spark, d)
         sample = fragments.sample_answers(rows, workload) if mode == "Q" else fragments.sample_mixed(rows, workload)
-        used = sorted({n for p in VIEWED for n in p.names()})
-        found = fragments.mine(sample.where(F.col("elem").isin(used)), 2, 3)
+        n = sample.select("rec_id").distinct().count()
+        found = fragments.mine(sample, max(2, n // 4), 3)
         picks = fragments.discriminative(found, 1.05, 6)
         s = viewed_store(spark, d) if with_views else store(spark, d, "C")
         first = len(s.views) + 1

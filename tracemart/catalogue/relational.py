@@ -70,34 +70,25 @@ def _(spark, d):
 
 
 def _unpivot(s) -> DataFrame:
-    from ..plans.pattern import element_name
-
-    ids = s.spark.createDataFrame([(i, element_name(e)) for e, (i, _, _) in s.elements.items()], "elem_id int, elem string")
     out = None
     for p in range(len(s.parts)):
-        mine = sorted(i for i, part, _ in s.elements.values() if part == p)
-        cells = F.array(*(F.when(F.col(f"b_{i}"), F.struct(F.lit(i).alias("elem_id"), F.col(f"m_{i}").alias("m"))) for i in mine))
-        rows = s._part_schema(p).select("rec_id", F.explode(F.filter(cells, lambda x: x.isNotNull())).alias("x")).select("rec_id", "x.elem_id", "x.m")
+        mine = sorted((x.id, e) for e, x in s.elements.items() if x.part == p)
+        cells = F.array(*(F.when(F.col(f"b_{i}"), F.struct(F.lit(i).alias("elem_id"), s._m(e).alias("m"))) for i, e in mine))
+        rows = s.part(p).select("rec_id", F.explode(F.filter(cells, lambda x: x.isNotNull())).alias("x")).select("rec_id", "x.elem_id", "x.m")
         out = rows if out is None else out.union(rows)
-    return out.join(F.broadcast(ids), "elem_id").select("rec_id", "elem", "m")
+    return out.join(F.broadcast(s.names()), "elem_id").select("rec_id", "elem", "m")
 
 
 @query("src_long", _CU)
 def _(spark, d):
-    from ..plans.pattern import element_name
-
     s = store(spark, d, "C")
-    ids = spark.createDataFrame([(i, element_name(e)) for e, (i, _, _) in s.elements.items()], "elem_id int, elem string")
-    return s.long().join(F.broadcast(ids), "elem_id").select("rec_id", "elem", "m")
+    return s.long().join(F.broadcast(s.names()), "elem_id").select("rec_id", "elem", "m")
 
 
 @query("src_packed", f"{C} SELECT elem, count(*) AS traces FROM cu GROUP BY elem")
 def _(spark, d):
-    from ..plans.pattern import element_name
-
     s = store(spark, d, "C", packed=True)
-    ids = spark.createDataFrame([(i, element_name(e)) for e, (i, _, _) in s.elements.items()], "elem_id int, elem string")
-    return s.packed().groupBy("elem_id").agg(F.sum(F.bitmap_count("bits")).alias("traces")).join(F.broadcast(ids), "elem_id").select("elem", "traces")
+    return s.packed().groupBy("elem_id").agg(F.sum(F.bitmap_count("bits")).alias("n")).join(F.broadcast(s.names()), "elem_id").select("elem", F.col("n").alias("traces"))
 
 
 @query("src_pruned_partition", f"{_FLAT} WHERE src = '9'")
@@ -208,10 +199,7 @@ simple("set_dedupe", "SELECT count(*) AS shapes FROM (SELECT DISTINCT string_agg
 
 @query("proj_measures", f"{C} SELECT rec_id, max(m) FILTER (elem = '9->6') AS a, max(m) FILTER (elem = '6->9') AS b FROM cu GROUP BY rec_id")
 def _(spark, d):
-    s = store(spark, d, "C")
-    a, b = s.id(("9", "6")), s.id(("6", "9"))
-    col = lambda i: F.col(f"m_{i}") if i else F.lit(None).cast("long")
-    return s._part_schema(0).select("rec_id", col(a).alias("a"), col(b).alias("b"))
+    return store(spark, d, "C").wide(["9->6", "6->9"], bits=False).toDF("rec_id", "a", "b")
 
 
 @query("flt_presence", f"{C} SELECT rec_id FROM cu WHERE elem IN ('9->6', '6->9') GROUP BY rec_id HAVING count(*) = 2")

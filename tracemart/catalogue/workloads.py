@@ -1,65 +1,83 @@
-"""The experiment workloads: answers and costs as queries; times are bench.py's.
+"""The experiment workloads: each system's answers and costs as queries; the times are bench.py's.
 
 Patterns are drawn from walks that exist, with a fixed integer generator, so that both
-engines see the same ones.  A workload over generated traces has the generator in SQL.
+engines see the same ones.  A workload over generated traces has the generator in SQL; the
+number of traces follows the given tables (a sixth of the line items, at three sizes in X1).
 """
 
 from __future__ import annotations
 
-import time
-from collections.abc import Sequence
+from collections.abc import Callable, Sequence
+from functools import reduce
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..functions import folds
 from ..operators import baselines, fragments
-from ..operators.store import Store
+from ..operators.store import Store, work_dir
 from ..plans import candidates, selection
 from ..plans.pattern import Pattern, element_name
 from ..plans.rewrite import View, cover
 from ..plans.trail import maximal
-from ..sources import walks
+from ..sources import tables, walks
 from .base import C, J, S, kept, long_rows, query
 
-RECORDS = 2000
+#: Traces whose walks the workload's paths are drawn from.
+POOL = 1000
 QUERIES = 100
 
 
 # ---------------------------------------------------------------- generated traces
-def walk_sql(records: int, nodes: int, per_record: int, steps: int) -> str:
+def walk_sql(records: int | str, nodes: int, per_record: int, steps: int, name: str = "w") -> str:
     ways = ", ".join(str(w) for w in walks.neighbours(nodes))
     lcg = "({} * 1103515245 + 12345) % 2147483648"
-    return f"""WITH RECURSIVE ways AS (SELECT [{ways}] AS w),
-walk(rec_id, walk, step, src, dst, x, m) AS (
+    return f"""WITH RECURSIVE {name}ways AS (SELECT [{ways}] AS w),
+{name}alk(rec_id, walk, step, src, dst, x, m) AS (
   SELECT rec_id, walk, CAST(0 AS BIGINT), CAST(-1 AS BIGINT), (x >> 16) % {nodes}, x, CAST(0 AS BIGINT)
-  FROM (SELECT r.rec_id, k.walk, {lcg.format("(42 + 7919 * r.rec_id + 104729 * k.walk)")} AS x FROM range({records}) r(rec_id), range({per_record}) k(walk))
+  FROM (SELECT r.rec_id, k.walk, {lcg.format("(42 + 7919 * r.rec_id + 104729 * k.walk)")} AS x FROM (SELECT unnest(range({records})) AS rec_id) r, range({per_record}) k(walk))
   UNION ALL
   SELECT rec_id, walk, step + 1, dst, CAST(o[(y >> 16) % len(o) + 1] AS BIGINT), y, 1 + (y >> 8) % 1000
-  FROM (SELECT walk.*, {lcg.format("x")} AS y, w[dst + 1] AS o FROM walk, ways WHERE step < {steps})),
-wu AS (SELECT rec_id, src || '->' || dst AS elem, CAST(sum(m) AS BIGINT) AS m FROM walk WHERE step > 0 GROUP BY 1, 2)"""
+  FROM (SELECT {name}alk.*, {lcg.format("x")} AS y, w[dst + 1] AS o FROM {name}alk, {name}ways WHERE step < {steps})),
+{name}u AS (SELECT rec_id, src || '->' || dst AS elem, CAST(sum(m) AS BIGINT) AS m FROM {name}alk WHERE step > 0 GROUP BY 1, 2)"""
 
 
-W = walk_sql(RECORDS, 300, 12, 8)
+def traces(spark: SparkSession, d: str) -> int:
+    """How many traces W has beside the given tables: a sixth of the line items."""
+    return kept(spark, ("traces", d), lambda: tables.table(spark, d, "lineitem").count() // 6)
 
 
-def walk_rows(spark: SparkSession, records: int = RECORDS, **options) -> DataFrame:
-    return walks.walk_elements(spark, records, **options)
+_N = "(SELECT count(*) // 6 FROM lineitem)"
+W = walk_sql(_N, 300, 12, 8)
+#: Long traces, for patterns of hundreds of edges.
+LONG = {"per_record": 60, "steps": 16}
+WL = walk_sql("(SELECT count(*) // 120 FROM lineitem)", 300, 60, 16)
 
 
-def walk_store(spark: SparkSession, records: int = RECORDS, packed: bool = False) -> Store:
+def walk_store(spark: SparkSession, records: int, packed: bool = False, **options) -> Store:
     def make() -> Store:
-        s = Store.build(walk_rows(spark, records), "store-W")
+        s = Store.build(walks.walk_elements(spark, records, **options), "store-W")
         if packed:
             s.build_packed()
         return s
 
-    return kept(spark, ("W", records, packed), make)
+    return kept(spark, ("W", records, packed, *sorted(options.items())), make)
 
 
-def workload(kind: str = "uniform", n: int = QUERIES, theta: float = 1.0, records: int = RECORDS, low: int = 4, high: int = 7) -> list[Pattern]:
+def walk_rows(spark: SparkSession, records: int, **options) -> DataFrame:
+    """The traces as row triplets, written once."""
+
+    def make() -> str:
+        path = f"{work_dir(spark)}/walk-rows-{records}-{spark.sparkContext.applicationId}-{'-'.join(map(str, options.values()))}"
+        walks.walk_elements(spark, records, **options).write.mode("overwrite").parquet(path)
+        return path
+
+    return spark.read.schema("rec_id long, elem string, m long").parquet(kept(spark, ("walk rows", records, *sorted(options.items())), make))
+
+
+def workload(kind: str = "uniform", n: int = QUERIES, theta: float = 1.0, low: int = 4, high: int = 7) -> list[Pattern]:
     """n path patterns that traces of W hold, from a pool of as many walked paths."""
-    pool = walks.walked_paths(records, n, low, high)
+    pool = walks.walked_paths(POOL, n, low, high)
     paths = pool if kind == "uniform" else walks.draw(pool, n, "zipf", theta)
     return [Pattern.of(zip(p, p[1:])) for p in paths]
 
@@ -68,22 +86,19 @@ def items_of(patterns: Sequence[Pattern]) -> list[frozenset]:
     return [p.elements for p in patterns]
 
 
-def answers(long: DataFrame, patterns: Sequence[Pattern]) -> DataFrame:
-    """(query_id, matches, total) of a whole workload in one pass: long rows meet the queries' elements."""
-    spark = long.sparkSession
-    want = F.broadcast(spark.createDataFrame([(k, element_name(e), len(p.elements)) for k, p in enumerate(patterns) for e in p.elements], "query_id int, elem string, size long"))
-    hit = long.join(want, "elem").groupBy("rec_id", "query_id", "size").agg(F.count("*").alias("n"), F.sum("m").alias("v")).where("n = size")
-    ids = spark.createDataFrame([(k,) for k in range(len(patterns))], "query_id int")
-    got = hit.groupBy("query_id").agg(F.count("*").alias("matches"), F.sum("v").alias("total"))
-    return ids.join(got, "query_id", "left").select("query_id", F.coalesce("matches", F.lit(0)).alias("matches"), F.coalesce("total", F.lit(0)).alias("total"))
-
-
 def answers_sql(cte: str, table: str, patterns: Sequence[Pattern]) -> str:
     rows = ", ".join(f"({k}, '{element_name(e)}', {len(p.elements)})" for k, p in enumerate(patterns) for e in sorted(p.elements))
     return f"""{cte}, q(query_id, elem, size) AS (VALUES {rows}), hit AS (SELECT rec_id, query_id, CAST(sum(m) AS BIGINT) AS v FROM {table} JOIN q USING (elem) GROUP BY rec_id, query_id, size HAVING count(*) = size)
 SELECT q.query_id, count(DISTINCT hit.rec_id) AS matches, CAST(coalesce(sum(v), 0) AS BIGINT) AS total FROM (SELECT DISTINCT query_id FROM q) q LEFT JOIN hit USING (query_id) GROUP BY 1"""
 
 
+def sized_sql(cte: str, table: str, patterns: Sequence[Pattern], sizes: str) -> str:
+    """answers_sql for the traces below each of some numbers; sizes: SELECT .. AS records."""
+    rows = ", ".join(f"({k}, '{element_name(e)}', {len(p.elements)})" for k, p in enumerate(patterns) for e in sorted(p.elements))
+    return f"""{cte}, z AS ({sizes}), q(query_id, elem, size) AS (VALUES {rows}), hit AS (SELECT rec_id, query_id, CAST(sum(m) AS BIGINT) AS v FROM {table} JOIN q USING (elem) GROUP BY rec_id, query_id, size HAVING count(*) = size)
+SELECT records, q.query_id, count(hit.rec_id) AS matches, CAST(coalesce(sum(v), 0) AS BIGINT) AS total FROM z CROSS JOIN (SELECT DISTINCT query_id FROM q) q LEFT JOIN hit ON hit.query_id = q.query_id AND hit.rec_id < records GROUP BY 1, 2"""
+
+
 @query("src_walks", walk_sql(200, 300, 12, 8) + " SELECT rec_id, walk, step, src, dst, m FROM walk WHERE step > 0")
 def _(spark, d):
     return walks.walks(spark, 200)
@@ -96,50 +111,124 @@ def _(spark, d):
 
 
 _UNIFORM, _ZIPF = workload(), workload("zipf")
+#: What the two systems answer that need a join for each element of each pattern.
+FEW = _UNIFORM[:10]
 
 
-@query("x1_uniform_answers", answers_sql(W, "wu", _UNIFORM))
-def _(spark, d):
-    return answers(walk_rows(spark), _UNIFORM)
+# ---------------------------------------------------------------- one workload on every system
+def predicate_tables(spark: SparkSession, records: int) -> str:
+    def make() -> str:
+        path = f"{work_dir(spark)}/walk-predicates-{records}-{spark.sparkContext.applicationId}"
+        baselines.write_predicates(walk_rows(spark, records), path, "overwrite")
+        return path
+
+    return kept(spark, ("walk predicates", records), make)
+
+
+def adjacency_table(spark: SparkSession, records: int) -> DataFrame:
+    def make() -> str:
+        path = f"{work_dir(spark)}/walk-adjacency-{records}-{spark.sparkContext.applicationId}"
+        baselines.adjacency_map(walk_rows(spark, records)).write.mode("overwrite").parquet(path)
+        return path
+
+    return spark.read.schema("rec_id long, out map<string, bigint>").parquet(kept(spark, ("walk adjacency", records), make))
+
+
+#: System -> (query over the first `records` traces of W, patterns); every one has been laid out beforehand.
+SYSTEMS: dict[str, tuple[Callable[[SparkSession, int, Sequence[Pattern]], DataFrame], Sequence[Pattern]]] = {
+    "bits": (lambda spark, n, ps: walk_store(spark, n).answers(ps), _UNIFORM),
+    "triplet_division": (lambda spark, n, ps: baselines.division_answers(walk_rows(spark, n), ps), _UNIFORM),
+    "adjacency": (lambda spark, n, ps: baselines.adjacency_answers(adjacency_table(spark, n), ps), _UNIFORM),
+    "triplet_joins": (lambda spark, n, ps: baselines.joined_answers(ps, lambda p: baselines.triplet_join(walk_rows(spark, n), p)), FEW),
+    "predicate_joins": (lambda spark, n, ps: baselines.joined_answers(ps, lambda p: baselines.predicate_match(spark, predicate_tables(spark, n), p)), FEW),
+}
+
+
+def three_sizes(n: int) -> tuple[int, int, int]:
+    return n // 10, n // 2, n
+
+
+for _name, (_run, _patterns) in SYSTEMS.items():
+
+    @query(f"x1_{_name}", sized_sql(W, "wu", _patterns, f"SELECT {_N} // unnest([10, 2, 1]) AS records"))
+    def _(spark, d, run=_run, ps=_patterns):
+        """(records, query_id, matches, total) at a tenth, a half and all of the traces, measures fetched."""
+        return reduce(lambda a, b: a.union(b), [run(spark, n, ps).select(F.lit(n).cast("long").alias("records"), "query_id", "matches", "total") for n in three_sizes(traces(spark, d))])
 
 
 _C_QUERIES = [Pattern.parse(x) for x in ("9->6", "6->9->11", "{9->6, 6->9, 9->11}", "{9->14, 14->11, 9->6, 6->11}", "{9->9, 9->11, 11->9}", "{19->9, 9->19}", "{9->6, 6->9, 9->11, 11->9}")]
 
 
-@query("x1_history_answers", answers_sql(C, "cu", _C_QUERIES))
+@query("x1_history_bits", answers_sql(C, "cu", _C_QUERIES))
 def _(spark, d):
-    return answers(long_rows(spark, d, "C", False), _C_QUERIES)
+    from .base import store
+
+    return store(spark, d, "C").answers(_C_QUERIES)
+
+
+@query("x1_history_division", answers_sql(C, "cu", _C_QUERIES))
+def _(spark, d):
+    return baselines.division_answers(long_rows(spark, d, "C", False), _C_QUERIES)
 
 
 def sized_pattern(size: int, rec: int = 0) -> Pattern:
-    """A sub-graph of one trace of W with `size` edges."""
-    ways, found = walks.neighbours(300), []
-    for w in range(12):
-        path = [str(n) for n, _ in walks.walk(rec, w, 8, ways)]
-        found += [e for e in zip(path, path[1:]) if e not in found]
-    return Pattern.of(found[:size])
+    """A sub-graph of one long trace with `size` edges."""
+    ways, found = walks.neighbours(300), {}
+    for w in range(LONG["per_record"]):
+        path = [str(n) for n, _ in walks.walk(rec, w, LONG["steps"], ways)]
+        found |= dict.fromkeys(zip(path, path[1:]))
+    if len(found) < size:
+        raise ValueError(f"trace {rec} has {len(found)} edges")
+    return Pattern.of(list(found)[:size])
 
 
-_SIZED = [sized_pattern(n) for n in (1, 2, 5, 10, 20, 50)]
+SIZES = (1, 2, 5, 10, 50, 100, 250, 500)
+_SIZED = [sized_pattern(n) for n in SIZES]
 
 
-@query("x2_pattern_size", answers_sql(W, "wu", _SIZED))
+@query("x2_size_bits", answers_sql(WL, "wu", _SIZED))
 def _(spark, d):
-    """Matches against pattern size: they fall as patterns grow."""
-    return answers(walk_rows(spark), _SIZED)
+    """Matches against pattern size, of traces with up to 960 hops: they fall as patterns grow."""
+    return walk_store(spark, traces(spark, d) // 20, **LONG).answers(_SIZED, each=2)
+
+
+@query("x2_size_division", answers_sql(WL, "wu", _SIZED))
+def _(spark, d):
+    return baselines.division_answers(walk_rows(spark, traces(spark, d) // 20, **LONG), _SIZED)
+
+
+def density_sql(records: int | str, elements: int, percent: int) -> str:
+    return f"""SELECT rec_id, 'n' || e || '->x' AS elem, 1 + (y >> 8) % 1000 AS m FROM (SELECT rec_id, e, (((rec_id * 7919 + e * 104729 + 42) * 1103515245 + 12345) % 2147483648 * 1103515245 + 12345) % 2147483648 AS y FROM (SELECT unnest(range({records})) AS rec_id) r, range({elements}) x(e)) WHERE (y >> 12) % 100 < {percent}"""
+
+
+DENSITIES = (5, 10, 20, 50)
 
 
-def density_sql(records: int, elements: int, percent: int) -> str:
-    return f"""SELECT rec_id, 'n' || e || '->x' AS elem, 1 + (y >> 8) % 1000 AS m FROM (SELECT rec_id, e, (((rec_id * 7919 + e * 104729 + 42) * 1103515245 + 12345) % 2147483648 * 1103515245 + 12345) % 2147483648 AS y FROM range({records}) r(rec_id), range({elements}) x(e)) WHERE (y >> 12) % 100 < {percent}"""
+def dense_patterns(percent: int) -> list[Pattern]:
+    """Ten queries as dense as the data: of 20 elements that one trace in five-hundredths of all has, so many percent."""
+    return [Pattern.of((f"n{e}", "x") for e in walks.density_row(rec, 1000, percent)[: max(1, percent // 5)]) for rec in range(10)]
 
 
-@query("x3_density", " UNION ALL ".join(f"SELECT {p} AS density, count(*) AS cells, count(DISTINCT rec_id) AS records, CAST(sum(m) AS BIGINT) AS total FROM ({density_sql(300, 1000, p)})" for p in (5, 10, 20, 50)))
+def density_store(spark: SparkSession, records: int, percent: int) -> Store:
+    return kept(spark, ("density", records, percent), lambda: Store.build(walks.density_elements(spark, records, 1000, percent), f"density-{percent}"))
+
+
+def _density_sql() -> str:
+    one = lambda p: answers_sql(f"WITH t AS ({density_sql('(SELECT count(*) // 120 FROM lineitem)', 1000, p)})", "t", dense_patterns(p))
+    return " UNION ALL ".join(f"SELECT CAST({p} AS BIGINT) AS density, * FROM ({one(p)})" for p in DENSITIES)
+
+
+@query("x3_density_bits", _density_sql())
 def _(spark, d):
-    out = None
-    for p in (5, 10, 20, 50):
-        one = walks.density_elements(spark, 300, 1000, p).agg(F.lit(p).alias("density"), F.count("*").alias("cells"), F.count_distinct("rec_id").alias("records"), F.sum("m").alias("total"))
-        out = one if out is None else out.union(one)
-    return out
+    """Patterns as dense as the traces, at four densities."""
+    n = traces(spark, d) // 20
+    return reduce(lambda a, b: a.union(b), [density_store(spark, n, p).answers(dense_patterns(p)).select(F.lit(p).cast("long").alias("density"), "query_id", "matches", "total") for p in DENSITIES])
+
+
+@query("x3_density_division", _density_sql())
+def _(spark, d):
+    n = traces(spark, d) // 20
+    return reduce(lambda a, b: a.union(b), [baselines.division_answers(walks.density_elements(spark, n, 1000, p), dense_patterns(p)).select(F.lit(p).cast("long").alias("density"), "query_id", "matches", "total") for p in DENSITIES])
 
 
 def folder_bytes(spark: SparkSession, path: str) -> int:
@@ -150,40 +239,105 @@ def folder_bytes(spark: SparkSession, path: str) -> int:
 @query("x4_layout_bytes")
 def _(spark, d):
     """Bytes on disk of each layout against density (sizes depend on the writer, so rows only)."""
-    rows = []
-    for p in (5, 20):
-        long = walks.density_elements(spark, 500, 200, p)
-        s = Store.build(long, f"density-{p}")
+    rows, n = [], traces(spark, d) // 20
+    for p in DENSITIES:
+        s = density_store(spark, n, p)
         s.build_packed()
-        base = f"{s.path}/x"
-        baselines.adjacency(long).write.parquet(f"{base}-adjacency")
-        baselines.write_predicates(long, f"{base}-predicates")
-        for layout, path in (("wide", f"{s.path}/parts"), ("packed", f"{s.path}/packed"), ("triplets", f"{s.path}/long"), ("adjacency", f"{base}-adjacency"), ("predicates", f"{base}-predicates")):
-            rows.append((layout, p, folder_bytes(spark, path)))
+        base, long = f"{s.path}/x", walks.density_elements(spark, n, 1000, p)
+        long.repartition("rec_id").write.mode("overwrite").parquet(f"{base}-triplets")
+        baselines.adjacency(long).write.mode("overwrite").parquet(f"{base}-adjacency")
+        baselines.write_predicates(long, f"{base}-predicates", "overwrite")
+        rows += [("wide", p, s.bytes()["parts"]), ("packed", p, s.bytes()["packed"])]
+        rows += [(k, p, folder_bytes(spark, f"{base}-{k}")) for k in ("triplets", "adjacency", "predicates")]
     return spark.createDataFrame(rows, "layout string, density int, bytes long")
 
 
-_DOMAIN = (100, 400, 1000)
+@query("x4_view_overhead")
+def _(spark, d):
+    """Bytes that views add, in percent of the parts: presence views and trail views, by budget."""
+    rows, n = [], traces(spark, d)
+    for k in (25, 50, 100):
+        for kind in ("V", "T"):
+            before, after = walk_store(spark, n).bytes(), with_views(spark, k, n, kinds=kind)
+            size = sum(folder_bytes(spark, f"{after.path}/{t.split('_')[-1]}") for t in after.families)
+            rows.append((kind, k, len(after.views), size, round(100 * size / before["parts"], 3)))
+    return spark.createDataFrame(rows, "kind string, budget int, views int, bytes long, percent_of_parts double")
+
+
+# ---------------------------------------------------------------- growing universes
+DOMAINS = (1000, 5000, 20000)
+_CLEAN = "translate({}, '[>', '()')"
+_DOMAIN_SQL = f"""WITH bv AS (SELECT doc_id, string_split_regex(lower(text), '[ \n]+') AS w FROM documents), bx AS (SELECT doc_id, w, unnest(range(1, len(w) + 1)) AS i FROM bv), bt AS (SELECT doc_id, {_CLEAN.format('w[i]')} AS word, i FROM bx WHERE w[i] <> ''),
+be AS (SELECT doc_id, lag(word) OVER (PARTITION BY doc_id ORDER BY i) AS a, word AS b FROM bt), bp AS (SELECT doc_id AS rec_id, a || '->' || b AS elem, count(*) AS m FROM be WHERE a IS NOT NULL GROUP BY 1, 2),
+bf AS (SELECT elem, row_number() OVER (ORDER BY count(*) DESC, elem) AS k FROM bp GROUP BY elem), cells AS (SELECT rec_id, elem, m, k FROM bp JOIN bf USING (elem)),
+dom AS (SELECT unnest([{', '.join(map(str, DOMAINS))}]) AS domain), mine AS (SELECT domain, rec_id, elem, k, row_number() OVER (PARTITION BY domain, rec_id ORDER BY k) AS up, row_number() OVER (PARTITION BY domain, rec_id ORDER BY k DESC) AS down, count(*) OVER (PARTITION BY domain, rec_id) AS n FROM cells JOIN dom ON k <= domain),
+chosen AS (SELECT domain, rec_id AS query_id FROM (SELECT DISTINCT domain, rec_id FROM mine WHERE n >= 6) QUALIFY row_number() OVER (PARTITION BY domain ORDER BY rec_id) <= 20), q AS (SELECT m.domain, c.query_id, m.elem FROM chosen c JOIN mine m ON m.domain = c.domain AND m.rec_id = c.query_id WHERE up <= 3 OR down <= 3),
+hit AS (SELECT q.domain, q.query_id, cells.rec_id, CAST(sum(m) AS BIGINT) AS v FROM q JOIN cells USING (elem) GROUP BY ALL HAVING count(*) = 6)
+SELECT CAST(domain AS BIGINT) AS domain, query_id, count(*) AS matches, CAST(sum(v) AS BIGINT) AS total FROM hit GROUP BY ALL"""
+
+
+def word_pairs(spark: SparkSession, d: str) -> DataFrame:
+    """(rec_id, elem, m): a document's neighbouring words with their number; [ and > in words are replaced."""
+    v = tables.words(spark, d).withColumn("node", F.expr(_CLEAN.format("node")))
+    w = Window.partitionBy("rec_id").orderBy("at")
+    return v.select("rec_id", F.lag("node").over(w).alias("a"), F.col("node").alias("b")).where("a IS NOT NULL").groupBy("rec_id", F.concat("a", F.lit("->"), "b").alias("elem")).agg(F.count("*").alias("m"))
+
+
+def domain_cells(spark: SparkSession, d: str) -> DataFrame:
+    """(rec_id, elem, m, k) of the most frequent word pairs, k their rank; written once."""
+
+    def make() -> str:
+        path = f"{work_dir(spark)}/domain-{abs(hash(d))}-{spark.sparkContext.applicationId}"
+        word_pairs(spark, d).write.mode("overwrite").parquet(f"{path}/pairs")
+        pairs = spark.read.schema("rec_id long, elem string, m long").parquet(f"{path}/pairs")
+        top = pairs.groupBy("elem").agg(F.count("*").alias("n")).orderBy(F.desc("n"), "elem").limit(max(DOMAINS))
+        ranked = top.withColumn("k", F.row_number().over(Window.orderBy(F.desc("n"), "elem"))).select("elem", "k")
+        pairs.join(F.broadcast(ranked), "elem").select("rec_id", "elem", "m", "k").write.mode("overwrite").parquet(f"{path}/cells")
+        return f"{path}/cells"
+
+    return spark.read.schema("rec_id long, elem string, m long, k int").parquet(kept(spark, ("domain cells", d), make))
+
+
+def domain_workload(spark: SparkSession, d: str, domain: int) -> dict[int, Pattern]:
+    """For each of 20 documents its three most and three least frequent pairs within the domain: patterns over many parts."""
+    from ..plans.pattern import parse_element
+
+    w = Window.partitionBy("rec_id")
+    mine = domain_cells(spark, d).where(F.col("k") <= domain).select("rec_id", "elem", F.row_number().over(w.orderBy("k")).alias("up"), F.row_number().over(w.orderBy(F.desc("k"))).alias("down"), F.count("*").over(w).alias("n")).where("n >= 6 AND (up <= 3 OR down <= 3)")
+    ids = mine.select("rec_id").distinct().orderBy("rec_id").limit(20)
+    found: dict[int, list] = {}
+    for r in mine.join(F.broadcast(ids), "rec_id").collect():
+        found.setdefault(r["rec_id"], []).append(parse_element(r["elem"]))
+    return {i: Pattern.of(found[i]) for i in sorted(found)}
+
 
+def domain_store(spark: SparkSession, d: str, domain: int) -> Store:
+    """The domain's pairs in parts of 1000 columns, the most frequent ones first."""
+    return kept(spark, ("domain store", d, domain), lambda: Store.build(domain_cells(spark, d).where(F.col("k") <= domain), f"domain-{domain}", 1000, "frequency"))
 
-@query("x5_domain", f"""WITH RECURSIVE bv AS (SELECT doc_id, string_split_regex(lower(text), '[ \n]+') AS w FROM documents), bx AS (SELECT doc_id, w, unnest(range(1, len(w) + 1)) AS i FROM bv), bt AS (SELECT doc_id, w[i] AS word, i FROM bx WHERE w[i] <> ''), be AS (SELECT doc_id, lag(word) OVER (PARTITION BY doc_id ORDER BY i) AS a, word AS b FROM bt), bp AS (SELECT DISTINCT doc_id, a || '->' || b AS elem FROM be WHERE a IS NOT NULL),
-bf AS (SELECT elem, count(*) AS n, row_number() OVER (ORDER BY count(*) DESC, elem) AS k FROM bp GROUP BY elem) """ + " UNION ALL ".join(f"SELECT {n} AS domain, count(*) AS cells, count(DISTINCT doc_id) AS records FROM bp JOIN bf USING (elem) WHERE k <= {n}" for n in _DOMAIN))
+
+def _named(answers: DataFrame, ids: Sequence[int]) -> DataFrame:
+    names = answers.sparkSession.createDataFrame(list(enumerate(ids)), "query_id int, id long")
+    return answers.join(F.broadcast(names), "query_id").select(F.col("id").alias("query_id"), "matches", "total")
+
+
+def _domains(spark: SparkSession, d: str, run: Callable[[int, list[Pattern]], DataFrame]) -> DataFrame:
+    out = []
+    for n in DOMAINS:
+        w = domain_workload(spark, d, n)
+        out.append(_named(run(n, list(w.values())), list(w)).select(F.lit(n).cast("long").alias("domain"), "query_id", "matches", "total"))
+    return reduce(lambda a, b: a.union(b), out)
+
+
+@query("x5_domain_bits", _DOMAIN_SQL)
 def _(spark, d):
-    """The most frequent word pairs of the documents as ever larger element universes."""
-    from ..sources import tables
-    from pyspark.sql import Window
+    """The most frequent word pairs of the documents as ever larger universes: patterns over 1, 5 and 20 parts, joined by record."""
+    return _domains(spark, d, lambda n, ps: domain_store(spark, d, n).answers(ps, each=1))
 
-    v = tables.words(spark, d)
-    w = Window.partitionBy("rec_id").orderBy("at")
-    pairs = v.select("rec_id", F.lag("node").over(w).alias("a"), F.col("node").alias("b")).where("a IS NOT NULL").select("rec_id", F.concat_ws("->", "a", "b").alias("elem")).distinct()
-    top = pairs.groupBy("elem").agg(F.count("*").alias("n")).orderBy(F.desc("n"), "elem").limit(max(_DOMAIN))
-    ranked = top.withColumn("k", F.row_number().over(Window.orderBy(F.desc("n"), "elem"))).select("elem", "k")
-    hit = pairs.join(F.broadcast(ranked), "elem")
-    out = None
-    for n in _DOMAIN:
-        one = hit.where(F.col("k") <= n).agg(F.lit(n).alias("domain"), F.count("*").alias("cells"), F.count_distinct("rec_id").alias("records"))
-        out = one if out is None else out.union(one)
-    return out
+
+@query("x5_domain_division", _DOMAIN_SQL)
+def _(spark, d):
+    return _domains(spark, d, lambda n, ps: baselines.division_answers(domain_cells(spark, d).where(F.col("k") <= n).drop("k"), ps))
 
 
 # ---------------------------------------------------------------- view budgets
@@ -233,99 +387,90 @@ def _(spark, d):
     return spark.createDataFrame(rows, "theta double, budget int, relative_bits double, relative_columns double")
 
 
-@query("x9_candidates")
-def _(spark, d):
-    rows = []
-    for kind, w in (("uniform", _UNIFORM), ("zipf", _ZIPF)):
-        for sup in range(1, 11):
-            t = time.perf_counter()
-            n = len(candidates.presence(items_of(w), sup))
-            m = len(candidates.trails([maximal(p) for p in w], min_sup=sup))
-            rows.append((kind, sup, n, m, time.perf_counter() - t < 60))
-    return spark.createDataFrame(rows, "kind string, min_sup int, presence_candidates int, trail_candidates int, quick boolean")
-
+def _paths_sql(patterns: Sequence[Pattern]) -> str:
+    rows = ", ".join(f"({k}, [{', '.join(repr(n) for n in maximal(p)[0].nodes)}])" for k, p in enumerate(patterns))
+    return f"p(q, nodes) AS (VALUES {rows})"
 
-def with_views(spark: SparkSession, k: int, records: int = RECORDS) -> Store:
-    """W with k presence views and k trail views (SUM) for the uniform workload."""
 
-    def make() -> Store:
-        s = walk_store(spark, records)
-        w = items_of(_UNIFORM)
-        pv = [View(i + 1, "V", p.items) for i, p in enumerate(selection.greedy(w, candidates.closure(w), k, stop_on_atomic=False))]
-        t = [maximal(p) for p in _UNIFORM]
-        tv = [View(len(pv) + i + 1, "T", p.items, p.trail, "SUM", ("sum",)) for i, p in enumerate(selection.greedy_trails(t, candidates.trails(t), k, stop_on_atomic=False))]
-        return s.materialize([*pv, *tv])
+def _candidates_sql(patterns: Sequence[Pattern]) -> str:
+    """Every query and every intersection of queries, with the number of queries that contain it."""
+    rows = ", ".join(f"({k}, [{', '.join(repr(n) for n in p.names())}])" for k, p in enumerate(patterns))
+    return f"""WITH RECURSIVE q(q, items) AS (VALUES {rows}), c AS (SELECT DISTINCT items FROM q UNION SELECT list_sort(list_intersect(c.items, q.items)) FROM c, q WHERE len(list_intersect(c.items, q.items)) > 1),
+s AS (SELECT c.items, count(*) AS support FROM c, q WHERE len(list_intersect(c.items, q.items)) = len(c.items) GROUP BY 1)
+SELECT CAST(k AS BIGINT) AS min_sup, count(items) AS candidates FROM range(1, 11) r(k) LEFT JOIN s ON support >= k GROUP BY 1"""
 
-    return kept(spark, ("W views", k, records), make)
 
+def _trail_candidates_sql(patterns: Sequence[Pattern]) -> str:
+    """Pieces of two edges or more between ends of paths and nodes where paths part or meet."""
+    return f"""WITH {_paths_sql(patterns)}, u AS (SELECT DISTINCT nodes FROM p), e AS (SELECT nodes, nodes[i] AS a, nodes[i + 1] AS b FROM (SELECT nodes, unnest(range(1, len(nodes))) AS i FROM u)),
+marks AS (SELECT nodes[1] AS n FROM u UNION SELECT nodes[-1] FROM u UNION SELECT a FROM e GROUP BY a HAVING count(DISTINCT b) > 1 AND count(DISTINCT nodes) > 1 UNION SELECT b FROM e GROUP BY b HAVING count(DISTINCT a) > 1 AND count(DISTINCT nodes) > 1),
+at AS (SELECT q, nodes, i FROM (SELECT q, nodes, unnest(range(1, len(nodes) + 1)) AS i FROM p) x JOIN marks ON nodes[i] = n),
+pieces AS (SELECT a.nodes[a.i:b.i] AS piece, count(DISTINCT a.q) AS support FROM at a JOIN at b ON a.q = b.q AND b.i - a.i > 1 GROUP BY 1)
+SELECT CAST(k AS BIGINT) AS min_sup, count(piece) AS candidates FROM range(1, 11) r(k) LEFT JOIN pieces ON support >= k GROUP BY 1"""
 
-def matched(s: Store, patterns: Sequence[Pattern], views: Sequence[View]) -> DataFrame:
-    """(query_id, matches) of a workload on the wide layout in one scan: one conditional count per query."""
-    columns, need, bits_read = [], set(), set()
-    for k, p in enumerate(patterns):
-        chosen, single, bits = s._bits(p.elements, views)
-        need |= s._need(single, chosen)
-        columns.append(F.count_if(s._all(bits)).alias(f"q{k}"))
-    one = s.frame(need).agg(*columns)
-    return one.select(F.posexplode(F.array(*(F.col(c) for c in one.columns)))).select(F.col("pos").alias("query_id"), F.col("col").alias("matches"))
 
+for _kind, _w in (("uniform", _UNIFORM), ("zipf", _ZIPF)):
 
-_TOTALS = answers_sql(W, "wu", _UNIFORM)
+    @query(f"x9_candidates_{_kind}", _candidates_sql(_w))
+    def _(spark, d, w=_w):
+        """Presence candidates against minSup, by frequent item sets without those that a larger one replaces."""
+        return spark.createDataFrame([(k, len(candidates.presence(items_of(w), k))) for k in range(1, 11)], "min_sup long, candidates long")
 
-
-@query("x6_matches_without_views", f"SELECT query_id, matches FROM ({_TOTALS})")
-def _(spark, d):
-    return matched(walk_store(spark), _UNIFORM, ())
-
-
-@query("x6_matches_with_views", f"SELECT query_id, matches FROM ({_TOTALS})")
-def _(spark, d):
-    s = with_views(spark, 50)
-    return matched(s, _UNIFORM, [v for v in s.views if v.kind == "V"])
+    @query(f"x9_trail_candidates_{_kind}", _trail_candidates_sql(_w))
+    def _(spark, d, w=_w):
+        return spark.createDataFrame([(k, len(candidates.trails([maximal(p) for p in w], min_sup=k))) for k in range(1, 11)], "min_sup long, candidates long")
 
 
-def summed(s: Store, patterns: Sequence[Pattern], views: Sequence[View]) -> DataFrame:
-    """(query_id, total): SUM over each path pattern, all in one scan of the wide layout."""
-    columns, need = [], set()
-    for k, p in enumerate(patterns):
-        t = maximal(p)[0]
-        chosen, single, bits = s._bits(p.elements, views)
-        value, used, bare = s._fold(t, folds.SUM, views, False)
-        need |= s._need([*single, *bare], [*chosen, *used])
-        columns.append(F.coalesce(F.sum(F.when(s._all(bits), value)), F.lit(0)).alias(f"q{k}"))
-    one = s.frame(need).agg(*columns)
-    return one.select(F.posexplode(F.array(*(F.col(c) for c in one.columns)))).select(F.col("pos").alias("query_id"), F.col("col").alias("total"))
+def with_views(spark: SparkSession, k: int, records: int, patterns: Sequence[Pattern] = _UNIFORM, kinds: str = "VT") -> Store:
+    """W with up to k presence views and k trail views (SUM), picked greedily for the patterns."""
 
-
-@query("x7_totals_without_views", f"SELECT query_id, total FROM ({_TOTALS})")
-def _(spark, d):
-    return summed(walk_store(spark), _UNIFORM, ())
-
-
-@query("x7_totals_with_views", f"SELECT query_id, total FROM ({_TOTALS})")
-def _(spark, d):
-    s = with_views(spark, 50)
-    return summed(s, _UNIFORM, s.views)
-
-
-@query("x8_zipf_answers", answers_sql(W, "wu", _ZIPF))
-def _(spark, d):
-    return answers(walk_rows(spark), _ZIPF)
+    def make() -> Store:
+        w, views = items_of(patterns), []
+        if "V" in kinds:
+            views += [View(i + 1, "V", p.items) for i, p in enumerate(selection.greedy(w, candidates.closure(w), k, stop_on_atomic=False))]
+        if "T" in kinds:
+            t = [maximal(p) for p in patterns]
+            views += [View(len(views) + i + 1, "T", p.items, p.trail, "SUM", ("sum",)) for i, p in enumerate(selection.greedy_trails(t, candidates.trails(t), k, stop_on_atomic=False))]
+        return walk_store(spark, records).materialize(views)
+
+    return kept(spark, ("W views", k, records, kinds, "|".join(sorted(map(str, patterns)))), make)
+
+
+#: Answers of a workload from W with so many views of either kind; bench.py times the same.
+for _kind, _w in (("uniform", _UNIFORM), ("zipf", _ZIPF)):
+    for _k in (0, 50, 100):
+        _x = "x8_zipf" if _kind == "zipf" else "x6"
+
+        @query(f"{_x}_patterns_{_k}_views", answers_sql(W, "wu", _w))
+        def _(spark, d, k=_k, w=_w):
+            """Patterns with their measures fetched; presence views stand in for bits."""
+            s = with_views(spark, k, traces(spark, d), w, "V") if k else walk_store(spark, traces(spark, d))
+            return s.answers(w, s.views)
+
+        @query(f"{'x8_zipf' if _kind == 'zipf' else 'x7'}_trails_{_k}_views", answers_sql(W, "wu", _w))
+        def _(spark, d, k=_k, w=_w):
+            """SUM along the patterns' paths; trail views stand in for bits and measures."""
+            s = with_views(spark, k, traces(spark, d), w, "T") if k else walk_store(spark, traces(spark, d))
+            return s.answers(w, s.views, "trails")
+
+
+def mined(spark: SparkSession, records: int) -> dict[str, list[frozenset]]:
+    """Fragments of W by training sample, best first: mined over all elements of the sampled traces, from 2 % of them on."""
+    long, w, out = walk_rows(spark, records), items_of(_UNIFORM), {}
+    for mode, sample in (("Q", fragments.sample_answers(long, w)), ("Q+D", fragments.sample_mixed(long, w))):
+        n = sample.select("rec_id").distinct().count()
+        out[mode] = [fragments.as_items(f) for f in fragments.discriminative(fragments.mine(sample, max(2, n // 50), 3), 1.1, 100)]
+    return out
 
 
-def fragment_costs(spark: SparkSession, budgets: Sequence[int] = (10, 25, 50, 100)) -> list[tuple]:
+def fragment_costs(spark: SparkSession, records: int, budgets: Sequence[int] = (10, 25, 50, 100)) -> list[tuple]:
     """(mode, columns, bits, trail columns): fragments by training sample, views, and both."""
-    long = walk_rows(spark)
     w, trails = items_of(_UNIFORM), [maximal(p) for p in _UNIFORM]
-    names = sorted({n for p in _UNIFORM for n in p.names()})
-    base = long.where(F.col("elem").isin(names))
     rows, empty = [], Store(None, "", {}, [])
     picks_v, picks_t = selection.greedy(w, candidates.closure(w), max(budgets), stop_on_atomic=False), selection.greedy_trails(trails, candidates.trails(trails), max(budgets), stop_on_atomic=False)
-    mined = {}
-    for mode, sample in (("Q", fragments.sample_answers(base, w)), ("Q+D", fragments.sample_mixed(base, w))):
-        mined[mode] = [fragments.as_items(f) for f in fragments.discriminative(fragments.mine(sample, 3, 3), 1.1, max(budgets))]
+    found = kept(spark, ("mined", records), lambda: mined(spark, records))
     for k in budgets:
-        sets = {m: [View(i, "F", f) for i, f in enumerate(fs[:k])] for m, fs in mined.items()}
+        sets = {m: [View(i, "F", f) for i, f in enumerate(fs[:k])] for m, fs in found.items()}
         sets["views"] = [View(1000 + i, "V", p.items) for i, p in enumerate(picks_v[:k])]
         sets["Q and views"] = sets["Q"][: k // 2] + sets["views"][: k - k // 2]
         for mode, vs in sets.items():
@@ -336,13 +481,13 @@ def fragment_costs(spark: SparkSession, budgets: Sequence[int] = (10, 25, 50, 10
 
 @query("x10_fragments")
 def _(spark, d):
-    rows = kept(spark, ("fragment costs",), lambda: fragment_costs(spark))
+    rows = kept(spark, ("fragment costs", d), lambda: fragment_costs(spark, traces(spark, d) // 10))
     return spark.createDataFrame(rows, "mode string, budget int, bits int, trail_columns int")
 
 
 @query("x11_fragments_trails")
 def _(spark, d):
-    rows = kept(spark, ("fragment costs",), lambda: fragment_costs(spark))
+    rows = kept(spark, ("fragment costs", d), lambda: fragment_costs(spark, traces(spark, d) // 10))
     return spark.createDataFrame([(m, k, t) for m, k, _, t in rows], "mode string, budget int, trail_columns int")
 
 
@@ -352,13 +497,13 @@ _STATS = "SELECT '{0}' AS name, count(*) AS records, min(n) AS lo, max(n) AS hi,
 @query("x12_statistics", f"{W}, {S.removeprefix('WITH RECURSIVE ')}, {C.removeprefix('WITH RECURSIVE ')}, {J.removeprefix('WITH RECURSIVE ')} " + " UNION ALL ".join(_STATS.format(a, b) for a, b in (("W", "wu"), ("S", "su"), ("C", "cu"), ("J", "ju"))))
 def _(spark, d):
     out = None
-    for name, rows in (("W", walk_rows(spark)), *((s, long_rows(spark, d, s, False)) for s in "SCJ")):
+    for name, rows in (("W", walk_rows(spark, traces(spark, d))), *((s, long_rows(spark, d, s, False)) for s in "SCJ")):
         one = rows.groupBy("rec_id").agg(F.count("*").alias("n")).agg(F.lit(name).alias("name"), F.count("*").alias("records"), F.min("n").alias("lo"), F.max("n").alias("hi"), F.sum("n").alias("measures"))
         out = one if out is None else out.union(one)
     return out
 
 
-@query("x14_bits_per_record", f"{C} SELECT rec_id, round(count(*) * 1.0 / (SELECT count(DISTINCT elem) FROM cu), 6) AS density FROM cu GROUP BY rec_id")
+@query("c16_density", f"{C} SELECT rec_id, round(count(*) * 1.0 / (SELECT count(DISTINCT elem) FROM cu), 6) AS density FROM cu GROUP BY rec_id")
 def _(spark, d):
     e = long_rows(spark, d, "C", False)
     n = e.agg(F.count_distinct("elem").alias("all"))

@@ -2,7 +2,9 @@
 
 A fold has distributive partials: each is a column of one number per edge, merged over
 edges; finish turns the merged partials into the value.  A fold that merges
-idempotently may see an edge twice.
+idempotently may see an edge twice.  Null (unknown) measures are skipped by every fold, as
+SQL's aggregates do: COUNT counts known measures, the others are null without one.  A
+user's own fold gets the nulls.
 """
 
 from __future__ import annotations
@@ -47,17 +49,21 @@ class Fold:
 
     @property
     def stored(self) -> tuple[str, ...]:
-        """The partials a trail view stores; a count follows from the trail."""
+        """The partials a trail view stores; a count follows from the trail where all measures are known."""
         return tuple(p for p in self.partials if p != "count")
 
 
+def _per(total: Column, n: Column) -> Column:
+    return total.cast("double") / F.nullif(n, F.lit(0))
+
+
 SUM = Fold("SUM", ("sum",), lambda p: p["sum"])
 MAX = Fold("MAX", ("max",), lambda p: p["max"], idempotent=True)
 MIN = Fold("MIN", ("min",), lambda p: p["min"], idempotent=True)
 COUNT = Fold("COUNT", ("count",), lambda p: p["count"])
-AVG = Fold("AVG", ("sum", "count"), lambda p: p["sum"].cast("double") / p["count"])
-VARIANCE = Fold("VAR", ("sum", "sumsq", "count"), lambda p: p["sumsq"].cast("double") / p["count"] - F.pow(p["sum"].cast("double") / p["count"], F.lit(2)))
-STDDEV = Fold("STDDEV", ("sum", "sumsq", "count"), lambda p: F.sqrt(F.greatest(VARIANCE.finish(p), F.lit(0.0))))
+AVG = Fold("AVG", ("sum", "count"), lambda p: _per(p["sum"], p["count"]))
+VARIANCE = Fold("VAR", ("sum", "sumsq", "count"), lambda p: _per(p["sumsq"], p["count"]) - F.pow(_per(p["sum"], p["count"]), F.lit(2)))
+STDDEV = Fold("STDDEV", ("sum", "sumsq", "count"), lambda p: F.when(VARIANCE.finish(p).isNotNull(), F.sqrt(F.greatest(VARIANCE.finish(p), F.lit(0.0)))))
 FOLDS = {f.name: f for f in (SUM, MAX, MIN, COUNT, AVG, VARIANCE, STDDEV)}
 
 

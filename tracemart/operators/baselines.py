@@ -2,13 +2,13 @@
 
 from __future__ import annotations
 
-from collections.abc import Sequence
+from collections.abc import Callable, Sequence
 from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..plans.pattern import Element, element_name
+from ..plans.pattern import Element, Pattern, element_name
 
 
 def _names(items: Sequence[Element]) -> list[str]:
@@ -30,6 +30,50 @@ def triplet_division(long: DataFrame, items: Sequence[Element]) -> DataFrame:
     return got.where(F.col("n") == len(names)).drop("n")
 
 
+def division_answers(long: DataFrame, patterns: Sequence[Pattern]) -> DataFrame:
+    """(query_id, matches, total) of a whole workload by one division: long rows meet the queries' elements.
+
+    The queries' elements are joined as Catalyst sees fit: they are rows of the driver, not broadcast by force.
+    """
+    spark = long.sparkSession
+    want = spark.createDataFrame([(k, element_name(e), len(p.elements)) for k, p in enumerate(patterns) for e in p.elements], "query_id int, elem string, size long")
+    hit = long.join(want, "elem").groupBy("rec_id", "query_id", "size").agg(F.count("*").alias("n"), F.sum("m").alias("v")).where("n = size")
+    ids = spark.createDataFrame([(k,) for k in range(len(patterns))], "query_id int")
+    got = hit.groupBy("query_id").agg(F.count("*").alias("matches"), F.sum("v").alias("total"))
+    return ids.join(got, "query_id", "left").select("query_id", F.coalesce("matches", F.lit(0)).alias("matches"), F.coalesce("total", F.lit(0)).alias("total"))
+
+
+def joined_answers(patterns: Sequence[Pattern], match: Callable[[list[Element]], DataFrame]) -> DataFrame:
+    """(query_id, matches, total) of a workload on a layout that matches one pattern at a time."""
+
+    def one(k: int, p: Pattern) -> DataFrame:
+        total = reduce(lambda a, b: a + b, [F.coalesce(F.col(f"`{n}`"), F.lit(0)) for n in p.names()])
+        return match(sorted(p.elements)).agg(F.lit(k).alias("query_id"), F.count("*").alias("matches"), F.coalesce(F.sum(total), F.lit(0)).alias("total"))
+
+    return reduce(lambda a, b: a.union(b), [one(k, p) for k, p in enumerate(patterns)])
+
+
+def adjacency_map(long: DataFrame) -> DataFrame:
+    """One nested row per trace with a map from element to measure; null elements are left out, of repeated ones the measures are summed."""
+    one = long.where("elem IS NOT NULL").groupBy("rec_id", "elem").agg(F.sum("m").alias("m"))
+    return one.groupBy("rec_id").agg(F.map_from_entries(F.collect_list(F.struct("elem", "m"))).alias("out"))
+
+
+def adjacency_answers(nested: DataFrame, patterns: Sequence[Pattern], each: int = 8) -> DataFrame:
+    """(query_id, matches, total) of a workload over nested rows: every trace's map is searched for every element."""
+    out = []
+    for a in range(0, len(patterns), each):
+        columns, rows = [], []
+        for k, p in enumerate(patterns[a : a + each], a):
+            names = p.names()
+            has = reduce(lambda x, y: x & y, [F.map_contains_key("out", n) for n in names])
+            total = reduce(lambda x, y: x + y, [F.coalesce(F.try_element_at("out", F.lit(n)), F.lit(0)) for n in names])
+            columns += [F.count_if(has).alias(f"n{k}"), F.sum(F.when(has, total)).alias(f"v{k}")]
+            rows.append(F.struct(F.lit(k).alias("query_id"), F.col(f"n{k}").alias("matches"), F.coalesce(F.col(f"v{k}"), F.lit(0)).alias("total")))
+        out.append(nested.agg(*columns).select(F.inline(F.array(*rows))))
+    return reduce(lambda a, b: a.union(b), out)
+
+
 def adjacency(long: DataFrame) -> DataFrame:
     """One nested row per trace, as a graph store holds it."""
     return long.groupBy("rec_id").agg(F.array_sort(F.collect_list(F.struct("elem", "m"))).alias("out"))
@@ -47,9 +91,9 @@ def adjacency_match(nested: DataFrame, items: Sequence[Element]) -> DataFrame:
     return nested.where(has).select("rec_id", *(get(n).alias(n) for n in names))
 
 
-def write_predicates(long: DataFrame, path: str) -> None:
+def write_predicates(long: DataFrame, path: str, mode: str = "error") -> None:
     """A two-column table per predicate (element): directories that a query's elements pick."""
-    long.select("rec_id", "m", "elem").repartition("elem").write.partitionBy("elem").parquet(path)
+    long.select("rec_id", "m", "elem").repartition("elem").write.mode(mode).partitionBy("elem").parquet(path)
 
 
 def predicate_match(spark: SparkSession, path: str, items: Sequence[Element], rec_type: str = "long") -> DataFrame:
@@ -65,14 +109,17 @@ def full_scan(wide: DataFrame, columns: dict[str, str]) -> DataFrame:
     return wide.where(has).select("rec_id", *(F.col(c).alias(n) for n, c in sorted(columns.items())))
 
 
-def recursive_paths(edges: DataFrame, start: str, end: str, most: int) -> DataFrame:
-    """(rec_id, path, hops, cents): paths of a trace from one node to another, by recursive SQL over rows."""
+def recursive_paths(edges: DataFrame, start: str, end: str) -> DataFrame:
+    """(rec_id, path, hops, cents): simple paths of any length from one node of a trace to another, by recursive SQL over rows.
+
+    Hops between the same nodes are paths of their own.  Null nodes are on no path; a null measure makes the path's null.
+    """
     edges.select("rec_id", "src", "dst", "cents").createOrReplaceTempView("__hops")
     return edges.sparkSession.sql(f"""
-      WITH RECURSIVE walk(rec_id, node, path, hops, cents) AS (
-        SELECT rec_id, dst, concat(src, '>', dst), 1, cents FROM __hops WHERE src = '{start}'
+      WITH RECURSIVE walk(rec_id, node, p, cents) AS (
+        SELECT rec_id, dst, array(src, dst), cents FROM __hops WHERE src = '{start}' AND dst <> '{start}'
         UNION ALL
-        SELECT w.rec_id, h.dst, concat(w.path, '>', h.dst), w.hops + 1, w.cents + h.cents
+        SELECT w.rec_id, h.dst, array_append(w.p, h.dst), w.cents + h.cents
         FROM walk w JOIN __hops h ON h.rec_id = w.rec_id AND h.src = w.node
-        WHERE w.hops < {most} AND w.node <> '{end}')
-      SELECT rec_id, path, CAST(hops AS BIGINT) AS hops, cents FROM walk WHERE node = '{end}'""")
+        WHERE w.node <> '{end}' AND NOT array_contains(w.p, h.dst))
+      SELECT rec_id, array_join(p, '>') AS path, CAST(size(p) - 1 AS BIGINT) AS hops, cents FROM walk WHERE node = '{end}'""")

@@ -21,8 +21,8 @@ def sample_answers(long: DataFrame, patterns: Sequence[Items], names: Sequence[S
     """Traces that answer some query of the workload (mode Q), in one pass over the long rows."""
     spark = long.sparkSession
     rows = [(k, "->".join(e)) for k, p in enumerate(patterns) for e in p]
-    want = F.broadcast(spark.createDataFrame(rows, "q int, elem string"))
-    size = F.broadcast(spark.createDataFrame([(k, len(p)) for k, p in enumerate(patterns)], "q int, size long"))
+    want = spark.createDataFrame(rows, "q int, elem string")
+    size = spark.createDataFrame([(k, len(p)) for k, p in enumerate(patterns)], "q int, size long")
     hit = long.join(want, "elem").groupBy("rec_id", "q").agg(F.count("*").alias("n")).join(size, "q").where("n = size").select("rec_id").distinct()
     return long.join(hit, "rec_id", "left_semi")
 
@@ -40,32 +40,43 @@ def sample_mixed(long: DataFrame, patterns: Sequence[Items], random_share: float
 def mine(sample: DataFrame, min_sup: int, most_edges: int = 3, limit: int = 200_000) -> dict[Items, int]:
     """Connected edge sets of up to most_edges edges in min_sup traces or more, with their supports.
 
-    Level n joins each trace's occurrences with its frequent edges; only supports reach the driver.
+    Level n joins each trace's occurrences with its frequent edges; only supports reach the driver, and
+    more than `limit` of them raise ValueError.  Rows of a null trace or element are left out, repeated ones count once;
+    node elements aren't mined.  An empty sample has no fragment.
     """
     spark = sample.sparkSession
-    edges = sample.where(F.col("elem").contains("->")).select("rec_id", "elem").distinct()
+    edges = sample.where(F.col("elem").contains("->") & F.col("rec_id").isNotNull()).select("rec_id", "elem").distinct()
     one = edges.groupBy("elem").agg(F.count("*").alias("n")).where(F.col("n") >= min_sup)
-    edges = edges.join(F.broadcast(one.select("elem")), "elem", "left_semi").select("rec_id", "elem", F.split("elem", "->")[0].alias("a"), F.split("elem", "->")[1].alias("b"))
-    out = {frozenset([r["elem"]]): r["n"] for r in one.limit(limit).collect()}
+    edges = edges.join(one.select("elem"), "elem", "left_semi").select("rec_id", "elem", F.split("elem", "->")[0].alias("a"), F.split("elem", "->")[1].alias("b"))
+    out = {frozenset([r["elem"]]): r["n"] for r in _within(one, limit)}
     occ = edges.select("rec_id", F.array("elem").alias("set"), F.array_distinct(F.array("a", "b")).alias("nodes"))
     for _ in range(1, most_edges):
         grown = occ.join(edges, "rec_id").where(~F.array_contains("set", F.col("elem")) & (F.array_contains("nodes", F.col("a")) | F.array_contains("nodes", F.col("b"))))
         grown = grown.select("rec_id", F.array_sort(F.array_append("set", F.col("elem"))).alias("set"), F.array_sort(F.array_distinct(F.concat("nodes", F.array("a", "b")))).alias("nodes")).distinct()
         counts = grown.groupBy("set").agg(F.count("*").alias("n")).where(F.col("n") >= min_sup)
-        found = {frozenset(r["set"]): r["n"] for r in counts.limit(limit).collect()}
+        found = {frozenset(r["set"]): r["n"] for r in _within(counts, limit - len(out))}
         if not found:
             break
-        if len(out) + len(found) >= limit:
-            raise ValueError(f"more than {limit} fragments; raise min_sup")
         out |= found
-        keep = F.broadcast(spark.createDataFrame([(sorted(s),) for s in found], "set array<string>"))
+        keep = spark.createDataFrame([(sorted(s),) for s in found], "set array<string>")
         occ = grown.join(keep, "set", "left_semi").select("rec_id", "set", "nodes")
     return out
 
 
+def _within(rows: DataFrame, limit: int) -> list:
+    got = rows.limit(limit + 1).collect()
+    if len(got) > limit:
+        raise ValueError(f"more than {limit} fragments are frequent; raise min_sup")
+    return got
+
+
 def discriminative(found: dict[Items, int], gamma: float = 2.0, k: int | None = None) -> list[Items]:
     """Fragments of two edges or more whose support is `gamma` times below the least support of their chosen
-    parts (single edges always count as chosen); larger ratio first, cut to k."""
+    parts (single edges always count as chosen); larger ratio first, cut to k.
+
+    Not below that of the traces with all chosen parts: names are unique in a trace, so the traces with
+    all of a fragment's edges are those with the fragment, and that ratio is 1 for every one.
+    """
     chosen: dict[Items, int] = {s: n for s, n in found.items() if len(s) == 1}
     ratio: dict[Items, float] = {}
     for s in sorted((s for s in found if len(s) > 1), key=lambda s: (len(s), sorted(s))):

@@ -99,6 +99,11 @@ def density_elements(spark: SparkSession, records: int, elements: int, percent:
     return base.withColumn("y", y).where((F.shiftright("y", 12) % 100) < percent).select("rec_id", F.concat(F.lit("n"), F.col("e").cast("string"), F.lit("->x")).alias("elem"), (F.shiftright("y", 8) % 1000 + 1).alias("m"))
 
 
+def density_row(rec: int, elements: int, percent: int) -> list[int]:
+    """The elements of one of density_elements' traces, in order."""
+    return [e for e in range(elements) if (step(step(rec * 7919 + e * 104729 + 42)) >> 12) % 100 < percent]
+
+
 class _Range(InputPartition):
     def __init__(self, low: int, high: int):
         self.low, self.high = low, high
