@@ -3,6 +3,7 @@
 import random
 
 import pytest
+from pyspark.sql import functions as F
 
 import __spark_entry__ as entry
 from tracemart.catalogue import base, extensions, methods, workloads
@@ -99,7 +100,7 @@ def test_baselines(spark, long, traces, text, tmp_path):
     assert ids(baselines.triplet_division(long, items)) == want
     assert ids(baselines.adjacency_match(baselines.adjacency(long), items)) == want
     baselines.write_predicates(long, f"{tmp_path}/p")
-    assert ids(baselines.predicate_match(spark, f"{tmp_path}/p", items)) == want
+    assert ids(baselines.predicate_match(baselines.predicate_tables(spark, f"{tmp_path}/p"), items)) == want
 
 
 def test_the_worked_example(spark):
@@ -162,7 +163,7 @@ def test_paths_of_any_length(spark, monkeypatch):
 def test_region_runs_of_any_length(spark, monkeypatch):
     nodes = ["9", *(f"in{i}" for i in range(8)), "11"]
     hops = [(1, i + 1, a, b, 5) for i, (a, b) in enumerate(zip(nodes, nodes[1:]))]
-    df = spark.createDataFrame(hops, "rec_id long, pos long, src string, dst string, cents long")
+    df = spark.createDataFrame(hops, "rec_id long, pos long, src string, dst string, cents long").withColumn("days", F.lit(1).cast("long"))
     groups = spark.createDataFrame([(n, "EUROPE") for n in nodes[1:-1]], "node string, grp string")
     monkeypatch.setattr(methods, "edges", lambda *_: df)
     monkeypatch.setattr(methods, "regions", lambda *_: groups)
@@ -187,3 +188,138 @@ def test_shapes_of_the_experiments():
     z = workloads.workload("zipf")
     zb = [b for _, _, b in workloads.presence_costs(z, (0, 25), stop_on_atomic=False)]
     assert zb[1] / zb[0] < bits[1] / bits[0]
+
+
+# ---------------------------------------------------------------- storage
+def plan(df):
+    return df._jdf.queryExecution().executedPlan().toString()
+
+
+def test_parts_and_families_join_without_an_exchange(spark, long):
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
+    try:
+        s = Store.build(long, "co-located", 3)
+        p = Pattern.parse(PATTERNS[3])
+        assert len(s._need(p.elements)) >= 2 and "Exchange" not in plan(s.match(p))
+        v = s.materialize([s.view(p.elements, number=1)])
+        both = v.match(p, views=v.views)
+        assert "Exchange" not in plan(both) and extensions.read_columns(v.match_ids(p, v.views)) == ["b_v1", "rec_id"]
+        assert "Exchange" not in plan(v.match_ids(p - Pattern.parse("A->E"), v.views))
+    finally:
+        spark.conf.unset("spark.sql.autoBroadcastJoinThreshold")
+
+
+def test_a_view_writes_its_own_columns_only(spark):
+    s = workloads.walk_store(spark, 300)
+    before, parts = s.bytes(), {t: spark.table(t).inputFiles() for t in s.parts}
+    v = workloads.with_views(spark, 20, 300)
+    after = v.bytes()
+    assert v.parts == s.parts and {t: spark.table(t).inputFiles() for t in v.parts} == parts
+    assert after["parts"] == before["parts"] and 0 < after["views"] - before["views"] < 0.1 * before["parts"]
+    assert all(set(spark.table(f).columns) <= {"rec_id", *(x.bit for x in v.views), *(x.column("sum") for x in v.views)} for f in v.families)
+
+
+def test_growth_extends_the_store(spark, long, traces):
+    old, new = long.where("rec_id <= 60"), long.where("rec_id > 60")
+    extra = spark.createDataFrame([(200, "A->Z", 7), (200, "A->B", None), (201, "Z->B", None)], "rec_id long, elem string, m long")
+    s = Store.build(old, "grown", 4)
+    p, t = Pattern.parse("A->B->C"), Trail(("A", "B", "C"))
+    s = s.materialize([s.view(p.elements, number=1), s.trail_view(t, folds.SUM, 2)])
+    files = {f for x in s.parts for f in spark.table(x).inputFiles()}
+    s.grow(new.union(extra))
+    assert files <= {f for x in s.parts for f in spark.table(x).inputFiles()} and max(x.part for x in s.elements.values()) == len(s.parts) - 1
+    assert ids(s.match(p)) == ids(s.match(p, views=s.views)) == having(traces, p)
+    want = {r: sum(traces[r][element_name(e)] for e in t.edges) for r in having(traces, p)}
+    assert {r.rec_id: r.value for r in s.aggregate(p, folds.SUM, s.views).collect()} == want == {r.rec_id: r.value for r in s.aggregate(p, folds.SUM).collect()}
+    assert ids(s.match(Pattern.parse("A->Z"))) == [200] and s.match(Pattern.parse("Z->B")).collect()[0].asDict() == {"rec_id": 201, "Z->B": None}
+    assert ids(s.match(Pattern())) == sorted([*(r for r, x in traces.items() if x), 200, 201])
+    with pytest.raises(ValueError, match="already"):
+        s.grow(new)
+    s.drop()
+
+
+def test_clusters_change_no_answer(long, traces):
+    p = Pattern.parse(PATTERNS[3])
+    for cluster in ("name", "frequency", [p]):
+        s = Store.build(long, "cluster", 5, cluster)
+        assert ids(s.match(p)) == having(traces, p)
+    assert {s.elements[e].part for e in p.elements} == {0}
+
+
+# ---------------------------------------------------------------- odd input
+ODD = [(1, "A->B", 1, "x"), (1, "A->B", 5, "x"), (1, "A->B", 5, "y"), (1, "B->C", None, None), (2, "A->B", None, "x"), (2, "B->C", 4, "x"), (3, "A->B", None, "x"), (3, "B->C", None, "x"), (None, "A->B", 9, "x"), (4, None, 9, "x"), (5, "[Q]", None, "x"), (6, "A->B", 2, None), (6, "B->C", 3, None)]
+
+
+@pytest.mark.parametrize("views", [False, True])
+def test_nulls_and_repeated_rows(spark, views):
+    df = spark.createDataFrame(ODD, "rec_id long, elem string, m long, elem_id string").withColumn("b_1", F.lit(1))
+    s = Store.build(df, "odd")
+    p = Pattern.parse("A->B->C")
+    assert ids(s.match(Pattern.parse("A->B"))) == [1, 2, 3, 6] and ids(s.match(Pattern())) == [1, 2, 3, 5, 6]
+    assert {r.rec_id: (r["A->B"], r["B->C"]) for r in s.match(p).collect()} == {1: (11, None), 2: (None, 4), 3: (None, None), 6: (2, 3)}
+    assert s.column(("Q",)) is None and s.match(Pattern.parse("[Q]")).collect()[0].asDict() == {"rec_id": 5, "[Q]": None}
+    want = {"SUM": {1: 11, 2: 4, 3: None, 6: 5}, "MAX": {1: 11, 2: 4, 3: None, 6: 3}, "MIN": {1: 11, 2: 4, 3: None, 6: 2}, "COUNT": {1: 1, 2: 1, 3: 0, 6: 2}, "AVG": {1: 11.0, 2: 4.0, 3: None, 6: 2.5}, "VAR": {1: 0.0, 2: 0.0, 3: None, 6: 0.25}, "STDDEV": {1: 0.0, 2: 0.0, 3: None, 6: 0.5}}
+    for name, w in want.items():
+        f = folds.FOLDS[name]
+        v = s.materialize([s.trail_view(maximal(p)[0], f, 1)]) if views else s
+        assert {r.rec_id: r.value for r in v.aggregate(p, f, v.views).collect()} == w, name
+        if views and f.stored:
+            assert len(v._fold(maximal(p)[0], f, v.views, False, "m")[1]) == 1
+    assert [tuple(r) for r in s.answers([p, Pattern.parse("A->Z")]).orderBy("query_id").collect()] == [(0, 4, 20), (1, 0, 0)]
+    assert [tuple(r) for r in s.answers([p], totals=None).collect()] == [(0, 4)]
+
+
+@pytest.mark.parametrize("name", ["A->B->C", "[x", "A->", "->", "", "[[x]", "plain"])
+def test_odd_names_are_refused(spark, name):
+    with pytest.raises(ValueError, match="no element name"):
+        Store.build(spark.createDataFrame([(1, name, 1)], "rec_id long, elem string, m long"), "names")
+
+
+@pytest.mark.parametrize("kind, keys", [("long", [-5, 3, 40_000]), ("long", [0, 7, 2**60]), ("string", ["a/1", "b", ""]), ("int", [0, 1, 32768])])
+def test_packed_ids_of_any_kind(spark, kind, keys):
+    rows = [(k, e, 1) for i, k in enumerate(keys) for e in ("A->B", "B->C")[: 1 + (i > 0)]]
+    s = Store.build(spark.createDataFrame(rows, f"rec_id {kind}, elem string, m long"), "packed")
+    s.build_packed()
+    for text, want in (("A->B", keys), ("A->B->C", keys[1:])):
+        p = Pattern.parse(text)
+        assert ids(s.match_packed(p)) == sorted(want) == ids(s.match(p)) and s.count_packed(p).first()[0] == len(want)
+
+
+def test_a_cluster_needs_a_shared_folder():
+    from types import SimpleNamespace
+
+    from tracemart.operators.store import work_dir
+
+    context = SimpleNamespace(master="yarn", getCheckpointDir=lambda: None)
+    with pytest.raises(ValueError, match="spark.checkpoint.dir"):
+        work_dir(SimpleNamespace(conf=SimpleNamespace(get=lambda k, d=None: d), sparkContext=context))
+
+
+def test_odd_visits_and_hops(spark):
+    visits = spark.createDataFrame([(1, "A", 1, 5, 2), (1, None, 2, 6, 2), (1, "B", 3, None, 1), (None, "A", 1, 1, 1), (2, "C", 1, 1, None), (3, "A", 1, 2, 1), (3, "A", 1, 2, 1)], "rec_id long, node string, at int, cents long, qty long").withColumn("day", F.lit(None).cast("date")).withColumn("pos", F.lit("x")).withColumn("occ", F.lit("y"))
+    hops = ingest.from_visits(visits)
+    assert sorted((r.rec_id, r.src, r.src_occ, r.dst, r.dst_occ, r.cents) for r in hops.collect()) == [(1, "A", 1, "B", 1, None), (3, "A", 1, "A", 2, 2)]
+    assert ingest.from_visits(visits.limit(0)).count() == 0
+    assert sorted((r.rec_id, r.elem, r.m) for r in ingest.node_elements(visits).collect() if r.rec_id != 3) == [(1, "[A#1]", 2), (1, "[B#1]", 1), (2, "[C#1]", None)]
+    groups = spark.createDataFrame([("A", "g"), ("B", "g"), ("C", None)], "node string, grp string")
+    from tracemart.operators import regions
+
+    assert sorted(tuple(r) for r in regions.region_elements(hops, groups).collect()) == [(1, "[g]", None), (3, "[g]", 2)]
+    assert sorted((r.rec_id, r.src, r.dst, r.cents, r.hops) for r in ingest.zoom_out(hops, groups).collect()) == [(1, "g", "g", None, 1), (3, "g", "g", 2, 1)]
+    assert regions.runs_through(hops, hops["src"] == "A", hops["dst"] == "A", hops["dst"] == "B").count() == 0
+    units = spark.createDataFrame([(1, 9), (3, 9), (3, 9), (1, None)], "rec_id long, unit_id long")
+    assert sorted(tuple(r) for r in regions.unit_elements(ingest.edge_elements(hops, False), units).collect()) == [(9, "A->A", 2), (9, "A->B", None)]
+
+
+def test_odd_rows_of_the_baselines(spark):
+    rows = spark.createDataFrame([(1, "A->B", 1), (1, "B->C", None), (2, "A->B", 3), (None, "A->B", 1), (3, None, 1)], "rec_id long, elem string, m long")
+    p = Pattern.parse("A->B->C")
+    for got in (baselines.triplet_join(rows, list(p.elements)), baselines.triplet_division(rows.where("rec_id IS NOT NULL"), list(p.elements))):
+        assert [(r.rec_id, r["A->B"], r["B->C"]) for r in got.collect()] == [(1, 1, None)]
+    assert [tuple(r) for r in baselines.adjacency_answers(baselines.adjacency_map(rows), [p, Pattern.parse("A->B")]).orderBy("query_id").collect()][0] == (0, 1, 1)
+    assert baselines.division_answers(rows.limit(0), [p]).collect()[0].asDict() == {"query_id": 0, "matches": 0, "total": 0}
+    from tracemart.operators import fragments
+
+    assert fragments.mine(rows.limit(0), 1) == {} and fragments.mine(rows, 1, 2) == {frozenset(["A->B"]): 2, frozenset(["B->C"]): 1, frozenset(["A->B", "B->C"]): 1}
+    with pytest.raises(ValueError, match="raise min_sup"):
+        fragments.mine(rows, 1, 2, limit=1)

@@ -522,7 +522,7 @@ def _(spark, d):
         baselines.write_predicates(c_long(spark, d), path)
         return path
 
-    return baselines.predicate_match(spark, kept(spark, ("predicates", d), make), list(_pattern("3").elements))
+    return baselines.predicate_match(baselines.predicate_tables(spark, kept(spark, ("predicates", d), make)), list(_pattern("3").elements))
 
 
 @query("b_full_scan", _BASE)

@@ -2,7 +2,7 @@
 
 Patterns are drawn from walks that exist, with a fixed integer generator, so that both
 engines see the same ones.  A workload over generated traces has the generator in SQL; the
-number of traces follows the given tables (a sixth of the line items, at three sizes in X1).
+number of traces follows the given tables (a twelfth of the line items, at three sizes in X1).
 """
 
 from __future__ import annotations
@@ -43,15 +43,15 @@ def walk_sql(records: int | str, nodes: int, per_record: int, steps: int, name:
 
 
 def traces(spark: SparkSession, d: str) -> int:
-    """How many traces W has beside the given tables: a sixth of the line items."""
-    return kept(spark, ("traces", d), lambda: tables.table(spark, d, "lineitem").count() // 6)
+    """How many traces W has beside the given tables: a twelfth of the line items."""
+    return kept(spark, ("traces", d), lambda: tables.table(spark, d, "lineitem").count() // 12)
 
 
-_N = "(SELECT count(*) // 6 FROM lineitem)"
+_N = "(SELECT count(*) // 12 FROM lineitem)"
 W = walk_sql(_N, 300, 12, 8)
 #: Long traces, for patterns of hundreds of edges.
 LONG = {"per_record": 60, "steps": 16}
-WL = walk_sql("(SELECT count(*) // 120 FROM lineitem)", 300, 60, 16)
+WL = walk_sql("(SELECT count(*) // 240 FROM lineitem)", 300, 60, 16)
 
 
 def walk_store(spark: SparkSession, records: int, packed: bool = False, **options) -> Store:
@@ -116,11 +116,11 @@ FEW = _UNIFORM[:10]
 
 
 # ---------------------------------------------------------------- one workload on every system
-def predicate_tables(spark: SparkSession, records: int) -> str:
-    def make() -> str:
+def predicate_tables(spark: SparkSession, records: int) -> DataFrame:
+    def make() -> DataFrame:
         path = f"{work_dir(spark)}/walk-predicates-{records}-{spark.sparkContext.applicationId}"
         baselines.write_predicates(walk_rows(spark, records), path, "overwrite")
-        return path
+        return baselines.predicate_tables(spark, path)
 
     return kept(spark, ("walk predicates", records), make)
 
@@ -140,7 +140,7 @@ SYSTEMS: dict[str, tuple[Callable[[SparkSession, int, Sequence[Pattern]], DataFr
     "triplet_division": (lambda spark, n, ps: baselines.division_answers(walk_rows(spark, n), ps), _UNIFORM),
     "adjacency": (lambda spark, n, ps: baselines.adjacency_answers(adjacency_table(spark, n), ps), _UNIFORM),
     "triplet_joins": (lambda spark, n, ps: baselines.joined_answers(ps, lambda p: baselines.triplet_join(walk_rows(spark, n), p)), FEW),
-    "predicate_joins": (lambda spark, n, ps: baselines.joined_answers(ps, lambda p: baselines.predicate_match(spark, predicate_tables(spark, n), p)), FEW),
+    "predicate_joins": (lambda spark, n, ps: baselines.joined_answers(ps, lambda p: baselines.predicate_match(predicate_tables(spark, n), p)), FEW),
 }
 
 
@@ -214,7 +214,7 @@ def density_store(spark: SparkSession, records: int, percent: int) -> Store:
 
 
 def _density_sql() -> str:
-    one = lambda p: answers_sql(f"WITH t AS ({density_sql('(SELECT count(*) // 120 FROM lineitem)', 1000, p)})", "t", dense_patterns(p))
+    one = lambda p: answers_sql(f"WITH t AS ({density_sql('(SELECT count(*) // 240 FROM lineitem)', 1000, p)})", "t", dense_patterns(p))
     return " UNION ALL ".join(f"SELECT CAST({p} AS BIGINT) AS density, * FROM ({one(p)})" for p in DENSITIES)
 
 
@@ -404,8 +404,8 @@ def _trail_candidates_sql(patterns: Sequence[Pattern]) -> str:
     """Pieces of two edges or more between ends of paths and nodes where paths part or meet."""
     return f"""WITH {_paths_sql(patterns)}, u AS (SELECT DISTINCT nodes FROM p), e AS (SELECT nodes, nodes[i] AS a, nodes[i + 1] AS b FROM (SELECT nodes, unnest(range(1, len(nodes))) AS i FROM u)),
 marks AS (SELECT nodes[1] AS n FROM u UNION SELECT nodes[-1] FROM u UNION SELECT a FROM e GROUP BY a HAVING count(DISTINCT b) > 1 AND count(DISTINCT nodes) > 1 UNION SELECT b FROM e GROUP BY b HAVING count(DISTINCT a) > 1 AND count(DISTINCT nodes) > 1),
-at AS (SELECT q, nodes, i FROM (SELECT q, nodes, unnest(range(1, len(nodes) + 1)) AS i FROM p) x JOIN marks ON nodes[i] = n),
-pieces AS (SELECT a.nodes[a.i:b.i] AS piece, count(DISTINCT a.q) AS support FROM at a JOIN at b ON a.q = b.q AND b.i - a.i > 1 GROUP BY 1)
+places AS (SELECT q, nodes, i FROM (SELECT q, nodes, unnest(range(1, len(nodes) + 1)) AS i FROM p) x JOIN marks ON nodes[i] = n),
+pieces AS (SELECT a.nodes[a.i:b.i] AS piece, count(DISTINCT a.q) AS support FROM places a JOIN places b ON a.q = b.q AND b.i - a.i > 1 GROUP BY 1)
 SELECT CAST(k AS BIGINT) AS min_sup, count(piece) AS candidates FROM range(1, 11) r(k) LEFT JOIN pieces ON support >= k GROUP BY 1"""
 
 

@@ -61,16 +61,15 @@ def adjacency_map(long: DataFrame) -> DataFrame:
 
 def adjacency_answers(nested: DataFrame, patterns: Sequence[Pattern], each: int = 8) -> DataFrame:
     """(query_id, matches, total) of a workload over nested rows: every trace's map is searched for every element."""
-    out = []
+    out, text = [], lambda n: "'" + n.replace("\\", "\\\\").replace("'", "\\'") + "'"
     for a in range(0, len(patterns), each):
-        columns, rows = [], []
+        sums, rows = [], []
         for k, p in enumerate(patterns[a : a + each], a):
-            names = p.names()
-            has = reduce(lambda x, y: x & y, [F.map_contains_key("out", n) for n in names])
-            total = reduce(lambda x, y: x + y, [F.coalesce(F.try_element_at("out", F.lit(n)), F.lit(0)) for n in names])
-            columns += [F.count_if(has).alias(f"n{k}"), F.sum(F.when(has, total)).alias(f"v{k}")]
-            rows.append(F.struct(F.lit(k).alias("query_id"), F.col(f"n{k}").alias("matches"), F.coalesce(F.col(f"v{k}"), F.lit(0)).alias("total")))
-        out.append(nested.agg(*columns).select(F.inline(F.array(*rows))))
+            has = " AND ".join(f"map_contains_key(out, {text(n)})" for n in p.names()) or "true"
+            total = " + ".join(f"coalesce(try_element_at(out, {text(n)}), 0)" for n in p.names()) or "0"
+            sums += [f"count_if({has}) AS n{k}", f"coalesce(sum(CASE WHEN {has} THEN {total} END), 0) AS v{k}"]
+            rows.append(f"struct({k} AS query_id, n{k} AS matches, CAST(v{k} AS BIGINT) AS total)")
+        out.append(nested.selectExpr(*sums).selectExpr(f"inline(array({', '.join(rows)}))"))
     return reduce(lambda a, b: a.union(b), out)
 
 
@@ -96,10 +95,14 @@ def write_predicates(long: DataFrame, path: str, mode: str = "error") -> None:
     long.select("rec_id", "m", "elem").repartition("elem").write.mode(mode).partitionBy("elem").parquet(path)
 
 
-def predicate_match(spark: SparkSession, path: str, items: Sequence[Element], rec_type: str = "long") -> DataFrame:
-    """Star join of the elements' tables."""
+def predicate_tables(spark: SparkSession, path: str, rec_type: str = "long") -> DataFrame:
+    """All predicates' tables as one relation, whose folders are listed once; a filter on elem picks a folder."""
+    return spark.read.schema(f"rec_id {rec_type}, m long, elem string").parquet(path)
+
+
+def predicate_match(t: DataFrame, items: Sequence[Element]) -> DataFrame:
+    """Star join of the elements' tables; t: predicate_tables()."""
     names = _names(items)
-    t = spark.read.schema(f"rec_id {rec_type}, m long, elem string").parquet(path)
     return reduce(lambda a, b: a.join(b, "rec_id"), [t.where(F.col("elem") == n).select("rec_id", F.col("m").alias(n)) for n in names])
 
 

@@ -10,8 +10,10 @@ from pyspark.sql import functions as F
 def from_visits(visits: DataFrame) -> DataFrame:
     """(rec_id, pos, src, src_occ, dst, dst_occ, cents, days, qty): one row per hop, in order.
 
-    The copy number counts a node's visits in the trace.  One exchange on rec_id serves
-    all windows: that of (rec_id, node) is partitioned well enough by rec_id.
+    visits: rec_id, node, at (the order), day, cents, qty; other columns are ignored.  The copy number counts a
+    node's visits in the trace.  One exchange on rec_id serves all windows: that of (rec_id, node) is partitioned
+    well enough by rec_id.  Visits of a null trace or node are left out, so their neighbours become one hop; visits
+    that repeat a place in the order are visits each, in any order among themselves; a trace of one visit has no hop.
     """
     v = numbered(visits)
     order = Window.partitionBy("rec_id").orderBy("pos")
@@ -30,9 +32,9 @@ def from_visits(visits: DataFrame) -> DataFrame:
 
 
 def numbered(visits: DataFrame) -> DataFrame:
-    """Visits with their place in the trace and the node's copy number."""
+    """Visits with their place in the trace and the node's copy number; null traces and nodes are left out."""
     order = Window.partitionBy("rec_id").orderBy("at")
-    pos = visits.withColumn("pos", F.row_number().over(order).cast("long"))
+    pos = visits.where("rec_id IS NOT NULL AND node IS NOT NULL").select("rec_id", "node", "at", "day", "cents", "qty").withColumn("pos", F.row_number().over(order).cast("long"))
     return pos.withColumn("occ", F.row_number().over(Window.partitionBy("rec_id", "node").orderBy("pos")).cast("long"))
 
 
@@ -47,9 +49,10 @@ def node_elements(visits: DataFrame, flatten: bool = True) -> DataFrame:
 def edge_elements(edges: DataFrame, flatten: bool = True, measure: str = "cents", multi: str = "combine") -> DataFrame:
     """(rec_id, elem, m) of hops.
 
-    Flattened elements are unique in a trace.  Without flattening a repeated edge is
+    Hops with a null end are left out.  Flattened elements are unique in a trace.  Without flattening a repeated edge is
     combined by sum, or kept apart by an instance number (multi='split').
     """
+    edges = edges.where("src IS NOT NULL AND dst IS NOT NULL")
     if flatten:
         name = F.concat(F.col("src"), F.lit("#"), F.col("src_occ").cast("string"), F.lit("->"), F.col("dst"), F.lit("#"), F.col("dst_occ").cast("string"))
         return edges.select("rec_id", name.alias("elem"), F.col(measure).alias("m"))
@@ -130,19 +133,22 @@ def flatten_traversal(edges: DataFrame, order: str = "bfs") -> DataFrame:
 
 
 def zoom_out(edges: DataFrame, groups: DataFrame) -> DataFrame:
-    """Nodes replaced by their group (node, grp); parallel edges summed, inner ones too."""
+    """Nodes replaced by their group (node, grp); parallel edges summed, inner ones too.
+
+    Hops with an end in no group are left out; null groups are a group; null measures are skipped.
+    """
     a = groups.select(F.col("node").alias("src"), F.col("grp").alias("gsrc"))
     b = groups.select(F.col("node").alias("dst"), F.col("grp").alias("gdst"))
     return edges.join(a, "src").join(b, "dst").groupBy("rec_id", F.col("gsrc").alias("src"), F.col("gdst").alias("dst")).agg(F.sum("cents").alias("cents"), F.count("*").alias("hops"))
 
 
 def region_node(edges: DataFrame, groups: DataFrame, region: str) -> DataFrame:
-    """A hidden region as one node element: totals of its inner edges per trace."""
+    """A hidden region as one node element: totals of its inner edges per trace; traces without any have no row."""
     g = groups.where(F.col("grp") == region).select("node")
     inner = edges.join(g.withColumnRenamed("node", "src"), "src", "left_semi").join(g.withColumnRenamed("node", "dst"), "dst", "left_semi")
     return inner.groupBy("rec_id").agg(F.sum("cents").alias("cents"), F.sum("days").alias("days"), F.count("*").alias("hops")).withColumn("elem", F.lit(f"[{region}]"))
 
 
 def link_units(edges: DataFrame, units: DataFrame) -> DataFrame:
-    """Traces of one logical unit together: units has (rec_id, unit_id)."""
+    """Traces of one logical unit together: units has (rec_id, unit_id); a null unit is one, a trace in several counts in each."""
     return edges.join(units, "rec_id").groupBy("unit_id").agg(F.count_distinct("rec_id").alias("traces"), F.count("*").alias("hops"), F.sum("cents").alias("cents"))

@@ -28,7 +28,6 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions.folds import PARTIALS, Fold
-from ..functions.folds import SUM as PATH_SUM
 from ..plans.pattern import Element, Expr, Pattern, element_name, parse_element
 from ..plans.rewrite import View, cover, tile
 from ..plans.trail import Trail, maximal
@@ -209,7 +208,7 @@ class Store:
         ids = sorted({i for _, i, _ in columns})
         place = np.full(max(ids) + 1, -1)
         place[ids] = np.arange(len(ids))
-        measures, n = self.measures, len(ids)
+        measures, n, most = self.measures, len(ids), 4 << 20
         schema = f"rec_id {self.rec_type}, " + ", ".join(f"{c} {'long' if m else 'boolean'}" for c, _, m in columns)
 
         def fill(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -234,22 +233,19 @@ class Store:
                     out.append(pa.array(of[m][0][x], mask=~of[m][1][x]) if m else pa.array(on[x]))
                 yield pa.RecordBatch.from_arrays(out, names=["rec_id", *(c for c, *_ in columns)])
 
+            recs, last = 0, None  # traces held, at most; wide batches are large in bytes, so that long ones are gathered to some million cells
             for b in batches:  # rows come sorted by rec_id; the last trace waits for the next batch
                 if not b.num_rows:
                     continue
-                rec = b.column(0)
-                last, cut = rec[b.num_rows - 1], b.num_rows
-                while cut and rec[cut - 1] == last:
-                    cut -= 1
-                if cut:
-                    held.append(b.slice(0, cut))
-                    yield from emit(pa.Table.from_batches(held))
-                    held = [b.slice(cut)]
-                elif held and held[-1].column(0)[0] != last:
-                    yield from emit(pa.Table.from_batches(held))
-                    held = [b]
-                else:
+                codes = b.column(0).dictionary_encode()
+                recs, last = recs + len(codes.dictionary), codes.indices[b.num_rows - 1].as_py()
+                if recs * n < most or len(codes.dictionary) == 1:
                     held.append(b)
+                    continue
+                cut = int(np.flatnonzero(codes.indices.to_numpy() == last)[0])
+                held.append(b.slice(0, cut))
+                yield from emit(pa.Table.from_batches(held))
+                held, recs = [b.slice(cut)], 1
             if held:
                 yield from emit(pa.Table.from_batches(held))
 
@@ -472,36 +468,40 @@ class Store:
             return frame.select("rec_id", values[0]["path"].alias("path"), values[0]["value"].alias("value"))
         return frame.select("rec_id", F.explode(F.array(*values)).alias("x")).select("rec_id", "x.path", "x.value")
 
-    def answers(self, patterns: Sequence[Pattern], views: Sequence[View] = (), totals: str | None = "elements", each: int = 8) -> DataFrame:
+    def answers(self, patterns: Sequence[Pattern], views: Sequence[View] = (), totals: str | None = "elements", each: int = 10) -> DataFrame:
         """(query_id, matches, total) of a whole workload.  total: the sum of the matches' measures (over a single
         path, its SUM), read from trail views where a path has one ('trails'), from the measure columns ('elements'), or none (None).
 
         Patterns that read the same sources are answered `each` at a time by one conditional aggregation: small enough
-        for compiled code, in one job all together.
+        for compiled code, in one job all together.  They are put as SQL text, as building
+        thousands of columns one by one takes longer than the query.
         """
-        measure, groups, empty = self.measures[0], {}, []
+        groups: dict[tuple, list[tuple[int, str, str]]] = {}
+        empty = []
+        plus = lambda e: (c if self._complete(e, self.measures[0]) else f"coalesce({c}, 0)") if (c := self.column(e, self.measures[0])) else "0"
         for k, p in enumerate(patterns):
             if any(e not in self.elements for e in p.elements):
                 empty.append(k)
                 continue
-            chosen, single, bits = self._bits(p.elements, views)
-            need, value = self._need(single, chosen), F.lit(None).cast("long")
-            if totals == "trails" and len(ts := maximal(p)) == 1:
-                value, used, bare = self._fold(ts[0], PATH_SUM, views, False, measure)
-                need |= self._need(bare, used)
+            chosen, single, _ = self._bits(p.elements, views)
+            need, terms = self._need(single, chosen), []
+            if totals == "trails" and len(ts := maximal(p)) == 1 and ts[0].edges:
+                fits = [v for v in views if v.view_id in self.view_family and v.measure == self.measures[0]]
+                for x in tile(ts[0], fits, ("sum",)):
+                    terms.append(f"coalesce({x.column('sum')}, 0)" if isinstance(x, View) else plus(x))
+                    need |= self._need([], [x]) if isinstance(x, View) else self._need([x])
             elif totals:
-                read = sorted(e for e in p.elements if self.column(e, measure))
-                need |= self._need(read)
-                value = reduce(lambda a, b: a + b, [self._m(e) if self._complete(e, measure) else F.coalesce(self._m(e), F.lit(0)) for e in read], F.lit(0).cast("long"))
-            need = need or {("p", q) for q in range(len(self.parts))}
-            groups.setdefault(tuple(sorted(need)), []).append((k, self._all([F.coalesce(b, F.lit(False)) for b in bits]), value))
+                terms, need = [plus(e) for e in sorted(p.elements)], need | self._need(p.elements)
+            bits = " AND ".join([v.bit for v in chosen] + [f"b_{self.id(e)}" for e in single]) or "true"
+            groups.setdefault(tuple(sorted(need or {("p", q) for q in range(len(self.parts))})), []).append((k, bits, " + ".join(terms) or "0"))
         out = [self.spark.createDataFrame([(k, 0, 0) for k in empty], "query_id int, matches long, total long")] if empty else []
         for need, members in groups.items():
+            frame = self.frame(need)
             for a in range(0, len(members), each):
                 some = members[a : a + each]
-                one = self.frame(need).agg(*(c for k, bit, value in some for c in (F.count_if(bit).alias(f"n{k}"), F.sum(F.when(bit, value)).alias(f"v{k}"))))
-                rows = F.array(*(F.struct(F.lit(k).alias("query_id"), F.col(f"n{k}").alias("matches"), F.coalesce(F.col(f"v{k}"), F.lit(0)).alias("total")) for k, *_ in some))
-                out.append(one.select(F.inline(rows)))
+                sums = [x for k, bits, value in some for x in (f"count_if({bits}) AS n{k}", f"coalesce(sum(CASE WHEN {bits} THEN {value} END), 0) AS v{k}")]
+                rows = ", ".join(f"struct({k} AS query_id, n{k} AS matches, CAST(v{k} AS BIGINT) AS total)" for k, *_ in some)
+                out.append(frame.selectExpr(*sums).selectExpr(f"inline(array({rows}))"))
         answer = reduce(lambda a, b: a.union(b), out) if out else self.spark.createDataFrame([], "query_id int, matches long, total long")
         return answer if totals else answer.drop("total")
 
