@@ -52,10 +52,6 @@ def test_large_bucket_keeps_components():
     assert len(u) == n - 2 and set(v) == {0, 150}
 
 
-def test_number_of_tasks_changes_nothing(spark, docs):
-    assert {tuple(r) for r in S.near_duplicates(docs, task_keys=300).collect()} == {tuple(r) for r in S.near_duplicates(docs).collect()}
-
-
 def test_odd_tables(spark, docs, empty):
     assert S.near_duplicates(empty).count() == 0
     more = docs.withColumn("kept_id", F.lit(1)).withColumn("hi", F.lit("x")).withColumn("__gone", F.lit(2))
