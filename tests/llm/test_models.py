@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 from tracemart.llm import kernels as K
 from tracemart.llm import language, quality, sample, secrets
 
-from fixtures_llm import prose
+from fixtures_llm import WORDS, prose
 
 
 @pytest.fixture(scope="module")
@@ -143,6 +143,61 @@ def test_secrets_learn_a_scanners_false_positives(spark):
     assert set(few) == set(model)
 
 
+def test_secrets_learn_from_every_row(spark):
+    rng = np.random.default_rng(6)
+    ids = spark.range(4300).withColumnRenamed("id", "doc_id")
+    first = set(sample.chosen_ids(ids, F.lit(0), 4000))  # what a sample of 4000 documents would hold
+    token = lambda: "".join(rng.choice(list("0123456789abcdef"), 40))
+    rows = [(i, f"{prose(rng, 6)} see build/{WORDS[i % 140]}/{WORDS[i % 139]}/out here" if i in first else f'{prose(rng, 6)} token = "{token()}" here') for i in range(4300)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    model = secrets.fit(docs)
+    got = {r.doc_id for r in secrets.scan(docs, model).collect()}
+    assert got == set(range(4300)) - first and len(got) == 300
+    other = secrets.fit(docs.orderBy(F.desc("doc_id")).repartition(7))
+    assert other["forest"] == model["forest"] and all(np.array_equal(other[k], model[k]) for k in ("pairs", "fragments", "before", "after"))
+
+
+def test_secret_tables_equal_plain_counts(spark, corpus):
+    token = "9f86d081884c7d659a2feaa0c55ad015a3bf4f1b"
+    texts = [t for t in corpus[1].values()] + [f"the key = {token} ou"] * 5 + ["the see/some/path/of-words/x ou"] * 4 + [None, "", "é"]
+    model, n, secret = secrets._learned(spark.createDataFrame([(0, t) for t in texts], "h long, text string").repartition(3))
+    assert (n, secret) == (9, 5)
+    count, times = np.ones((256, 256)), np.zeros(1 << 20)
+    at = lambda low: secrets._buckets(K.mix(np.array([int.from_bytes(low, "little")], np.uint64)), 20)[0]
+    for t in texts:
+        low = K.fold_case(np.frombuffer((t or "").encode(), np.uint8)).tobytes()
+        for p, q in zip(low, low[1:]):
+            count[p, q] += 1
+        for run in low.split(token.encode()):
+            for i in range(len(run) - 3):
+                times[at(run[i : i + 4])] += 1
+    assert np.allclose(model["pairs"], np.log(count / count.sum(axis=1, keepdims=True)))
+    assert np.array_equal(model["fragments"], times >= max(5, times.mean()))
+    word = lambda w: secrets._buckets(K.run_hashes(np.frombuffer(w, np.uint8), np.array([0]), np.array([len(w)])), 16)[0]
+    rate = 6 / 11
+    score = lambda n, s: np.log((s + 4 * rate) / (n - s + 4 * (1 - rate))) - np.log(rate / (1 - rate))
+    assert np.allclose([model["before"][word(b"key")], model["before"][word(b"the")], model["after"][word(b"ou")]], [score(5, 5), score(4, 0), score(9, 5)])
+
+
+def test_secret_trees_split_as_plain_ones(spark):
+    rng = np.random.default_rng(8)
+    x = np.round(rng.normal(size=(300, 3)) * [1, 5, 0.1], 1) + 0.0
+    y = ((x[:, 0] > 0.3) ^ (rng.random(300) < 0.2)).astype(int)
+    seed = rng.integers(-(1 << 62), 1 << 62, 300)
+    rows = [(int(s), int(v), *map(int, k)) for s, v, k in zip(seed, y, secrets.keys_of(x, 52))]
+    table = spark.createDataFrame(rows, "seed long, y long, p long, q long, r long").repartition(3)
+    got = secrets.forest(table, 0.5, trees=4, depth=5, bits=52, features=3)
+    for t, tree in enumerate(got):
+
+        class Drawn:
+            choice = staticmethod(lambda n, size, replace: np.arange(3))
+            integers = staticmethod(lambda *_: np.repeat(np.arange(300), secrets.weights(seed, t)))
+
+        whole = secrets.grow(x, y.astype(float), Drawn, 5)
+        drawn = secrets.weights(seed, t) > 0
+        assert np.array_equal(secrets.vote([tree], x)[drawn], secrets.vote([whole], x)[drawn]) and len(tree) == len(whole) > 5
+
+
 def test_secret_features_and_votes_equal_plain_ones():
     texts = ['of the key = "aB3_xY7/0.9+qWe=rt" and the end', "http://host.example/some/path-of-words/x1 then", "a" * 40 + " b", None, ""]
     data, off = K.text_buffers(pa.array(texts, pa.string()))
