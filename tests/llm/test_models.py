@@ -157,6 +157,20 @@ def test_secrets_learn_from_every_row(spark):
     assert other["forest"] == model["forest"] and all(np.array_equal(other[k], model[k]) for k in ("pairs", "fragments", "before", "after"))
 
 
+def test_secret_verdicts_equal_plain_overlaps():
+    rng = np.random.default_rng(9)
+    texts = ["é of " + " ".join("x" * int(n) for n in rng.integers(10, 30, 40)) for _ in range(6)] + ["", "none here", "y" * 20]
+    data, off = K.text_buffers(pa.array(texts))
+    c = secrets.Candidates(data, off)
+    for n in (0, 1, 30, 3000):
+        row, first, verdict = np.sort(rng.integers(0, len(texts), n)), rng.integers(-5, 900, n), rng.integers(0, 2, n)
+        past = first + rng.integers(-3, 60, n)  # empty, reversed and beyond the text too
+        want = [max((v for r, s, e, v in zip(row, first, past, verdict) if r == k and s + off[r] < b and e + off[r] > a), default=-1) for k, a, b in zip(c.row, c.s, c.e)]
+        assert secrets.verdicts_of(c, off, row, first, past, verdict).tolist() == want
+    odd = secrets.Candidates(*K.text_buffers(pa.array(["none"])))
+    assert len(secrets.verdicts_of(odd, np.array([0, 4]), np.array([0]), np.array([0]), np.array([4]), np.array([1]))) == 0
+
+
 def test_secret_tables_equal_plain_counts(spark, corpus):
     token = "9f86d081884c7d659a2feaa0c55ad015a3bf4f1b"
     texts = [t for t in corpus[1].values()] + [f"the key = {token} ou"] * 5 + ["the see/some/path/of-words/x ou"] * 4 + [None, "", "é"]
